@@ -1,0 +1,44 @@
+"""Where shared intermediate data lives and how lineage is cut."""
+
+from __future__ import annotations
+
+import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """The folder all executors share.
+
+    A cluster names it in ``spark.checkpoint.dir``; only where neither that
+    setting nor a checkpoint directory exists (tests, one machine) a temporary
+    folder is set.
+    """
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    current = spark.sparkContext._jsc.sc().getCheckpointDir()
+    if current.isDefined():
+        return current.get().rstrip("/")
+    made = tempfile.mkdtemp(prefix="treeseek-")
+    spark.sparkContext.setCheckpointDir(made)
+    return f"file://{made}"
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Reliable checkpoint: later jobs read files that outlive any executor."""
+    shared_dir(df.sparkSession)
+    return df.checkpoint(eager=True)
+
+
+def scratch(spark: SparkSession, what: str) -> str:
+    """A fresh path below the shared folder."""
+    return f"{shared_dir(spark)}/treeseek/{what}-{uuid.uuid4().hex}"
+
+
+def stored(df: DataFrame, what: str) -> DataFrame:
+    """Write ``df`` as Parquet into the shared folder and read it back."""
+    path = scratch(df.sparkSession, what)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
