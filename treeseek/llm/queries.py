@@ -8,7 +8,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, histogram_shards, simhash, suffix_automaton
+from . import additive_quality, exact_dedup, histogram_shards, simhash, sparse_suffixes, suffix_automaton, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,11 +22,27 @@ def op2_histogram_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op3_sparse_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each repeated span; documents without one have no row."""
+    found = sparse_suffixes.repeats(_table(spark, sf_dir, "documents"), least_words=50, anchor=24)
+    return found.select("doc_id", "start", "stop", "n_words", "first_id", "original")
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(_table(spark, sf_dir, "documents"), shingle=4, distance=4)
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op7_additive_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
+    found = additive_quality.classify(docs, labels, ["doc_id"], threshold=0.7)
+    return found.select("doc_id", additive_quality.held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")
+
+
+def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filter.judge(_table(spark, sf_dir, "pages"), ["page_id"])
+
+
 def op9_suffix_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = suffix_automaton.contamination(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"), ["doc_id"])
     return found.select(
@@ -44,7 +60,10 @@ def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op2_histogram_shards": op2_histogram_shards,
+    "op3_sparse_suffixes": op3_sparse_suffixes,
     "op6_simhash": op6_simhash,
+    "op7_additive_quality": op7_additive_quality,
+    "op8_url_filter": op8_url_filter,
     "op9_suffix_automaton": op9_suffix_automaton,
     "op10_exact_dedup": op10_exact_dedup,
 }
