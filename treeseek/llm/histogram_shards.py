@@ -133,14 +133,19 @@ def splitters(rows: DataFrame, ranges: int, tolerance: float = 0.01, bins: int =
     return [Splitter(g, found[g][0], *inner[g]) if g in inner else Splitter(g, found[g][0], 0, found[g][1]) for g in goals]
 
 
+def ranged(rows: DataFrame, cuts: list[Splitter], name: str) -> DataFrame:
+    """``rows(key, row_no, ...)`` with the number of their range."""
+    marks = [F.struct(_long(c.key).alias("key"), _long(c.row).alias("row_no")) for c in cuts]
+    return rows.withColumn(name, _below(F.struct("key", "row_no"), marks).cast("int"))
+
+
 def place(rows: DataFrame, cuts: list[Splitter], ranges: int, shards: int) -> DataFrame:
     """Add ``shard`` and ``slot`` to ``rows(key, row_no, ...)``: the one exchange.
 
     ``slot`` counts from 0 in key order inside a shard, from the number of rows
     in its earlier ranges plus the rank inside the row's range.
     """
-    marks = [F.struct(_long(c.key).alias("key"), _long(c.row).alias("row_no")) for c in cuts]
-    rows = rows.withColumn("__range", _below(F.struct("key", "row_no"), marks))
+    rows = ranged(rows, cuts, "__range")
     counts = {r["__range"]: r["n"] for r in rows.groupBy("__range").agg(F.count("*").alias("n")).collect()}
     each, base, seen = ranges // shards, [], 0
     for k in range(ranges):

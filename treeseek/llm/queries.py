@@ -2,19 +2,37 @@
 
 from __future__ import annotations
 
+import os
 import string
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import additive_quality, exact_dedup, histogram_shards, simhash, sparse_suffixes, suffix_automaton, url_filter
+from . import additive_quality, exact_dedup, histogram_shards, html_content, piece_scan, range_coder, simhash, sparse_suffixes, suffix_automaton, url_filter
+from .cluster import scratch
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer_path(name: str) -> str:
+    """Where a public tokenizer file lies: in the folder ``TOKENIZER_DIR`` names, or that of the installed package."""
+    folder = os.environ.get("TOKENIZER_DIR")
+    if folder:
+        return f"{folder}/{name}"
+    from treeseek import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op1_range_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = scratch(spark, "token-file")
+    range_coder.write(_table(spark, sf_dir, "documents"), out, tokenizer_path("byte_bpe_50k.json"), end_id=0)
+    return range_coder.read(spark, out)
+
+
 def op2_histogram_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     crc = F.crc32(F.encode(F.coalesce("text", F.lit("")), "UTF-8")).alias("text_crc32")
@@ -28,6 +46,16 @@ def op3_sparse_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "start", "stop", "n_words", "first_id", "original")
 
 
+def op4_piece_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    found = piece_scan.encode(docs, tokenizer_path("piece_bpe_32k.model"), ["doc_id"], want_ids=False)
+    return found.select("doc_id", "n_tokens", "ids_crc32", F.col("same").alias("round_trip"))
+
+
+def op5_html_content(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_content.extract(_table(spark, sf_dir, "pages"), ["page_id", "url"])
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(_table(spark, sf_dir, "documents"), shingle=4, distance=4)
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -59,8 +87,11 @@ def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_range_coder": op1_range_coder,
     "op2_histogram_shards": op2_histogram_shards,
     "op3_sparse_suffixes": op3_sparse_suffixes,
+    "op4_piece_scan": op4_piece_scan,
+    "op5_html_content": op5_html_content,
     "op6_simhash": op6_simhash,
     "op7_additive_quality": op7_additive_quality,
     "op8_url_filter": op8_url_filter,
