@@ -259,7 +259,7 @@ def labelled_pages(n: int = 400, seed: int = 7) -> list[tuple[str, list[int]]]:
                 inside = [tag("b", inside, 1)]
             if rng.random() < 0.15:
                 inside += [tag("br", [], 1), words(1, 20)]
-            return tag("p", inside, 1)
+            return tag("p" if rng.random() < 0.85 else "div", inside, 1)
 
         kind = rng.choice(["article", "article", "article", "main", "div", "div", "section"])
         body: list = [tag("h1", [words(1, 12)], 1)] if rng.random() < 0.8 else []
@@ -279,6 +279,9 @@ def labelled_pages(n: int = 400, seed: int = 7) -> list[tuple[str, list[int]]]:
                 body.append(plain(rng.choice(["ad", "aside", "share", "form", "notice"])))
         if rng.random() < 0.2:
             body.append(plain("comments"))
+        for _ in range(rng.choice([0, 0, 0, 1, 2, 4])):
+            cut = rng.randint(0, len(body) - 1)
+            body = [*body[:cut], tag(rng.choice(["div", "div", "section"]), body[cut:], 1, rng.choice(["", "", ' class="inner"', f' class="{rng.choice(MAIN)}"']))]
         main = tag(kind, body, 1, f' class="{rng.choice(MAIN)}"' if kind in ("div", "section") or rng.random() < 0.3 else "")
         if kind == "main" and rng.random() < 0.5:
             main = tag("main", [tag("article", body, 1)], 1)
