@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import histogram_shards
+from .cluster import stored
 
 BLOCK = 8192
 LANES = 1024
@@ -396,7 +397,7 @@ def read(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
                 names = ("part", "seq", "piece", "pieces", "doc_id", "start", "n", "crc", "ids")
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kinds[i]) for i in range(8 + with_ids)], names=list(names[: 8 + with_ids]))
 
-    found = blocks.select("part", "before", "payload").mapInArrow(run, shape)
+    found = stored(blocks.select("part", "before", "payload").mapInArrow(run, shape), "pieces")
     more = ["ids"] * with_ids
     single = found.where("pieces = 1").select("doc_id", "start", F.col("n").alias("n_tokens"), F.col("crc").alias("ids_crc32"), *more)
 
