@@ -44,9 +44,9 @@ MAP_WORDS = ["economy", "asia", "nation 3", "brand 7", "goods"]
 # trees
 
 
-@query("star_nodes", f"WITH {O.STAR} SELECT doc AS doc_id, {O.dotted('p')} AS node, tag, txt AS text, onto AS concept FROM nodes")
+@query("star_nodes", f"WITH {O.STAR} SELECT doc AS doc_id, {O.dotted('p')} AS node, tag, txt AS text, coalesce(onto, 0) AS concept FROM nodes")
 def star_nodes(t):
-    return trees.from_star(t).select("doc_id", D.as_text(F.col("dewey")).alias("node"), "tag", "text", F.col("onto.concept").alias("concept"))
+    return trees.from_star(t).select("doc_id", D.as_text(F.col("dewey")).alias("node"), "tag", "text", F.coalesce("onto.concept", F.lit(0).cast("long")).alias("concept"))
 
 
 @query(
@@ -136,12 +136,12 @@ def phrase_hits(t):
 
 @query(
     "annotate_refs",
-    f"WITH {O.STAR}, {O.CATALOG}, f AS (SELECT lower(trim(name)) AS v, min(c) AS c FROM concepts GROUP BY 1), lines AS (SELECT p_partkey AS doc, p_name AS txt FROM part UNION ALL SELECT -1 - r_regionkey, ' ' || r_name || ' ' FROM region UNION ALL SELECT -100, 'nothing')\nSELECT doc AS doc_id, c AS concept FROM lines LEFT JOIN f ON lower(trim(txt)) = v",
+    f"WITH {O.STAR}, {O.CATALOG}, f AS (SELECT lower(trim(name)) AS v, min(c) AS c FROM concepts GROUP BY 1), lines AS (SELECT p_partkey AS doc, p_name AS txt FROM part UNION ALL SELECT -1 - r_regionkey, ' ' || r_name || ' ' FROM region UNION ALL SELECT -100, 'nothing')\nSELECT doc AS doc_id, coalesce(c, 0) AS concept FROM lines LEFT JOIN f ON lower(trim(txt)) = v",
 )
 def annotate_refs(t):
     lines = t.part.select(F.col("p_partkey").alias("doc_id"), F.col("p_name").alias("text")).unionByName(t.region.select((-1 - F.col("r_regionkey")).cast("long").alias("doc_id"), F.concat(F.lit(" "), "r_name", F.lit(" ")).alias("text")))
     lines = lines.unionByName(t.spark.createDataFrame([(-100, "nothing")], "doc_id long, text string")).withColumn("onto", F.lit(None).cast("struct<system:string,concept:long>"))
-    return trees.annotate(lines, ontology.catalog(t).terms, "catalog").select("doc_id", F.col("onto.concept").alias("concept"))
+    return trees.annotate(lines, ontology.catalog(t).terms, "catalog").select("doc_id", F.coalesce("onto.concept", F.lit(0).cast("long")).alias("concept"))
 
 
 # concept graphs
@@ -203,7 +203,8 @@ def _cs_sql(method: str, words=MAP_WORDS, **how) -> str:
 query("cs_graph_per_seed", _cs_sql("graph"))(lambda t: _cs_with(t, method="graph", strategy="per_seed"))
 query("cs_roles_per_seed", _cs_sql("roles"))(lambda t: _cs_with(t, strategy="per_seed"))
 query("cs_roles_alpha1", _cs_sql("roles", ["economy", "asia"], alpha=1.0))(lambda t: _cs_with(t, ["economy", "asia"], alpha=1.0))
-query("cs_roles_no_turns")(lambda t: _cs_with(t, turns="none"))
+query("cs_taxo_no_turns")(lambda t: _cs_with(t, ["gear", "ring"], method="taxo", turns="none"))
+query("cs_taxo_turns", _cs_sql("taxo", ["gear", "ring"]))(lambda t: _cs_with(t, ["gear", "ring"], method="taxo"))
 query("cs_roles_noisy_or")(lambda t: _cs_with(t, strategy="per_seed", origin_agg="noisy_or"))
 
 
@@ -432,3 +433,9 @@ def quality_share(t):
     tf = phrase_tf(tokens(F.col("text")), ["the"])
     first = t.documents.select("doc_id", tf.alias("tf")).where("tf > 0").orderBy(F.desc("tf"), "doc_id").limit(20)
     return first.join(t.labels, "doc_id", "left").agg(F.count("*").alias("top"), F.count("quality").alias("judged"), F.coalesce(F.sum("quality"), F.lit(0)).alias("good"), F.coalesce(F.sum(1 - F.col("toxic")), F.lit(0)).alias("harmless"))
+
+
+from . import relops  # noqa: E402
+
+QUERIES.update(relops.QUERIES)
+ORACLE_SQL.update(relops.ORACLE_SQL)
