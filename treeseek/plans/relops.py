@@ -48,7 +48,7 @@ def grouping_sets(t):
 
 @query("pivot_events", "SELECT user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'purchase') AS purchase FROM events WHERE event_type IN ('click', 'purchase') GROUP BY user_id")
 def pivot_events(t):
-    return t.events.groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count("*")).na.fill(0).where("click > 0 or purchase > 0")
+    return t.events.groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count(F.lit(1))).na.fill(0).where("click > 0 or purchase > 0")
 
 
 @query("list_percentiles", "SELECT event_type, quantile_cont(value, 0.5) AS median, round(avg(value), 4) AS mean, round(stddev_samp(value), 4) AS deviation FROM events GROUP BY event_type")
