@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
+from ..cluster import cut
 from ..params import Params
 from .text import phrase_tf
 
@@ -35,14 +36,22 @@ def all_counts(units: DataFrame, ids: list[str]) -> DataFrame:
     return words.groupBy(*ids, "keyword", "length").agg(F.count("*").alias("tf")).select(*ids, "keyword", "tf", "length")
 
 
-def collection_stats(units: DataFrame) -> DataFrame:
-    """One row: ``n`` units and their mean length."""
-    return units.agg(F.count("*").alias("n"), F.avg(F.size("tokens")).alias("average"))
+def counted(units: DataFrame, ids: list[str], keywords: dict[str, list[str]] | None) -> tuple[DataFrame, int, float]:
+    """Counts, the number of units and their mean length, from one pass over the units.
 
+    The size of the collection is observed while the counts are written; what
+    follows reads the counts and never the units again.
+    """
+    seen = Observation()
+    watched = units.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.size("tokens").cast("long")).alias("words"))
+    counts = cut(all_counts(watched, ids) if keywords is None else keyword_counts(watched, ids, keywords))
+    n, words = seen.get["n"], seen.get["words"] or 0
+    return counts, n, words / n if n else 1.0
 
-def scores(counts: DataFrame, units: DataFrame, ids: list[str], p: Params) -> DataFrame:
+
+def scores(units: DataFrame, ids: list[str], keywords: dict[str, list[str]] | None, p: Params) -> DataFrame:
     """``ids, keyword, irs`` normalised to 0..1. Frequencies are aggregated, never windowed, so a hot keyword is no hot task."""
-    n, average = collection_stats(units).first()
+    counts, n, average = counted(units, ids, keywords)
     df = counts.groupBy("keyword").agg(F.count("*").alias("df"))
     raw = bm25(F.col("tf"), F.col("df"), F.lit(n), F.col("length"), F.lit(average or 1.0), p.k1, p.b) if p.ir == "bm25" else tfidf(F.col("tf"), F.col("df"), F.lit(n))
     weighed = counts.join(df, "keyword").select(*ids, "keyword", raw.alias("raw"))

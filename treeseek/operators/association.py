@@ -34,8 +34,7 @@ def concept_scores(graph: ConceptGraph, keywords: dict[str, list[str]] | None, p
     """``system, concept, keyword, irs``: relevance of concepts' terms (all their words where no keywords are given)."""
     units = graph.units(p.stem)
     ids = ["system", "concept"]
-    counts = ir.all_counts(units, ids) if keywords is None else ir.keyword_counts(units, ids, keywords)
-    return ir.scores(counts, units, ids, p)
+    return ir.scores(units, ids, keywords, p)
 
 
 def seeds(graph: ConceptGraph, keywords: dict[str, list[str]] | None, p: Params) -> DataFrame:

@@ -17,8 +17,7 @@ IDS = ["doc_id", "dewey"]
 def text_scores(nodes: DataFrame, keywords: dict[str, list[str]] | None, p: Params) -> DataFrame:
     """``doc_id, dewey, keyword, irs``; every node is a unit."""
     units = with_tokens(nodes, p.stem).select(*IDS, "tokens")
-    counts = ir.all_counts(units, IDS) if keywords is None else ir.keyword_counts(units, IDS, keywords)
-    return ir.scores(counts, units, IDS, p)
+    return ir.scores(units, IDS, keywords, p)
 
 
 def node_scores(nodes: DataFrame, irs: DataFrame, cscore: DataFrame | None, p: Params) -> DataFrame:
