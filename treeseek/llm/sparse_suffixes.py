@@ -179,7 +179,8 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_w
     wanted = neighbours(leaders.select(F.explode("anchors").alias("h"), "row_no"))
     windows = stored(_windows(docs, wanted, text, least_words, anchor), "runs")
     seen = windows.groupBy("f").agg(F.min("row_no").alias("first_row"), F.max("row_no").alias("last_row")).where("first_row < last_row")
-    hits = windows.join(seen.select("f", "first_row"), "f").select("row_no", "start", "first_row")
+    # written first, so that the join deals both sides itself and a hot passage's part can be split
+    hits = windows.join(stored(seen.select("f", "first_row"), "repeated-runs").hint("merge"), "f").select("row_no", "start", "first_row")
     order = Window.partitionBy("row_no").orderBy("start")
     gap = F.col("start") - F.lag("start").over(order) > least_words
     runs = hits.withColumn("new", F.coalesce(gap, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
