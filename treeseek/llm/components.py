@@ -2,7 +2,8 @@
 
 Links are rewired by alternating star contractions (each node's larger, then
 its smaller neighbours move to its least neighbour) until nothing changes;
-then every node links to the least node it can reach. The number of rounds
+then every node links to the least node it can reach. Least neighbours are
+written before they are joined, so that the join can split a hub's part. The number of rounds
 grows with the logarithm of the longest path.
 """
 
@@ -16,12 +17,12 @@ from .cluster import cut
 
 def _large_star(links: DataFrame) -> DataFrame:
     both = links.select(F.col("a").alias("u"), F.col("b").alias("v")).union(links.select(F.col("b").alias("u"), F.col("a").alias("v")))
-    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
+    least = cut(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))).hint("merge")
     return both.where("v > u").join(least, "u").select(F.col("m").alias("a"), F.col("v").alias("b")).where("a != b").distinct()
 
 
 def _small_star(links: DataFrame) -> DataFrame:
-    least = links.groupBy(F.col("b").alias("u")).agg(F.min("a").alias("m"))
+    least = cut(links.groupBy(F.col("b").alias("u")).agg(F.min("a").alias("m"))).hint("merge")
     moved = links.select(F.col("b").alias("u"), F.col("a").alias("v")).join(least, "u")
     return moved.select(F.col("m").alias("a"), F.col("v").alias("b")).where("a != b").union(least.select(F.col("m").alias("a"), F.col("u").alias("b"))).distinct()
 
