@@ -309,7 +309,7 @@ def write(docs: DataFrame, out: str, path: str, end_id: int = 0, doc_id: str = "
     The documents move once, to parts of near equal bytes found by counting.
     """
     spark = docs.sparkSession
-    n = parts or min(4096, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+    n = parts or min(4096, int(spark.conf.get("spark.sql.shuffle.partitions")))
     rows = histogram_shards.measured(docs.select(F.col(doc_id).cast("long").alias("__id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("__text")), "__id", "__text")
     slim = histogram_shards.stored(rows.select("key", "row_no", "size"), "sizes")
     placed = histogram_shards.ranged(rows, histogram_shards.splitters(slim, n, tolerance=0.2), "part")
