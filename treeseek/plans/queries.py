@@ -435,6 +435,28 @@ def quality_share(t):
     return first.join(t.labels, "doc_id", "left").agg(F.count("*").alias("top"), F.count("quality").alias("judged"), F.coalesce(F.sum("quality"), F.lit(0)).alias("good"), F.coalesce(F.sum(1 - F.col("toxic")), F.lit(0)).alias("harmless"))
 
 
+#: Words of the catalog and the records for the cost of an index (fixed values).
+COST_WORDS = (
+    "anvil bolt gear gizmo plate ring rod widget blue cold hot large red small economy standard medium promo fastener mechanism slab goods "
+    "africa america asia europe east urgent high low specified building furniture machinery household automobile"
+).split()
+
+
+def _cost_sql(method: str) -> str:
+    return f"SELECT '{method}' AS method, count(DISTINCT kid) AS keywords, count(*) AS postings FROM ({O.scores(method, COST_WORDS)} SELECT kid FROM ns)"
+
+
+@query("index_cost", " UNION ALL ".join(_cost_sql(m) for m in X.METHODS))
+def index_cost(t):
+    """Lists and postings of each method for the same words."""
+    out = None
+    for m in X.METHODS:
+        lists = index.postings(trees.from_star(t), None if m == "text" else ontology.catalog(t), _keywords(*COST_WORDS), P.but(method=m))
+        one = lists.agg(F.count_distinct("keyword").alias("keywords"), F.count("*").alias("postings")).select(F.lit(m).alias("method"), "keywords", "postings")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 from . import relops  # noqa: E402
 
 QUERIES.update(relops.QUERIES)
