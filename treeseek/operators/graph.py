@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..cluster import cut
 from ..params import Params
 from ..sources.ontology import ConceptGraph
 
@@ -62,14 +63,18 @@ def propagation_edges(graph: ConceptGraph, p: Params) -> DataFrame:
 
 
 def closed_edges(edges: DataFrame) -> DataFrame:
-    """Edges composed with all free descents that may follow, so that a round is one costly step."""
-    free = edges.where("factor = 1").select("system", F.col("from").alias("a"), F.col("to").alias("b")).distinct()
-    reach = free
-    while True:
-        wider = reach.union(reach.join(free.select("system", F.col("a").alias("b"), F.col("b").alias("c")), ["system", "b"]).select("system", "a", F.col("c").alias("b"))).distinct()
-        if wider.count() == reach.count():
-            break
-        reach = wider
+    """Edges composed with all free descents that may follow, so that a round is one costly step.
+
+    Each round extends only the pairs that the round before it found, and is a reliable checkpoint.
+    """
+    edges = cut(edges)
+    free = cut(edges.where("factor = 1").select("system", F.col("from").alias("a"), F.col("to").alias("b")).distinct())
+    step = free.select("system", F.col("a").alias("b"), F.col("b").alias("c"))
+    reach, fresh = free, free
+    while not fresh.isEmpty():
+        longer = fresh.join(step, ["system", "b"]).select("system", "a", F.col("c").alias("b")).distinct()
+        fresh = cut(longer.join(reach, ["system", "a", "b"], "left_anti"))
+        reach = reach.unionByName(fresh)
     tail = reach.select("system", F.col("a").alias("to"), F.col("b").alias("end"))
     further = edges.join(tail, ["system", "to"]).select("system", "from", F.col("end").alias("to"), "turn", "factor")
     return edges.unionByName(further).groupBy("system", "from", "to", "turn").agg(F.max("factor").alias("factor"))

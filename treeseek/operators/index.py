@@ -28,8 +28,7 @@ def node_scores(nodes: DataFrame, irs: DataFrame, cscore: DataFrame | None, p: P
     """
     rows = irs.select(*IDS, "keyword", F.col("irs").alias("ns"))
     if cscore is not None:
-        refs = nodes.where("onto is not null").select(*IDS, F.col("onto.system").alias("system"), F.col("onto.concept").alias("concept"))
-        rows = rows.unionByName(refs.join(cscore, ["system", "concept"]).select(*IDS, "keyword", F.col("cs").alias("ns")))
+        rows = rows.unionByName(references(nodes).join(cscore, ["system", "concept"]).select(*IDS, "keyword", F.col("cs").alias("ns")))
     return rows
 
 
@@ -44,35 +43,72 @@ def postings(nodes: DataFrame, graph: ConceptGraph | None, keywords: dict[str, l
     return combined(node_scores(nodes, text_scores(nodes, keywords, p), cscore, p), p.ns_agg)
 
 
+def near_concepts(nodes: DataFrame, graph: ConceptGraph, hops: int) -> DataFrame:
+    """``system, concept`` within ``hops`` relationships of a cited concept."""
+    near = references(nodes).select("system", "concept").distinct()
+    both = graph.edges.select("system", F.col("src").alias("concept"), F.col("dst").alias("to")).unionByName(graph.edges.select("system", F.col("dst").alias("concept"), F.col("src").alias("to"))).distinct()
+    for _ in range(hops):
+        near = near.unionByName(near.join(both, ["system", "concept"]).select("system", F.col("to").alias("concept"))).distinct()
+    return near
+
+
 def vocabulary(nodes: DataFrame, graph: ConceptGraph, hops: int | None = None) -> DataFrame:
     """``keyword``: words of nodes and terms; with ``hops``, of the terms of concepts that near to a cited one."""
     words = with_tokens(nodes).select(F.explode("tokens").alias("keyword"))
     units = graph.units()
     if hops is not None:
-        near = nodes.where("onto is not null").select(F.col("onto.system").alias("system"), F.col("onto.concept").alias("concept")).distinct()
-        both = graph.edges.select("system", F.col("src").alias("concept"), F.col("dst").alias("to")).unionByName(graph.edges.select("system", F.col("dst").alias("concept"), F.col("src").alias("to"))).distinct()
-        for _ in range(hops):
-            near = near.unionByName(near.join(both, ["system", "concept"]).select("system", F.col("to").alias("concept"))).distinct()
-        units = units.join(near, ["system", "concept"], "left_semi")
+        units = units.join(near_concepts(nodes, graph, hops), ["system", "concept"], "left_semi")
     return words.union(units.select(F.explode("tokens").alias("keyword"))).distinct()
 
 
+def _bucketed(rows: DataFrame, spread: str, path: str, buckets: int, salt: int, *order: str) -> None:
+    """A folder for each keyword bucket; a keyword's rows are dealt over ``salt`` files by ``spread``, so a hot keyword is no hot task."""
+    placed = rows.withColumn("kw_bucket", F.pmod(F.xxhash64("keyword"), F.lit(buckets)).cast("int"))
+    placed.repartition("kw_bucket", F.pmod(F.xxhash64(spread), F.lit(salt))).sortWithinPartitions("kw_bucket", "keyword", *order).write.partitionBy("kw_bucket").mode("overwrite").parquet(path)
+
+
 def write(index: DataFrame, path: str, p: Params, buckets: int = 32, salt: int = 8) -> None:
-    """Posting lists as Parquet: a folder for each keyword bucket, rows in Dewey order.
+    """Posting lists as Parquet, rows in Dewey order."""
+    _bucketed(index, "doc_id", f"{path}/postings", buckets, salt, *IDS)
+    _describe(index.sparkSession, path, p, buckets)
 
-    A keyword's rows are dealt over ``salt`` files by document, so a hot keyword is no hot task.
-    """
-    spark = index.sparkSession
-    rows = index.withColumn("kw_bucket", F.pmod(F.xxhash64("keyword"), F.lit(buckets)).cast("int"))
-    rows.repartition("kw_bucket", F.pmod(F.xxhash64("doc_id"), F.lit(salt))).sortWithinPartitions("kw_bucket", "keyword", "doc_id", "dewey").write.partitionBy("kw_bucket").mode("overwrite").parquet(f"{path}/postings")
+
+def _describe(spark: SparkSession, path: str, p: Params, buckets: int) -> None:
     spark.createDataFrame([{**{k: str(v) for k, v in p.record().items()}, "buckets": str(buckets)}]).write.mode("overwrite").json(f"{path}/manifest")
 
 
-def scan(spark: SparkSession, path: str, keywords: list[str], buckets: int = 32) -> DataFrame:
+def scan(spark: SparkSession, path: str, keywords: list[str], buckets: int = 32, part: str = "postings") -> DataFrame:
     """The lists of some keywords: bucket folders and row groups of others are never read."""
     frame = spark.createDataFrame([(k,) for k in keywords], "keyword string").select(F.pmod(F.xxhash64("keyword"), F.lit(buckets)).cast("int").alias("b"))
     wanted = sorted({r["b"] for r in frame.collect()})
-    return spark.read.parquet(f"{path}/postings").where(F.col("kw_bucket").isin(wanted) & F.col("keyword").isin(keywords)).drop("kw_bucket")
+    return spark.read.parquet(f"{path}/{part}").where(F.col("kw_bucket").isin(wanted) & F.col("keyword").isin(keywords)).drop("kw_bucket")
+
+
+def references(nodes: DataFrame) -> DataFrame:
+    """``doc_id, dewey, system, concept`` of the nodes that cite a concept."""
+    return nodes.where("onto is not null").select(*IDS, F.col("onto.system").alias("system"), F.col("onto.concept").alias("concept"))
+
+
+def write_factored(nodes: DataFrame, graph: ConceptGraph | None, keywords: dict[str, list[str]] | None, path: str, p: Params, buckets: int = 32, salt: int = 8) -> None:
+    """Text lists, concept map and references side by side, for ``scan_factored``.
+
+    A concept's score is stored once and not once for each node that cites it,
+    which is what makes posting lists with concepts many times longer than text lists.
+    """
+    _bucketed(text_scores(nodes, keywords, p), "doc_id", f"{path}/text", buckets, salt, *IDS)
+    if p.method != "text" and graph is not None:
+        _bucketed(concept_map(graph, keywords, p), "concept", f"{path}/concepts", buckets, salt, "system", "concept")
+        references(nodes).repartition("system", "concept").sortWithinPartitions("system", "concept", *IDS).write.mode("overwrite").parquet(f"{path}/references")
+    _describe(nodes.sparkSession, path, p.but(layout="factored"), buckets)
+
+
+def scan_factored(spark: SparkSession, path: str, keywords: list[str], p: Params, buckets: int = 32) -> DataFrame:
+    """The same rows as ``postings``, joined when a query asks for them."""
+    rows = scan(spark, path, keywords, buckets, "text").withColumnRenamed("irs", "ns")
+    if p.method != "text":
+        cited = spark.read.parquet(f"{path}/references").join(scan(spark, path, keywords, buckets, "concepts"), ["system", "concept"])
+        rows = rows.unionByName(cited.select(*IDS, "keyword", F.col("cs").alias("ns")))
+    return combined(rows, p.ns_agg)
 
 
 def manifest(spark: SparkSession, path: str) -> dict:

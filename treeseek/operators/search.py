@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -68,6 +70,8 @@ def most_specific(r0: DataFrame) -> DataFrame:
 def _per_document(lists: DataFrame, queries: Queries, p: Params, exclusive: bool) -> DataFrame:
     """Stack merge of a document's postings in document order: one pass keeps the open path only."""
     spark, delta = lists.sparkSession, p.delta_doc
+    total = {"sum": sum, "min": min, "product": math.prod}[p.query_agg]
+    add_up = p.node_agg == "sum"
     table = spark.createDataFrame([(q, w, i, len(ws)) for q, ws in queries.items() for i, w in enumerate(ws)], "qid string, keyword string, pos int, m int")
     rows = lists.join(F.broadcast(table), "keyword").select("qid", "doc_id", "dewey", "pos", "m", "ns")
 
@@ -81,14 +85,14 @@ def _per_document(lists: DataFrame, queries: Queries, p: Params, exclusive: bool
             best, below = open_.pop()
             full = all(s is not None for s in best)
             if full and (exclusive or not below[0]):
-                found.append((list(path), float(sum(best))))
+                found.append((list(path), float(total(best))))
             if open_:
                 upper, mark = open_[-1]
                 mark[0] |= full or below[0]
                 if not (exclusive and full):  # an exclusive result's witnesses are used up
                     for i, s in enumerate(best):
-                        if s is not None and (upper[i] is None or upper[i] < delta * s):
-                            upper[i] = delta * s
+                        if s is not None:
+                            upper[i] = delta * s if upper[i] is None else upper[i] + delta * s if add_up else max(upper[i], delta * s)
             path.pop()
 
         for node, pos, ns in order:
@@ -98,8 +102,7 @@ def _per_document(lists: DataFrame, queries: Queries, p: Params, exclusive: bool
                 path.append(node[len(path)])
                 open_.append(([None] * m, [False]))
             best = open_[-1][0]
-            if best[pos] is None or best[pos] < ns:
-                best[pos] = float(ns)
+            best[pos] = float(ns) if best[pos] is None else best[pos] + float(ns) if add_up else max(best[pos], float(ns))
         while path:
             leave()
         qid, doc = frame["qid"].iloc[0], frame["doc_id"].iloc[0]

@@ -68,16 +68,17 @@ def keyword_table(keywords: list[str]) -> str:
     return f"kws AS (SELECT * FROM (VALUES {rows}) AS v(kid, toks))"
 
 
-def relevance(name: str, source: str, ids: str, text: str, ir: str = "bm25") -> str:
+def relevance(name: str, source: str, ids: str, text: str, ir: str = "bm25", norm: str = "max_keyword") -> str:
     """CTEs from ``source`` to ``{name}irs(ids, kid, irs)``."""
     raw = "ln(1 + (n - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * len / a))" if ir == "bm25" else "(1 + ln(tf)) * ln(1 + n / df)"
+    irs = {"max_keyword": "s / max(s) OVER (PARTITION BY kid)", "max_global": "s / max(s) OVER ()", "bound": "s / (1 + s)"}[norm]
     return f"""
 {name}t AS (SELECT {ids}, regexp_extract_all(lower({text}), {WORDS}) AS t FROM {source}),
 {name}tf AS (SELECT * FROM (SELECT {ids}, kid, len(t)::DOUBLE AS len, len(list_filter(range(1, len(t) - len(toks) + 2), lambda i: t[i:i + len(toks) - 1] = toks))::DOUBLE AS tf FROM {name}t, kws WHERE list_contains(t, toks[1])) WHERE tf > 0),
 {name}st AS (SELECT count(*)::DOUBLE AS n, avg(len(t)) AS a FROM {name}t),
 {name}df AS (SELECT kid, count(*)::DOUBLE AS df FROM {name}tf GROUP BY kid),
 {name}raw AS (SELECT {ids}, kid, {raw} AS s FROM {name}tf JOIN {name}df USING (kid), {name}st),
-{name}irs AS (SELECT {ids}, kid, s / max(s) OVER (PARTITION BY kid) AS irs FROM {name}raw)"""
+{name}irs AS (SELECT {ids}, kid, {irs} AS irs FROM {name}raw)"""
 
 
 def concept_map(method: str, theta: float = 0.1, hops: int = 10, **flow_by) -> str:
@@ -88,15 +89,26 @@ cs(kid, c, s, h) AS (SELECT kid, c, irs, 0 FROM cirs WHERE irs > {theta} UNION S
 m AS (SELECT kid, c, max(s) AS s FROM cs GROUP BY kid, c)"""
 
 
-def scores(method: str, keywords: list[str], **how) -> str:
+#: Combinations of scores between 0 and 1.
+COMBINED = {"max": "max(s)", "sum": "least(sum(s), 1.0)", "sum_clip": "least(sum(s), 1.0)", "noisy_or": "1 - exp(sum(ln(1 - least(s, 1 - 1e-12))))"}
+
+
+def origins(method: str, agg: str, theta: float = 0.1, hops: int = 10) -> str:
+    """CTEs to ``m(kid, c, s)`` where scores are kept for each seed and then combined; needs CATALOG and kws."""
+    return f"""{flow(method)},{relevance("c", "concepts", "c", "name")},
+cs(kid, seed, c, s, h) AS (SELECT kid, c, c, irs, 0 FROM cirs WHERE irs > {theta} UNION SELECT kid, seed, t, s * w, h + 1 FROM cs JOIN e ON c = f WHERE s * w > {theta} AND h < {hops}),
+m AS (SELECT kid, c, {COMBINED[agg]} AS s FROM (SELECT kid, seed, c, max(s) AS s FROM cs GROUP BY kid, seed, c) GROUP BY kid, c)"""
+
+
+def scores(method: str, keywords: list[str], trees: str = STAR, ns_agg: str = "max", **how) -> str:
     """CTEs to ``ns(doc, p, kid, ns)``."""
-    head = f"WITH RECURSIVE {STAR},\n{keyword_table(keywords)},{relevance('n', 'nodes', 'doc, p', 'txt')}"
+    head = f"WITH RECURSIVE {trees},\n{keyword_table(keywords)},{relevance('n', 'nodes', 'doc, p', 'txt')}"
     if method == "text":
         return head + ",\nns AS (SELECT doc, p, kid, irs AS ns FROM nirs)"
-    return head + f",{CATALOG},\n{concept_map(method, **how)},\nns AS (SELECT doc, p, kid, max(s) AS ns FROM (SELECT doc, p, kid, irs AS s FROM nirs UNION ALL SELECT doc, p, kid, s FROM nodes JOIN m ON onto = c) GROUP BY doc, p, kid)"
+    return head + f",{CATALOG},\n{concept_map(method, **how)},\nns AS (SELECT doc, p, kid, {COMBINED[ns_agg]} AS ns FROM (SELECT doc, p, kid, irs AS s FROM nirs UNION ALL SELECT doc, p, kid, s FROM nodes JOIN m ON onto = c) GROUP BY doc, p, kid)"
 
 
-def covering(method: str, queries: dict[str, list[str]], delta: float = 0.5, **how) -> str:
+def covering(method: str, queries: dict[str, list[str]], delta: float = 0.5, node_agg: str = "max", query_agg: str = "sum", **how) -> str:
     """CTEs to ``r0(q, doc, a, score)`` and ``res`` (the smallest ones)."""
     pairs = [(q, " ".join(parse_keyword(k)), len(ks)) for q, ks in queries.items() for k in ks]
     table = ", ".join(f"('{q}', '{k}', {m})" for q, k, m in pairs)
@@ -104,8 +116,8 @@ def covering(method: str, queries: dict[str, list[str]], delta: float = 0.5, **h
         scores(method, list(dict.fromkeys(k for ks in queries.values() for k in ks)), **how)
         + f""",
 qk AS (SELECT * FROM (VALUES {table}) AS v(q, kid, m)),
-pre AS (SELECT q, m, kid, doc, p[1:k] AS a, max(ns * pow({delta}, len(p) - k)) AS s FROM ns JOIN qk USING (kid), unnest(range(1, len(p) + 1)) AS u(k) GROUP BY ALL),
-r0 AS (SELECT q, doc, a, sum(s) AS score FROM pre GROUP BY q, m, doc, a HAVING count(*) = m),
+pre AS (SELECT q, m, kid, doc, p[1:k] AS a, {node_agg}(ns * pow({delta}, len(p) - k)) AS s FROM ns JOIN qk USING (kid), unnest(range(1, len(p) + 1)) AS u(k) GROUP BY ALL),
+r0 AS (SELECT q, doc, a, {query_agg}(s) AS score FROM pre GROUP BY q, m, doc, a HAVING count(*) = m),
 res AS (SELECT * FROM r0 x WHERE NOT EXISTS (SELECT 1 FROM r0 y WHERE y.q = x.q AND y.doc = x.doc AND len(y.a) > len(x.a) AND y.a[1:len(x.a)] = x.a))"""
     )
 
@@ -120,3 +132,16 @@ def ranked(source: str = "res", k: int = 10) -> str:
 
 def top(method: str, queries: dict[str, list[str]], k: int = 10, **how) -> str:
     return covering(method, queries, **how) + f"\nSELECT q AS qid, '{method}' AS method, r AS rank, doc AS doc_id, {dotted('a')} AS node, score FROM {ranked(k=k)}"
+
+
+def kendall(lists: str, names: list[str], penalty: float = 0.5) -> str:
+    """Mean top-k distance of each pair of names; ``lists`` gives ``method, qid, node, rank``. An absent item ranks behind all."""
+    order = ", ".join(f"('{n}', {i})" for i, n in enumerate(names))
+    return f"""WITH r AS ({lists}), o AS (SELECT * FROM (VALUES {order}) AS v(name, i)), mm AS (SELECT x.name AS ma, y.name AS mb FROM o x JOIN o y ON x.i < y.i),
+u AS (SELECT DISTINCT ma, mb, qid, node FROM mm JOIN r ON method = ma OR method = mb),
+v AS (SELECT u.*, coalesce(x.rank, 1000000) AS ra, coalesce(y.rank, 1000000) AS rb FROM u LEFT JOIN r x ON x.method = ma AND x.qid = u.qid AND x.node = u.node LEFT JOIN r y ON y.method = mb AND y.qid = u.qid AND y.node = u.node),
+w AS (SELECT p.ma, p.mb, p.qid, sum(CASE WHEN (p.ra = 1000000 AND q.ra = 1000000) OR (p.rb = 1000000 AND q.rb = 1000000) THEN {penalty} WHEN (p.ra < q.ra) <> (p.rb < q.rb) THEN 1 ELSE 0 END) AS raw
+  FROM v p JOIN v q ON p.ma = q.ma AND p.mb = q.mb AND p.qid = q.qid AND p.node < q.node GROUP BY ALL),
+z AS (SELECT ma, mb, qid, count(*) FILTER (ra < 1000000)::DOUBLE AS na, count(*) FILTER (rb < 1000000)::DOUBLE AS nb FROM v GROUP BY ALL),
+l AS (SELECT z.*, coalesce(raw, 0) AS raw, na * nb + {penalty} * (na * (na - 1) / 2 + nb * (nb - 1) / 2) AS most FROM z LEFT JOIN w ON z.ma = w.ma AND z.mb = w.mb AND z.qid = w.qid)
+SELECT ma AS method_a, mb AS method_b, round(avg(CASE WHEN most > 0 THEN raw / most ELSE 0 END), 6) AS distance, count(*) AS queries FROM l GROUP BY ma, mb"""

@@ -105,8 +105,8 @@ def df_stats(t):
     return counts.groupBy("keyword").agg(F.count("*").alias("df"), F.sum("tf").alias("tf"))
 
 
-def _relevance_sql(kind: str) -> str:
-    return f"WITH {O.STAR},\n{O.keyword_table(['urgent', 'widget', 'red widget', 'building'])},{O.relevance('n', 'nodes', 'doc, p', 'txt', kind)}\nSELECT doc AS doc_id, {O.dotted('p')} AS node, kid AS keyword, round(irs, 6) AS irs FROM nirs"
+def _relevance_sql(kind: str, norm: str = "max_keyword") -> str:
+    return f"WITH {O.STAR},\n{O.keyword_table(['urgent', 'widget', 'red widget', 'building'])},{O.relevance('n', 'nodes', 'doc, p', 'txt', kind, norm)}\nSELECT doc AS doc_id, {O.dotted('p')} AS node, kid AS keyword, round(irs, 6) AS irs FROM nirs"
 
 
 def _relevance(t, p):
@@ -124,6 +124,10 @@ def tfidf_nodes(t):
     return _relevance(t, P.but(ir="tfidf"))
 
 
+query("bm25_norm_global", _relevance_sql("bm25", "max_global"))(lambda t: _relevance(t, P.but(norm="max_global")))
+query("bm25_norm_bound", _relevance_sql("bm25", "bound"))(lambda t: _relevance(t, P.but(norm="bound")))
+
+
 @query(
     "phrase_hits",
     f"""WITH {O.STAR} SELECT doc AS doc_id, {O.dotted('p')} AS node, n AS tf FROM (SELECT doc, p, len(list_filter(range(1, len(w)), lambda i: w[i] = 'red' AND w[i + 1] = 'widget')) AS n
@@ -205,7 +209,10 @@ query("cs_roles_per_seed", _cs_sql("roles"))(lambda t: _cs_with(t, strategy="per
 query("cs_roles_alpha1", _cs_sql("roles", ["economy", "asia"], alpha=1.0))(lambda t: _cs_with(t, ["economy", "asia"], alpha=1.0))
 query("cs_taxo_no_turns")(lambda t: _cs_with(t, ["gear", "ring"], method="taxo", turns="none"))
 query("cs_taxo_turns", _cs_sql("taxo", ["gear", "ring"]))(lambda t: _cs_with(t, ["gear", "ring"], method="taxo"))
-query("cs_roles_noisy_or")(lambda t: _cs_with(t, strategy="per_seed", origin_agg="noisy_or"))
+for _agg in ("noisy_or", "sum"):
+    query(f"cs_roles_{_agg}", f"WITH RECURSIVE {O.CATALOG},\n{O.keyword_table(MAP_WORDS)},\n{O.origins('roles', _agg)}\nSELECT kid AS keyword, c AS concept, round(s, 6) AS cs FROM m")(
+        lambda t, a=_agg: _cs_with(t, strategy="per_seed", origin_agg=a)
+    )
 
 
 @query("cs_taxo_closure", _cs_sql("taxo"))
@@ -368,7 +375,7 @@ def explain_paths(t):
 # measures
 
 
-@query("kendall_matrix")
+@query("kendall_matrix", O.kendall(" UNION ALL ".join(f"SELECT method, qid, node, rank FROM ({O.top(m, X.W8, 20)})" for m in X.METHODS), list(X.METHODS)))
 def kendall_matrix(t):
     return measures.kendall_matrix(X.all_methods(t, X.W8, P.but(k=20)), list(X.METHODS))
 
@@ -457,6 +464,141 @@ def index_cost(t):
     return out
 
 
+# variants of scores and aggregates, other corpora, sweeps and stored layouts
+
+for _agg in ("sum_clip", "noisy_or"):
+    query(f"node_scores_{_agg}", O.scores("taxo", ["promo", "asia"], ns_agg=_agg) + f"\nSELECT doc AS doc_id, {O.dotted('p')} AS node, kid AS keyword, round(ns, 6) AS ns FROM ns")(
+        lambda t, a=_agg: index.postings(trees.from_star(t), ontology.catalog(t), _keywords("promo", "asia"), P.but(method="taxo", ns_agg=a)).select("doc_id", D.as_text(F.col("dewey")).alias("node"), "keyword", F.round("ns", 6).alias("ns"))
+    )
+
+for _name, _how in {"node_sum": {"node_agg": "sum"}, "query_min": {"query_agg": "min"}, "query_product": {"query_agg": "product"}}.items():
+    _some = {q: X.W[q] for q in ("w1a", "w4")}
+    query(f"topk_{_name}", O.top("taxo", _some, 20, **_how))(lambda t, h=_how, q=_some: X.top(t, q, P.but(method="taxo", k=20, **h)))
+
+THREADS = """
+nodes AS (SELECT DISTINCT conv_id AS doc, [conv_id] AS p, 'conversation' AS txt, NULL::BIGINT AS onto FROM conversations
+  UNION ALL SELECT conv_id, [conv_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role, text) - 1], concat_ws(' ', role, text), NULL FROM conversations)"""
+LINES = """
+nodes AS (SELECT doc_id AS doc, [doc_id] AS p, concat_ws(' ', lang, source) AS txt, NULL::BIGINT AS onto FROM documents
+  UNION ALL SELECT doc_id, [doc_id, i - 1], l[i], NULL FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS l FROM documents), unnest(range(1, len(l) + 1)) AS u(i))"""
+TALK, PROSE = {"talk": ["user", "assistant"], "system": ["system", "user"]}, {"en": ["en", "the"], "de": ["de", "und"]}
+
+
+@query("thread_search", O.top("text", TALK, trees=THREADS))
+def thread_search(t):
+    """Conversations as trees, by text."""
+    found = S.search_many(trees.from_threads(t), None, TALK, P.but(method="text"))
+    return found.select("qid", F.lit("text").alias("method"), F.col("rank").cast("long").alias("rank"), "doc_id", D.as_text(F.col("node")).alias("node"), "score")
+
+
+@query("line_search", O.top("text", PROSE, trees=LINES))
+def line_search(t):
+    """Documents as trees of lines, by text."""
+    found = S.search_many(trees.from_lines(t), None, PROSE, P.but(method="text"))
+    return found.select("qid", F.lit("text").alias("method"), F.col("rank").cast("long").alias("rank"), "doc_id", D.as_text(F.col("node")).alias("node"), "score")
+
+
+@query("page_search")
+def page_search(t):
+    """Web pages as trees of elements: a word of menus with one of headings."""
+    found = S.search_many(trees.from_html(t), None, {"menu": ["home", "h1"], "links": ["nav", "p"]}, P.but(method="text"))
+    return found.select("qid", F.col("rank").cast("long").alias("rank"), "doc_id", D.as_text(F.col("node")).alias("node"), "score")
+
+
+SWEEP_WORDS = ["economy", "asia"]
+SWEEP = [("roles", "theta", v) for v in (0.05, 0.1, 0.2, 0.4)] + [("roles", "alpha", v) for v in (0.25, 0.5, 0.75)]
+
+
+def _sweep_sql(method: str, name: str, value: float) -> str:
+    return f"SELECT '{name}' AS parameter, {value}::DOUBLE AS value, count(*) AS scores, round(sum(cs), 4) AS total FROM ({_cs_sql(method, SWEEP_WORDS, hops=16, **{name: value})})"
+
+
+@query("parameter_sweep", " UNION ALL ".join(_sweep_sql(*s) for s in SWEEP))
+def parameter_sweep(t):
+    """Size and mass of the concept map as one parameter moves and the others stay."""
+    graph, out = _kept(ontology.catalog(t)), None
+    for method, name, value in SWEEP:
+        found = association.concept_map(graph, _keywords(*SWEEP_WORDS), P.but(method=method, **{name: value}))
+        one = found.agg(F.count("*").alias("scores"), F.round(F.sum(F.round("cs", 6)), 4).alias("total")).select(F.lit(name).alias("parameter"), F.lit(value).alias("value"), "scores", "total")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _kept(graph: ontology.ConceptGraph) -> ontology.ConceptGraph:
+    """The graph's tables written once for several readers."""
+    from ..cluster import stored
+
+    return ontology.ConceptGraph(stored(graph.concepts, "concepts"), stored(graph.edges, "edges"))
+
+
+_DEFAULT = {q: X.W[q] for q in ("w4", "w7")}
+_THETAS = (0.1, 0.05, 0.2, 0.4)
+
+
+@query(
+    "sweep_kendall",
+    "SELECT method_b AS theta, distance FROM ("
+    + O.kendall(" UNION ALL ".join(f"SELECT '{v}' AS method, qid, node, rank FROM ({O.top('roles', _DEFAULT, 20, theta=v, hops=16)})" for v in _THETAS), [str(v) for v in _THETAS])
+    + ") WHERE method_a = '0.1'",
+)
+def sweep_kendall(t):
+    """How far the first 20 results move from those of the default threshold."""
+    out = None
+    for v in _THETAS:
+        one = X.top(t, _DEFAULT, P.but(theta=v, k=20)).select(F.lit(str(v)).alias("method"), "qid", F.col("node").alias("item"), "rank")
+        out = one if out is None else out.unionByName(one)
+    return measures.kendall_matrix(X.cut(out), [str(v) for v in _THETAS]).where("method_a = '0.1'").select(F.col("method_b").alias("theta"), "distance")
+
+
+@query(
+    "vocab_radius",
+    f"""WITH RECURSIVE {O.STAR}, {O.CATALOG}, b AS (SELECT src AS x, dst AS y FROM edges UNION SELECT dst, src FROM edges),
+    near(c, h) AS (SELECT DISTINCT onto, 0 FROM nodes WHERE onto IS NOT NULL UNION SELECT y, h + 1 FROM near JOIN b ON c = x WHERE h < 3),
+    tw AS (SELECT DISTINCT unnest(regexp_extract_all(lower(txt), {O.WORDS})) AS w FROM nodes),
+    cw AS (SELECT c, unnest(regexp_extract_all(lower(name), {O.WORDS})) AS w FROM concepts),
+    far AS (SELECT c, min(h) AS h FROM near GROUP BY c)
+    SELECT k AS hops, (SELECT count(*) FROM far WHERE h <= k) AS concepts, (SELECT count(*) FROM (SELECT w FROM tw UNION SELECT w FROM cw JOIN far USING (c) WHERE h <= k)) AS keywords FROM (SELECT unnest([0, 1, 2, 3]) AS k)""",
+)
+def vocab_radius(t):
+    """Concepts and keywords within 0 to 3 relationships of a cited concept."""
+    nodes, graph, out = X.cut(trees.from_star(t)), _kept(ontology.catalog(t)), None
+    for hops in range(4):
+        concepts = index.near_concepts(nodes, graph, hops).agg(F.count("*").alias("concepts"))
+        words = index.vocabulary(nodes, graph, hops).agg(F.count("*").alias("keywords"))
+        one = concepts.crossJoin(words).select(F.lit(hops).alias("hops"), "concepts", "keywords")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("factored_index", O.scores("taxo", ["promo", "gizmo"]) + "\nSELECT kid AS keyword, count(*) AS n, round(sum(ns), 4) AS total FROM ns GROUP BY kid")
+def factored_index(t):
+    """Text lists, concept map and references stored apart and joined when asked for."""
+    from ..cluster import scratch
+
+    path, p = scratch(t.spark, "factored"), P.but(method="taxo")
+    index.write_factored(trees.from_star(t), ontology.catalog(t), _keywords("promo", "gizmo"), path, p)
+    return index.scan_factored(t.spark, path, ["promo", "gizmo"], p).groupBy("keyword").agg(F.count("*").alias("n"), F.round(F.sum("ns"), 4).alias("total"))
+
+
+@query("query_times")
+def query_times(t):
+    """Over a stored index of each method: list bytes, and seconds of a query of 1 to 5 keywords with its first 10 results."""
+    from ..cluster import scratch
+
+    nodes, graph, rows = X.cut(trees.from_star(t)), _kept(ontology.catalog(t)), []
+    for m in X.METHODS:
+        p, path = P.but(method=m), scratch(t.spark, f"times-{m}")
+        index.write(index.postings(nodes, None if m == "text" else graph, _keywords(*X.CHAIN), p), path, p)
+
+        def run(words, p=p, path=path):
+            own, keywords = S.parse({"q": words})
+            return S.ranked(S.evaluate(index.scan(t.spark, path, list(keywords)), own, p), p.k)
+
+        size = measures.index_bytes(t.spark, f"{path}/postings")
+        rows += [(m, n, seconds, size) for n, seconds in measures.query_times(run, [X.CHAIN[:i] for i in range(1, 6)], 1)]
+    return t.spark.createDataFrame(rows, "method string, keywords int, seconds double, index_bytes long")
+
+
 from . import relops  # noqa: E402
 
 QUERIES.update(relops.QUERIES)

@@ -131,3 +131,68 @@ def vector_near(t):
 def keyword_bits(t):
     bit = F.when(F.col("o_orderstatus") == "F", 1).when(F.col("o_orderstatus") == "O", 2).otherwise(4).cast("long")
     return t.orders.groupBy("o_custkey").agg(F.bit_or(bit).alias("mask"))
+
+
+@query(
+    "price_ranks",
+    "SELECT p_partkey, rank() OVER w AS rank, dense_rank() OVER w AS dense, ntile(4) OVER (PARTITION BY p_brand ORDER BY p_retailprice, p_partkey) AS quarter, round(percent_rank() OVER w, 6) AS percent, round(cume_dist() OVER w, 6) AS share FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice)",
+)
+def price_ranks(t):
+    w, total = Window.partitionBy("p_brand").orderBy("p_retailprice"), Window.partitionBy("p_brand").orderBy("p_retailprice", "p_partkey")
+    return t.part.select(
+        "p_partkey", F.rank().over(w).cast("long").alias("rank"), F.dense_rank().over(w).cast("long").alias("dense"), F.ntile(4).over(total).cast("long").alias("quarter"),
+        F.round(F.percent_rank().over(w), 6).alias("percent"), F.round(F.cume_dist().over(w), 6).alias("share"),
+    )
+
+
+@query("third_page", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 20")
+def third_page(t):
+    return t.orders.select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(20).limit(10)
+
+
+@query(
+    "multiset_operations",
+    "SELECT 'except' AS part, count(*) AS n FROM (SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' EXCEPT ALL SELECT o_custkey FROM orders WHERE o_orderstatus = 'O') UNION ALL SELECT 'intersect', count(*) FROM (SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' INTERSECT ALL SELECT o_custkey FROM orders WHERE o_orderstatus = 'O') UNION ALL SELECT 'union', count(*) FROM (SELECT o_custkey FROM orders WHERE o_orderstatus = 'F' UNION SELECT o_custkey FROM orders WHERE o_orderstatus = 'O')",
+)
+def multiset_operations(t):
+    own = lambda s: t.orders.where(F.col("o_orderstatus") == s).select("o_custkey")
+    count = lambda df, name: df.agg(F.count("*").alias("n")).select(F.lit(name).alias("part"), "n")
+    return count(own("F").exceptAll(own("O")), "except").unionByName(count(own("F").intersectAll(own("O")), "intersect")).unionByName(count(own("F").union(own("O")).distinct(), "union"))
+
+
+@query("price_histogram", "SELECT floor((p_retailprice - 900) / 100)::BIGINT + 1 AS bar, count(*) AS n, round(min(p_retailprice), 2) AS least FROM part WHERE p_retailprice >= 900 AND p_retailprice < 1900 GROUP BY 1")
+def price_histogram(t):
+    bar = F.width_bucket("p_retailprice", F.lit(900.0), F.lit(1900.0), F.lit(10)).cast("long")
+    return t.part.where("p_retailprice >= 900 and p_retailprice < 1900").groupBy(bar.alias("bar")).agg(F.count("*").alias("n"), F.round(F.min("p_retailprice"), 2).alias("least"))
+
+
+@query("vector_norms", "SELECT vec_id, round(sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])), 4) AS norm FROM embeddings")
+def vector_norms(t):
+    squares = F.aggregate(F.transform("embedding", lambda x: x.cast("double") * x.cast("double")), F.lit(0.0), lambda a, x: a + x)
+    return t.embeddings.select("vec_id", F.round(F.sqrt(squares), 4).alias("norm"))
+
+
+@query("name_distance", "SELECT DISTINCT p_name, levenshtein(split_part(p_name, ' ', 1), split_part(p_name, ' ', 2)) AS edits, translate(p_name, 'aeiou', '12345') AS coded, lpad(split_part(p_name, ' ', 2), 8, '.') AS padded FROM part")
+def name_distance(t):
+    trait, kind = F.split("p_name", " ")[0], F.split("p_name", " ")[1]
+    return t.part.select("p_name").distinct().select("p_name", F.levenshtein(trait, kind).cast("long").alias("edits"), F.translate("p_name", "aeiou", "12345").alias("coded"), F.lpad(kind, 8, ".").alias("padded"))
+
+
+@query("order_calendar", "SELECT year(o_orderdate) AS year, strftime(date_trunc('month', o_orderdate), '%Y-%m') AS month, count(*) AS n, sum(date_diff('day', o_orderdate::DATE, l_shipdate::DATE))::BIGINT AS days FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL")
+def order_calendar(t):
+    rows = t.orders.select("o_orderkey", "o_orderdate").join(t.lineitem.select("l_orderkey", "l_shipdate"), F.col("o_orderkey") == F.col("l_orderkey"))
+    return rows.groupBy(F.year("o_orderdate").cast("long").alias("year"), F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM").alias("month")).agg(
+        F.count("*").alias("n"), F.sum(F.datediff("l_shipdate", "o_orderdate")).alias("days")
+    )
+
+
+@query("xml_fields", "SELECT p_partkey, p_name AS name, p_size::BIGINT AS size FROM part")
+def xml_fields(t):
+    """Values read back from records written as XML."""
+    xml = F.to_xml(F.struct(F.col("p_name").alias("name"), F.col("p_size").alias("size")), {"rowTag": "part"})
+    return t.part.select("p_partkey", F.from_xml(xml, "name string, size long").alias("x")).select("p_partkey", "x.name", "x.size")
+
+
+@query("item_buckets", "SELECT l_returnflag AS flag, count(DISTINCT l_partkey) AS parts, max(l_quantity) AS most, arg_max(l_orderkey, (l_extendedprice, l_orderkey)) AS dearest FROM lineitem GROUP BY l_returnflag")
+def item_buckets(t):
+    return t.lineitem.groupBy(F.col("l_returnflag").alias("flag")).agg(F.count_distinct("l_partkey").alias("parts"), F.max("l_quantity").alias("most"), F.max_by("l_orderkey", F.struct("l_extendedprice", "l_orderkey")).alias("dearest"))
