@@ -13,6 +13,14 @@ from .association import concept_map
 
 IDS = ["doc_id", "dewey"]
 
+#: Columns of the stored parts; declared, so that an index without rows can be read.
+STORED = {
+    "postings": "doc_id long, dewey array<long>, keyword string, ns double",
+    "text": "doc_id long, dewey array<long>, keyword string, irs double",
+    "concepts": "keyword string, system string, concept long, cs double",
+    "references": "doc_id long, dewey array<long>, system string, concept long",
+}
+
 
 def text_scores(nodes: DataFrame, keywords: dict[str, list[str]] | None, p: Params) -> DataFrame:
     """``doc_id, dewey, keyword, irs``; every node is a unit."""
@@ -81,7 +89,7 @@ def scan(spark: SparkSession, path: str, keywords: list[str], buckets: int = 32,
     """The lists of some keywords: bucket folders and row groups of others are never read."""
     frame = spark.createDataFrame([(k,) for k in keywords], "keyword string").select(F.pmod(F.xxhash64("keyword"), F.lit(buckets)).cast("int").alias("b"))
     wanted = sorted({r["b"] for r in frame.collect()})
-    return spark.read.parquet(f"{path}/{part}").where(F.col("kw_bucket").isin(wanted) & F.col("keyword").isin(keywords)).drop("kw_bucket")
+    return spark.read.schema(f"{STORED[part]}, kw_bucket int").parquet(f"{path}/{part}").where(F.col("kw_bucket").isin(wanted) & F.col("keyword").isin(keywords)).drop("kw_bucket")
 
 
 def references(nodes: DataFrame) -> DataFrame:
@@ -106,7 +114,7 @@ def scan_factored(spark: SparkSession, path: str, keywords: list[str], p: Params
     """The same rows as ``postings``, joined when a query asks for them."""
     rows = scan(spark, path, keywords, buckets, "text").withColumnRenamed("irs", "ns")
     if p.method != "text":
-        cited = spark.read.parquet(f"{path}/references").join(scan(spark, path, keywords, buckets, "concepts"), ["system", "concept"])
+        cited = spark.read.schema(STORED["references"]).parquet(f"{path}/references").join(scan(spark, path, keywords, buckets, "concepts"), ["system", "concept"])
         rows = rows.unionByName(cited.select(*IDS, "keyword", F.col("cs").alias("ns")))
     return combined(rows, p.ns_agg)
 
