@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -106,6 +106,7 @@ def graph_unrolled(start: DataFrame, edges: DataFrame, p: Params) -> DataFrame:
 
 def concept_map(graph: ConceptGraph, keywords: dict[str, list[str]] | None, p: Params, counters: Counters | None = None) -> DataFrame:
     """The stored map (concept, keyword) -> score of a method."""
+    graph = replace(graph, edges=cut(graph.edges))  # the rules read them many times, their sources are read once
     edges = propagation_edges(graph, p)
     if p.method == "graph" and p.strategy == "merged" and counters is None:
         return graph_unrolled(seeds(graph, keywords, p), edges, p)

@@ -160,10 +160,10 @@ def multiset_operations(t):
     return count(own("F").exceptAll(own("O")), "except").unionByName(count(own("F").intersectAll(own("O")), "intersect")).unionByName(count(own("F").union(own("O")).distinct(), "union"))
 
 
-@query("price_histogram", "SELECT floor((p_retailprice - 900) / 100)::BIGINT + 1 AS bar, count(*) AS n, round(min(p_retailprice), 2) AS least FROM part WHERE p_retailprice >= 900 AND p_retailprice < 1900 GROUP BY 1")
+@query("price_histogram", "SELECT floor((p_retailprice - 900) / 10)::BIGINT + 1 AS bar, count(*) AS n, round(min(p_retailprice), 2) AS least FROM part WHERE p_retailprice >= 900 AND p_retailprice < 1000 GROUP BY 1")
 def price_histogram(t):
-    bar = F.width_bucket("p_retailprice", F.lit(900.0), F.lit(1900.0), F.lit(10)).cast("long")
-    return t.part.where("p_retailprice >= 900 and p_retailprice < 1900").groupBy(bar.alias("bar")).agg(F.count("*").alias("n"), F.round(F.min("p_retailprice"), 2).alias("least"))
+    bar = F.width_bucket("p_retailprice", F.lit(900.0), F.lit(1000.0), F.lit(10)).cast("long")
+    return t.part.where("p_retailprice >= 900 and p_retailprice < 1000").groupBy(bar.alias("bar")).agg(F.count("*").alias("n"), F.round(F.min("p_retailprice"), 2).alias("least"))
 
 
 @query("vector_norms", "SELECT vec_id, round(sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])), 4) AS norm FROM embeddings")
