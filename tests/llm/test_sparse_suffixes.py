@@ -74,3 +74,50 @@ def test_empty_and_nulls(spark):
     same = " ".join(f"w{i}" for i in range(60))
     frame = spark.createDataFrame([(None, same), (None, same), (5, None)], "doc_id long, text string")
     assert sorted((r.start, r.stop, r.original) for r in S.repeats(frame).collect()) == [(0, 60, False), (0, 60, True)]
+
+
+def brute_spans(docs, least):
+    """All spans with first_id and original, from the places of every run in every row."""
+    own = [words(t) for _, t in docs]
+    where = {}
+    for d, w in enumerate(own):
+        for i in range(len(w) - least + 1):
+            where.setdefault(tuple(w[i : i + least]), []).append((d, i))
+    out, leader = [], {}
+    for d, w in enumerate(own):
+        if len(w) < least:
+            continue
+        if leader.setdefault(tuple(w), d) != d:
+            out.append((d, 0, len(w), leader[tuple(w)], False))
+            continue
+        before = None
+        for i in range(len(w) - least + 1):
+            places = where[tuple(w[i : i + least])]
+            if places[-1][0] == places[0][0]:
+                before = None
+                continue
+            first = places[0][0]
+            if before == first:
+                out[-1] = (d, out[-1][1], i + least, *out[-1][3:])
+            else:
+                out.append((d, i, i + least, first, first == d))
+            before = first
+    return sorted(out)
+
+
+def spans(spark, texts, least=20, anchor=9, **how):
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    return sorted((r.doc_id, r.start, r.stop, r.first_id, r.original) for r in S.repeats(frame, least_words=least, anchor=anchor, **how).collect())
+
+
+def passages(rng, n):
+    return [" ".join(f"w{rng.randrange(10**9)}" for _ in range(rng.randint(22, 40))) for _ in range(n)]
+
+
+def test_each_span_has_one_original(spark):
+    a, b, c, d, lone = passages(random.Random(3), 5)
+    # touching passages of two earlier rows; one that is first here beside one that is not; passages parted in the original
+    texts = [a, f"{lone} {b}", f"{a} {b} {c}", f"{c} {d}", f"{b} {lone} {d}"]
+    got = spans(spark, texts)
+    assert got == brute_spans(list(enumerate(texts)), 20)
+    assert {(r[3], r[4]) for r in got if r[0] == 2} == {(0, False), (1, False), (2, True)}

@@ -7,8 +7,9 @@ it. The kept suffixes are sorted by their first ``anchor`` words over all
 executors and each is compared with its neighbours; runs that cross from one
 sorted part to the next are settled from the parts' end rows. Where neighbours
 agree, the match is extended left and right: every run of ``least_words`` words
-around the anchor is looked up among those of the other candidates, and runs
-found in another document are joined to the longest spans.
+around the anchor is looked up among those of the other candidates, and
+neighbouring runs found in another document are joined to the longest spans
+that have the same original. Spans of different originals may overlap.
 
 Words are lower-cased (A-Z) and split at white space. Defined results: null
 and empty texts and texts of fewer than ``least_words`` words repeat nothing.
@@ -168,10 +169,10 @@ def _windows(docs: DataFrame, wanted: DataFrame, text: str, least_words: int, an
 
 
 def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_words: int = 50, anchor: int = 24) -> DataFrame:
-    """One row for each longest repeated span of each document.
+    """One row for each longest repeated span of each document with one original.
 
-    ``row_no, doc_id, n_words, start, stop`` (in words), ``first_id`` (the id of
-    the first row that holds it) and ``original`` (whether this row is the first for all of it).
+    ``row_no, doc_id, n_words, start, stop`` (in words), ``first_id`` (the id of the row that
+    is the first to hold each of its runs of ``least_words`` words) and ``original`` (whether this row is that one).
     """
     rows = stored(_documents(docs, doc_id, text, least_words, anchor), "anchors")
     groups = stored(rows.groupBy("d1", "d2").agg(F.min(F.struct("row_no", "doc_id")).alias("first"), F.count("*").alias("copies")), "word-groups")
@@ -182,15 +183,15 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_w
     # written first, so that the join deals both sides itself and a hot passage's part can be split
     hits = windows.join(stored(seen.select("f", "first_row"), "repeated-runs").hint("merge"), "f").select("row_no", "start", "first_row")
     order = Window.partitionBy("row_no").orderBy("start")
-    gap = F.col("start") - F.lag("start").over(order) > least_words
-    runs = hits.withColumn("new", F.coalesce(gap, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    spans = runs.groupBy("row_no", "run").agg(F.min("start").alias("start"), (F.max("start") + least_words).alias("stop"), F.min("first_row").alias("first_row"), (F.max("first_row") == F.first("row_no")).alias("original"))
+    same = (F.lag("start").over(order) == F.col("start") - 1) & (F.lag("first_row").over(order) == F.col("first_row"))
+    runs = hits.withColumn("new", F.coalesce(~same, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    spans = runs.groupBy("row_no", "run").agg(F.min("start").alias("start"), (F.max("start") + least_words).alias("stop"), F.min("first_row").alias("first_row"))
     single = groups.where("copies = 1").select(F.col("first.row_no").alias("row_no"))
     ids = rows.select("row_no", "doc_id", "n_words")
     partial = (
         spans.join(single, "row_no", "left_semi").join(ids, "row_no")
         .join(ids.select(F.col("row_no").alias("first_row"), F.col("doc_id").alias("first_id")), "first_row")
-        .withColumn("original", F.col("original") & (F.col("first_row") == F.col("row_no")))
+        .withColumn("original", F.col("first_row") == F.col("row_no"))
     )
     copies = rows.join(groups.where("copies > 1"), ["d1", "d2"]).select(
         "row_no", "doc_id", "n_words", F.lit(0).alias("start"), F.col("n_words").cast("int").alias("stop"),
