@@ -121,3 +121,21 @@ def test_each_span_has_one_original(spark):
     got = spans(spark, texts)
     assert got == brute_spans(list(enumerate(texts)), 20)
     assert {(r[3], r[4]) for r in got if r[0] == 2} == {(0, False), (1, False), (2, True)}
+
+
+def test_copies_keep_links_to_other_texts(spark):
+    a, b, c, d = passages(random.Random(4), 4)
+    texts = [f"x {a}", f"y {b} {c} {d} z", f"q {a} {b} r", f"Q {a} {b} R", f"{c}", f"{c}", f"{d} y", "short", "short"]
+    got = spans(spark, texts)
+    assert got == brute_spans(list(enumerate(texts)), 20)
+    assert {(r[3], r[4]) for r in got if r[0] == 2} == {(0, False), (1, False), (2, True)}
+    assert [r[1:] for r in got if r[0] == 3] == [(0, len(words(texts[3])), 2, False)]
+    assert [r[3:] for r in got if r[0] == 4] == [(1, False)]
+
+
+def test_spans_against_brute_force(spark):
+    rng = random.Random(6)
+    known = passages(rng, 12)
+    texts = [" ".join(rng.choice(known)[rng.choice([0, 10, 40]) :] for _ in range(rng.randint(1, 5))) for _ in range(60)]
+    texts += [*texts[:6], *(t.upper() for t in texts[3:12])]
+    assert spans(spark, texts) == brute_spans(list(enumerate(texts)), 20)

@@ -13,8 +13,10 @@ that have the same original. Spans of different originals may overlap.
 
 Words are lower-cased (A-Z) and split at white space. Defined results: null
 and empty texts and texts of fewer than ``least_words`` words repeat nothing.
-Texts with equal words are one group: each is a single span, and one of them
-stands for all in the search. A passage that repeats only inside one document
+Texts with equal words are one group whose first row stands for all in the
+search: the others are a single span each, that points to the first row, and
+all words of the first row are in spans (its copies repeat them), with the
+originals that they have in any row. A passage that repeats only inside one document
 is no repeat. Of the documents that hold a passage the first row is its
 original. An empty table gives no rows; extra columns are ignored.
 """
@@ -140,10 +142,10 @@ def neighbours(suffixes: DataFrame) -> DataFrame:
 
 
 def _windows(docs: DataFrame, wanted: DataFrame, text: str, least_words: int, anchor: int) -> DataFrame:
-    """``f, row_no, start``: hashes of all runs of ``least_words`` words that hold a wanted anchor of their row."""
+    """``f, row_no, start, copied``: hashes of all runs of ``least_words`` words that hold a wanted anchor of their row."""
     reach = least_words - anchor + 1
     rows = docs.select(F.monotonically_increasing_id().alias("row_no"), F.col(text).cast("string").alias("__text"))
-    both = wanted.groupBy("row_no").agg(F.collect_list("h").alias("hs")).join(rows, "row_no").select("row_no", "hs", "__text")
+    both = wanted.groupBy("row_no").agg(F.collect_list("h").alias("hs"), F.max("copied").alias("copied")).join(rows, "row_no").select("row_no", "hs", "__text", "copied")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -160,12 +162,12 @@ def _windows(docs: DataFrame, wanted: DataFrame, text: str, least_words: int, an
                 take = last > np.searchsorted(p, pos, "left")
                 pos, f = pos[take], f[take]
                 row = np.searchsorted(w.of, pos, "right") - 1
-                numbers = own.column(0).to_numpy()
+                numbers, copied = own.column(0).to_numpy(), own.column(3).to_numpy(zero_copy_only=False)
                 for k in range(0, len(pos), 200_000):
                     cut = slice(k, k + 200_000)
-                    yield pa.RecordBatch.from_arrays([pa.array(f[cut].view(np.int64)), pa.array(numbers[row[cut]]), pa.array(pos[cut] - w.of[row[cut]], pa.int32())], names=["f", "row_no", "start"])
+                    yield pa.RecordBatch.from_arrays([pa.array(f[cut].view(np.int64)), pa.array(numbers[row[cut]]), pa.array(pos[cut] - w.of[row[cut]], pa.int32()), pa.array(copied[row[cut]])], names=["f", "row_no", "start", "copied"])
 
-    return both.mapInArrow(run, "f long, row_no long, start int")
+    return both.mapInArrow(run, "f long, row_no long, start int, copied boolean")
 
 
 def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_words: int = 50, anchor: int = 24) -> DataFrame:
@@ -176,25 +178,26 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_w
     """
     rows = stored(_documents(docs, doc_id, text, least_words, anchor), "anchors")
     groups = stored(rows.groupBy("d1", "d2").agg(F.min(F.struct("row_no", "doc_id")).alias("first"), F.count("*").alias("copies")), "word-groups")
-    leaders = rows.join(groups.select(F.col("first.row_no").alias("row_no")), "row_no", "left_semi")
-    wanted = neighbours(leaders.select(F.explode("anchors").alias("h"), "row_no"))
+    leaders = rows.join(groups.select(F.col("first.row_no").alias("row_no"), (F.col("copies") > 1).alias("copied")), "row_no")
+    # every run of a row that has copies is repeated, so all its anchors are wanted
+    wanted = neighbours(leaders.select(F.explode("anchors").alias("h"), "row_no")).withColumn("copied", F.lit(False))
+    wanted = wanted.unionByName(leaders.where("copied").select("row_no", F.explode("anchors").alias("h"), "copied"))
     windows = stored(_windows(docs, wanted, text, least_words, anchor), "runs")
-    seen = windows.groupBy("f").agg(F.min("row_no").alias("first_row"), F.max("row_no").alias("last_row")).where("first_row < last_row")
+    seen = windows.groupBy("f").agg(F.min("row_no").alias("first_row"), F.max("row_no").alias("last_row"), F.max("copied").alias("copied")).where("copied or first_row < last_row")
     # written first, so that the join deals both sides itself and a hot passage's part can be split
     hits = windows.join(stored(seen.select("f", "first_row"), "repeated-runs").hint("merge"), "f").select("row_no", "start", "first_row")
     order = Window.partitionBy("row_no").orderBy("start")
     same = (F.lag("start").over(order) == F.col("start") - 1) & (F.lag("first_row").over(order) == F.col("first_row"))
     runs = hits.withColumn("new", F.coalesce(~same, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
     spans = runs.groupBy("row_no", "run").agg(F.min("start").alias("start"), (F.max("start") + least_words).alias("stop"), F.min("first_row").alias("first_row"))
-    single = groups.where("copies = 1").select(F.col("first.row_no").alias("row_no"))
     ids = rows.select("row_no", "doc_id", "n_words")
     partial = (
-        spans.join(single, "row_no", "left_semi").join(ids, "row_no")
+        spans.join(ids, "row_no")
         .join(ids.select(F.col("row_no").alias("first_row"), F.col("doc_id").alias("first_id")), "first_row")
         .withColumn("original", F.col("first_row") == F.col("row_no"))
     )
-    copies = rows.join(groups.where("copies > 1"), ["d1", "d2"]).select(
+    copies = rows.join(groups.where("copies > 1"), ["d1", "d2"]).where(F.col("row_no") != F.col("first.row_no")).select(
         "row_no", "doc_id", "n_words", F.lit(0).alias("start"), F.col("n_words").cast("int").alias("stop"),
-        F.col("first.doc_id").alias("first_id"), (F.col("row_no") == F.col("first.row_no")).alias("original"),
+        F.col("first.doc_id").alias("first_id"), F.lit(False).alias("original"),
     )
     return partial.select(copies.columns).unionByName(copies)
