@@ -76,7 +76,7 @@ def test_empty_and_nulls(spark):
     assert sorted((r.start, r.stop, r.original) for r in S.repeats(frame).collect()) == [(0, 60, False), (0, 60, True)]
 
 
-def brute_spans(docs, least):
+def brute_spans(docs, least, inside=False):
     """All spans with first_id and original, from the places of every run in every row."""
     own = [words(t) for _, t in docs]
     where = {}
@@ -93,14 +93,14 @@ def brute_spans(docs, least):
         before = None
         for i in range(len(w) - least + 1):
             places = where[tuple(w[i : i + least])]
-            if places[-1][0] == places[0][0]:
+            if places[-1][0] == places[0][0] and not (inside and len(places) > 1):
                 before = None
                 continue
-            first = places[0][0]
+            first = places[0][0], places[0] == (d, i) if inside else places[0][0] == d
             if before == first:
                 out[-1] = (d, out[-1][1], i + least, *out[-1][3:])
             else:
-                out.append((d, i, i + least, first, first == d))
+                out.append((d, i, i + least, *first))
             before = first
     return sorted(out)
 
@@ -137,5 +137,22 @@ def test_spans_against_brute_force(spark):
     rng = random.Random(6)
     known = passages(rng, 12)
     texts = [" ".join(rng.choice(known)[rng.choice([0, 10, 40]) :] for _ in range(rng.randint(1, 5))) for _ in range(60)]
-    texts += [*texts[:6], *(t.upper() for t in texts[3:12])]
-    assert spans(spark, texts) == brute_spans(list(enumerate(texts)), 20)
+    texts += [*texts[:6], *(t.upper() for t in texts[3:12]), "the " * 70, "so " * 90, "so " * 30, "so " * 90]
+    for inside in (False, True):
+        assert spans(spark, texts, inside=inside) == brute_spans(list(enumerate(texts)), 20, inside)
+
+
+def test_repeats_inside_one_document(spark, tmp_path):
+    from treeseek.llm import queries
+
+    a, b, c = passages(random.Random(5), 3)
+    texts = [f"{a} {b} {a}", f"{c} {b}", "the " * 30]
+    got = spans(spark, texts, inside=True)
+    assert got == brute_spans(list(enumerate(texts)), 20, True)
+    n, m = len(words(a)), len(words(b))
+    assert [r for r in got if r[0] == 0] == [(0, 0, n, 0, True), (0, n, n + m, 0, True), (0, n + m, 2 * n + m, 0, False)]
+    assert [r for r in got if r[0] == 2] == [(2, 0, 20, 2, True), (2, 1, 30, 2, False)]
+    page = " ".join(f"v{i}" for i in range(60))
+    spark.createDataFrame([(7, f"{page} x {page}"), (8, "short")], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    rows = queries.op3_sparse_suffixes(spark, str(tmp_path)).collect()
+    assert sorted((r.doc_id, r.start, r.stop, r.first_id, r.original) for r in rows) == [(7, 0, 60, 7, True), (7, 61, 121, 7, False)]

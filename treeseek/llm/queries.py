@@ -42,7 +42,7 @@ def op2_histogram_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_sparse_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One row for each repeated span; documents without one have no row."""
-    found = sparse_suffixes.repeats(_table(spark, sf_dir, "documents"), least_words=50, anchor=24)
+    found = sparse_suffixes.repeats(_table(spark, sf_dir, "documents"), least_words=50, anchor=24, inside=True)
     return found.select("doc_id", "start", "stop", "n_words", "first_id", "original")
 
 

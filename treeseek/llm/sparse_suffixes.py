@@ -17,8 +17,8 @@ Texts with equal words are one group whose first row stands for all in the
 search: the others are a single span each, that points to the first row, and
 all words of the first row are in spans (its copies repeat them), with the
 originals that they have in any row. A passage that repeats only inside one document
-is no repeat. Of the documents that hold a passage the first row is its
-original. An empty table gives no rows; extra columns are ignored.
+is a repeat where ``inside`` is set, and its original is then its first place in
+the first row that holds it; otherwise the first row is its original. An empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -70,7 +70,7 @@ def anchors(h: np.ndarray, of: np.ndarray, anchor: int, reach: int) -> tuple[np.
 
 
 def _documents(docs: DataFrame, doc_id: str, text: str, least_words: int, anchor: int) -> DataFrame:
-    """``row_no, doc_id, n_words, d1, d2`` (of all words) and the anchors' hashes, for texts that are long enough."""
+    """``row_no, doc_id, n_words, d1, d2`` (of all words), the anchors' hashes and those the row has ``again``, for texts that are long enough."""
     reach = least_words - anchor + 1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -82,19 +82,24 @@ def _documents(docs: DataFrame, doc_id: str, text: str, least_words: int, anchor
                     continue
                 at, g = anchors(h, w.of, anchor, reach)
                 owner = np.searchsorted(w.of, at, "right") - 1
-                pairs = np.unique(np.rec.fromarrays([owner, g]))
-                bounds = np.searchsorted(pairs["f0"], np.arange(s.rows + 1))
-                lists = pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(np.ascontiguousarray(pairs["f1"]).view(np.int64)))
+                pairs, times = np.unique(np.rec.fromarrays([owner, g]), return_counts=True)
+                lists, again = _lists(pairs, s.rows), _lists(pairs[times > 1], s.rows)
                 d1, d2 = (np.add.reduceat(np.concatenate([v, np.zeros(1, dtype=_U)]), w.of[:-1]) for v in _digests(h, w.of))
                 own = batch.slice(s.first, s.rows)
                 take = pa.array(rows)
                 yield pa.RecordBatch.from_arrays(
-                    [own.column(0).take(take), own.column(1).take(take), pa.array(n[rows], pa.int64()), pa.array(d1[rows].view(np.int64)), pa.array(d2[rows].view(np.int64)), lists.take(take)],
-                    names=["row_no", "doc_id", "n_words", "d1", "d2", "anchors"],
+                    [own.column(0).take(take), own.column(1).take(take), pa.array(n[rows], pa.int64()), pa.array(d1[rows].view(np.int64)), pa.array(d2[rows].view(np.int64)), lists.take(take), again.take(take)],
+                    names=["row_no", "doc_id", "n_words", "d1", "d2", "anchors", "again"],
                 )
 
     rows = docs.select(F.monotonically_increasing_id().alias("row_no"), F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("__text"))
-    return rows.mapInArrow(run, "row_no long, doc_id long, n_words long, d1 long, d2 long, anchors array<long>")
+    return rows.mapInArrow(run, "row_no long, doc_id long, n_words long, d1 long, d2 long, anchors array<long>, again array<long>")
+
+
+def _lists(pairs: np.ndarray, rows: int) -> pa.ListArray:
+    """The hashes of sorted (row, hash) pairs as one list for each row."""
+    bounds = np.searchsorted(pairs["f0"], np.arange(rows + 1))
+    return pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(np.ascontiguousarray(pairs["f1"]).view(np.int64)))
 
 
 def _digests(h: np.ndarray, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -170,11 +175,12 @@ def _windows(docs: DataFrame, wanted: DataFrame, text: str, least_words: int, an
     return both.mapInArrow(run, "f long, row_no long, start int, copied boolean")
 
 
-def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_words: int = 50, anchor: int = 24) -> DataFrame:
+def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_words: int = 50, anchor: int = 24, inside: bool = False) -> DataFrame:
     """One row for each longest repeated span of each document with one original.
 
     ``row_no, doc_id, n_words, start, stop`` (in words), ``first_id`` (the id of the row that
-    is the first to hold each of its runs of ``least_words`` words) and ``original`` (whether this row is that one).
+    is the first to hold each of its runs of ``least_words`` words) and ``original`` (whether this row is that one;
+    with ``inside``: and the span is their first place in it). ``inside``: count repeats inside one document, too.
     """
     rows = stored(_documents(docs, doc_id, text, least_words, anchor), "anchors")
     groups = stored(rows.groupBy("d1", "d2").agg(F.min(F.struct("row_no", "doc_id")).alias("first"), F.count("*").alias("copies")), "word-groups")
@@ -182,19 +188,23 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_w
     # every run of a row that has copies is repeated, so all its anchors are wanted
     wanted = neighbours(leaders.select(F.explode("anchors").alias("h"), "row_no")).withColumn("copied", F.lit(False))
     wanted = wanted.unionByName(leaders.where("copied").select("row_no", F.explode("anchors").alias("h"), "copied"))
+    if inside:
+        wanted = wanted.unionByName(leaders.select("row_no", F.explode("again").alias("h"), F.lit(False).alias("copied")))
     windows = stored(_windows(docs, wanted, text, least_words, anchor), "runs")
-    seen = windows.groupBy("f").agg(F.min("row_no").alias("first_row"), F.max("row_no").alias("last_row"), F.max("copied").alias("copied")).where("copied or first_row < last_row")
+    seen = windows.groupBy("f").agg(F.min(F.struct("row_no", "start")).alias("first"), F.max("row_no").alias("last_row"), F.count("*").alias("n"), F.max("copied").alias("copied"))
+    seen = seen.where("copied or n > 1" if inside else "copied or first.row_no < last_row").select("f", F.col("first.row_no").alias("first_row"), F.col("first.start").alias("first_start"))
     # written first, so that the join deals both sides itself and a hot passage's part can be split
-    hits = windows.join(stored(seen.select("f", "first_row"), "repeated-runs").hint("merge"), "f").select("row_no", "start", "first_row")
+    own = F.col("first_row") == F.col("row_no")
+    own = (own & (F.col("first_start") == F.col("start")) if inside else own).alias("original")
+    hits = windows.join(stored(seen, "repeated-runs").hint("merge"), "f").select("row_no", "start", "first_row", own)
     order = Window.partitionBy("row_no").orderBy("start")
-    same = (F.lag("start").over(order) == F.col("start") - 1) & (F.lag("first_row").over(order) == F.col("first_row"))
+    same = (F.lag("start").over(order) == F.col("start") - 1) & (F.lag("first_row").over(order) == F.col("first_row")) & (F.lag("original").over(order) == F.col("original"))
     runs = hits.withColumn("new", F.coalesce(~same, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    spans = runs.groupBy("row_no", "run").agg(F.min("start").alias("start"), (F.max("start") + least_words).alias("stop"), F.min("first_row").alias("first_row"))
+    spans = runs.groupBy("row_no", "run").agg(F.min("start").alias("start"), (F.max("start") + least_words).alias("stop"), F.min("first_row").alias("first_row"), F.min("original").alias("original"))
     ids = rows.select("row_no", "doc_id", "n_words")
     partial = (
         spans.join(ids, "row_no")
         .join(ids.select(F.col("row_no").alias("first_row"), F.col("doc_id").alias("first_id")), "first_row")
-        .withColumn("original", F.col("first_row") == F.col("row_no"))
     )
     copies = rows.join(groups.where("copies > 1"), ["d1", "d2"]).where(F.col("row_no") != F.col("first.row_no")).select(
         "row_no", "doc_id", "n_words", F.lit(0).alias("start"), F.col("n_words").cast("int").alias("stop"),
