@@ -64,3 +64,18 @@ def test_frames(spark):
     frame = spark.createDataFrame(rows, "page_id long, url string, html string, text string")
     assert sorted((str(r.page_id), r.text, r.n_chars) for r in H.extract(frame, ["page_id", "url"]).collect()) == [("1", "Hello there", 11)] * 2 + [("None", "", 0)]
     assert H.extract(frame.limit(0), ["page_id", "url"]).count() == 0
+
+
+def test_embedded_elements_are_judged():
+    first, last = "The first sentence of an article goes here.", "The last sentence of the article comes after it."
+    for inner in ("<svg class='icon'/>", "<math/>", "<svg viewBox='0 0 1 1'><path d='M0 0'/></svg>", "<object/>", "<script src='a.js'/>", "<iframe src='/v'/>", "<script src=/a/>var t = 1;</script>", "<script src='a'/>var t;</script>", "<textarea>x</textarea>"):
+        assert text(f"<article><p>{first} {inner}</p><p>{last}</p></article>") == f"{first}\n{last}"
+        assert text(f"<body>{inner}<article><p>{first}</p><p>{last}</p></article></body>") == f"{first}\n{last}"
+    assert text(f"<article><p>{first} <svg/></p><p>{last}</p><p>More <svg><path/></svg> of it.</p></article>") == f"{first}\n{last}\nMore of it."
+    assert text(f"<article><p>{first} <script src='a'/></p><p>{last}</p><script>var t;</script></article>") == f"{first}\n{last}"
+    formula = "<math><mi>x</mi> <mo>=</mo> <mn>2</mn></math>"
+    assert text(f"<article><p>{first} Where {formula} holds.</p><p>{last}</p></article>") == f"{first} Where x = 2 holds.\n{last}"
+    assert text(f"<article><p>{first} See <svg><title>Fig</title><text>one</text></svg> here.</p><p>{last}</p></article>") == f"{first} See Figone here.\n{last}"
+    for name in ("object", "noscript", "template", "svg"):
+        assert text(f"<article><p>{first}</p><{name}><p>Words inside of it.</p></{name}><p>{last}</p></article>") == f"{first}\nWords inside of it.\n{last}"
+    assert text(f"<body><noscript>Please turn on scripts.</noscript><nav><svg><text>Menu</text></svg></nav><article><p>{first}</p></article></body>") == first

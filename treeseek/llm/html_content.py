@@ -13,7 +13,11 @@ text. Character references are decoded, white space inside a block becomes one
 space, ends are trimmed, blocks are joined by one line feed; ``br`` is white
 space. Broken markup is repaired: void tags never open a level, a block closes
 an open ``p``, a close tag closes up to its nearest open match or is ignored,
-an unfinished tag at the end goes, and the end closes everything.
+an unfinished tag at the end goes, and the end closes everything. The content
+of script, style, iframe and textarea is dropped up to the close tag (without
+one, up to the end); a tag that closes itself (``/>``) has no content, but one
+of these four only where no close tag of its own follows. All other
+elements, formulas, drawings and fallbacks among them, are judged by the model.
 """
 
 from __future__ import annotations
@@ -32,19 +36,22 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template iframe textarea svg math object".split())
+#: Their content is no markup and no text of the page.
+RAW = frozenset("script style iframe textarea".split())
 BLOCK = frozenset(
     "address article aside blockquote body caption dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol option p pre section select summary table tbody td tfoot th thead title tr ul".split()
 )
 #: An opening tag closes an open one of these that has no scope between.
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}, "body": {"head"}}
-SCOPE = frozenset("table ul ol dl select td th div section article nav aside main body html".split())
+SCOPE = frozenset("table ul ol dl select td th div section article nav aside main object template svg math body html".split())
 #: Elements that part a page into regions; the potential with the parent is looser for them.
 REGION = frozenset("article aside body div fieldset figure footer form header main nav section table".split())
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^'\">]|\"[^\"]*\"|'[^']*')*)(>|\Z)", re.S)
 _ATTRIBUTE = re.compile(r"\b(class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+)", re.I)
 _NAME = re.compile(r"[a-z0-9]+")
+#: An attribute value without quotes at the end of a tag; a slash at its end belongs to it.
+_BARE = re.compile(r"=\s*[^\s\"']+\Z")
 
 
 @dataclass
@@ -61,9 +68,13 @@ def parse(page: str) -> Tree:
     t = Tree(["#root"], [""], [-1], [])
     stack, at, n = [0], 0, len(page)
 
+    def block(node: int) -> bool:
+        # the title of a drawing is no title of the page
+        return t.tag[node] in BLOCK and (t.tag[node] != "title" or t.tag[t.parent[node]] in ("#root", "html", "head", "body"))
+
     def close(to: int) -> None:
         for node in stack[to:]:
-            if t.tag[node] in BLOCK:
+            if block(node):
                 t.flow.append(None)
         del stack[to:]
 
@@ -95,14 +106,16 @@ def parse(page: str) -> Tree:
         t.tag.append(name)
         t.attributes.append(m[3])
         t.parent.append(stack[-1])
-        if name in BLOCK:
+        if block(len(t.tag) - 1):
             t.flow.append(None)
         if name == "br":
             t.flow.append((len(t.tag) - 1, " "))
+        closed = m[3].endswith("/") and not _BARE.search(m[3])
         if name in RAW:
-            end = re.compile(rf"</{name}\b[^>]*(?:>|\Z)", re.I).search(page, at)
-            at = end.end() if end else n
-        elif name not in VOID and not m[3].endswith("/"):
+            end = re.compile(rf"<(/?){name}\b[^>]*(?:>|\Z)" if closed else rf"<(/){name}\b[^>]*(?:>|\Z)", re.I).search(page, at)
+            if not closed or (end and end[1]):
+                at = end.end() if end else n
+        elif name not in VOID and not closed:
             stack.append(len(t.tag) - 1)
     close(1)
     return t
