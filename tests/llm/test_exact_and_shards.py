@@ -84,3 +84,24 @@ def test_histogram_query_columns(spark, tmp_path):
     spark.createDataFrame(rows(CASES), DOCS).write.parquet(f"{tmp_path}/documents.parquet")
     out = queries.op2_histogram_shards(spark, str(tmp_path)).collect()
     assert sorted((str(r.doc_id), r["size"], r.text_crc32) for r in out) == sorted((str(i), len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for i, t in CASES)
+
+
+def test_histogram_query_reads_whole_rows_from_shards(spark, tmp_path):
+    from treeseek.llm import queries
+
+    docs = spark.createDataFrame([(i, f"text {i} " * (i % 40), "en") for i in range(300)] + [(None, None, None)], "doc_id long, text string, lang string")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    out = queries.op2_histogram_shards(spark, str(tmp_path))
+    files = out.inputFiles()
+    assert files and all("/shard=" in f for f in files)
+    assert len({f.split("/shard=")[1].split("/")[0] for f in files}) == 8
+    whole = spark.read.parquet(files[0].split("/shard=")[0])
+    assert sorted(map(str, whole.select(*docs.columns).collect())) == sorted(map(str, docs.collect()))
+    assert sorted((r.shard, r.slot, str(r.doc_id)) for r in whole.collect()) == sorted((r.shard, r.slot, str(r.doc_id)) for r in out.collect())
+    for f in files:
+        slots = [r.slot for r in spark.read.parquet(f).coalesce(1).collect()]
+        assert slots == sorted(slots)
+
+
+def test_write_shards_of_nothing(spark, tmp_path):
+    assert histogram_shards.write_shards(spark.createDataFrame([], DOCS), f"{tmp_path}/none").count() == 0

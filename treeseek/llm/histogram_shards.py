@@ -162,20 +162,18 @@ def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> Dat
     return docs.withColumns({"key": F.coalesce(F.col(doc_id).cast("long"), F.lit(_LEAST + 1)), "row_no": F.monotonically_increasing_id(), "size": size_of(F.col(text))})
 
 
-def shard(docs: DataFrame, shards: int = 8, tolerance: float = 0.01, doc_id: str = "doc_id", text: str = "text", narrow: list[Column] | None = None) -> DataFrame:
-    """All rows with ``size, shard, slot``; ``narrow``: only these columns besides, measured in one pass over the texts."""
+def shard(docs: DataFrame, shards: int = 8, tolerance: float = 0.01, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """All rows with ``size, shard, slot``."""
     spark = docs.sparkSession
     rows = measured(docs, doc_id, text)
-    if narrow is not None:
-        rows = stored(rows.select(*narrow, "key", "row_no", "size"), "sizes")
-        slim = rows
-    else:
-        slim = stored(rows.select("key", "row_no", "size"), "sizes")
+    slim = stored(rows.select("key", "row_no", "size"), "sizes")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     ranges = shards * max(1, -(-min(parts, 4096) // shards))
-    return place(rows, splitters(slim.select("key", "row_no", "size"), ranges, tolerance), ranges, shards).drop("key", "row_no")
+    return place(rows, splitters(slim, ranges, tolerance), ranges, shards).drop("key", "row_no")
 
 
-def write_shards(docs: DataFrame, path: str, shards: int = 8, **how) -> None:
-    """Write the rows below ``path/shard=k`` in slot order inside each file."""
-    shard(docs, shards, **how).repartition("shard", F.expr("slot div 1000000")).sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+def write_shards(docs: DataFrame, path: str, shards: int = 8, **how) -> DataFrame:
+    """Write the rows below ``path/shard=k``, by slot inside each file and without another exchange; the rows as read back."""
+    placed = shard(docs, shards, **how)
+    placed.sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    return docs.sparkSession.read.schema(placed.schema).parquet(path)

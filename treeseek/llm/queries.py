@@ -34,10 +34,10 @@ def op1_range_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_histogram_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = _table(spark, sf_dir, "documents")
+    """The texts' checksums are those of the written shards."""
+    placed = histogram_shards.write_shards(_table(spark, sf_dir, "documents"), scratch(spark, "shards"), shards=8, tolerance=0.01)
     crc = F.crc32(F.encode(F.coalesce("text", F.lit("")), "UTF-8")).alias("text_crc32")
-    placed = histogram_shards.shard(docs, shards=8, tolerance=0.01, narrow=[F.col("doc_id"), crc])
-    return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+    return placed.select("doc_id", "size", crc, F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
 def op3_sparse_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:
