@@ -105,3 +105,16 @@ def test_histogram_query_reads_whole_rows_from_shards(spark, tmp_path):
 
 def test_write_shards_of_nothing(spark, tmp_path):
     assert histogram_shards.write_shards(spark.createDataFrame([], DOCS), f"{tmp_path}/none").count() == 0
+
+
+def test_dedup_query_goes_through_the_index(spark, tmp_path, monkeypatch):
+    from treeseek.llm import queries
+
+    spark.createDataFrame(rows(CASES), DOCS).write.parquet(f"{tmp_path}/documents.parquet")
+    added = []
+    monkeypatch.setattr(exact_dedup.DigestIndex, "_add", lambda self, new, add=exact_dedup.DigestIndex._add: (added.append(new._jdf.queryExecution().optimizedPlan().toString()), add(self, new))[1])
+    out = queries.op10_exact_dedup(spark, str(tmp_path))
+    assert len(added) == 2 and "LeftAnti" in added[1]
+    assert any("digest_index_" in f for f in out.inputFiles())
+    got = sorted(map(str, out.select("doc_id", "keep_id", "group_size", "kept").collect()))
+    assert got == sorted(map(str, exact_dedup.decide(spark.read.parquet(f"{tmp_path}/documents.parquet")).select("doc_id", "keep_id", "group_size", "kept").collect()))

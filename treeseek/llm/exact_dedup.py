@@ -43,15 +43,14 @@ class DigestIndex:
     def frame(self) -> DataFrame:
         return self.spark.table(self.table)
 
-    def before(self, batch: str) -> DataFrame | None:
-        """Digests from other batches, so that a batch that is run again decides the same."""
-        return self.frame().where(F.col("batch") != batch) if self.exists() else None
-
     def append(self, groups: DataFrame, batch: str) -> None:
         """Add the digests that the index lacks (sort-merge anti-join without moving the index)."""
         new = groups.select("digest", "keep_id", F.lit(batch).alias("batch"))
-        if self.exists():
-            new = new.join(self.frame().select("digest").hint("merge"), "digest", "left_anti")
+        if not self.exists():
+            self._add(new.where(F.lit(False)))
+        self._add(new.join(self.frame().select("digest").hint("merge"), "digest", "left_anti"))
+
+    def _add(self, new: DataFrame) -> None:
         (
             new.repartition(self.buckets, "digest")
             .write.mode("append").format("parquet")
@@ -77,16 +76,15 @@ def decide(docs: DataFrame, index: DigestIndex | None = None, batch: str = "0",
     groups = groups.select("digest", F.col("top.doc_id").alias("keep_id"), F.col("top.row_no").alias("keep_row"), "group_size")
     if index is not None:
         groups = stored(groups, "digest-groups")
-        older = index.before(batch)
         index.append(groups, batch)
-        if older is not None:
-            seen = older.select("digest", F.col("keep_id").alias("older_id"), F.lit(True).alias("seen")).hint("merge")
-            groups = groups.join(seen, "digest", "left").select(
-                "digest",
-                F.when(F.col("seen"), F.col("older_id")).otherwise(F.col("keep_id")).alias("keep_id"),
-                F.when(F.col("seen"), F.lit(-1)).otherwise(F.col("keep_row")).alias("keep_row"),
-                "group_size",
-            )
+        # read back: a digest of this batch, also of an earlier run of it, is decided by the batch's own rows
+        found = index.frame().select("digest", F.col("keep_id").alias("found_id"), (F.col("batch") != batch).alias("older")).hint("merge")
+        groups = groups.join(found, "digest").select(
+            "digest",
+            F.when(F.col("older"), F.col("found_id")).otherwise(F.col("keep_id")).alias("keep_id"),
+            F.when(F.col("older"), F.lit(-1)).otherwise(F.col("keep_row")).alias("keep_row"),
+            "group_size",
+        )
     return rows.join(groups, "digest").select("doc_id", "row_no", "keep_id", "group_size", (F.col("row_no") == F.col("keep_row")).alias("kept"), "digest")
 
 
