@@ -50,7 +50,7 @@ def all_methods(t: Tables, queries: S.Queries, p: Params, methods: tuple[str, ..
 
 
 def qrels(t: Tables) -> DataFrame:
-    """Relational ground truth of W3, W4, W6 and W7: ``qid, item`` (nodes as text)."""
+    """Relational ground truth of W6 and W7: ``qid, item`` (nodes as text)."""
     items = trees.from_star(t).where("tag in ('item', 'product')").select("doc_id", "dewey", "tag", F.col("onto.concept").alias("concept"))
     part = t.part.select((F.lit(ontology.PART * ontology.BASE) + F.col("p_partkey")).alias("concept"), "p_type", "p_name", "p_brand")
     products = items.where("tag = 'product'").join(part, "concept")
