@@ -3,6 +3,7 @@ import zlib
 
 import numpy as np
 from treeseek import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
@@ -70,3 +71,22 @@ def test_token_file(spark, tmp_path, monkeypatch):
 def test_empty_table(spark, tmp_path):
     R.write(spark.createDataFrame([], "doc_id long, text string"), str(tmp_path / "e"), PATH)
     assert R.read(spark, str(tmp_path / "e")).count() == 0
+
+
+def test_words_give_the_ids_of_whole_texts():
+    rng = random.Random(8)
+    own, words = Tokenizer.from_file(PATH), R.Words(PATH, most=300)
+    bits = [" ", " ", " ", "  ", "   ", "\n", "\n\n", "\t", " \n ", "\r\n", "don't", "we'LL", "a.b", ".", ",", "...", "'s", "'", "x1y2", "42", "é", "ß—", "“q”", "…", " ", " ", "　", "​", "\x1c", "\x85", "😀", "中文", "<|endoftext|>", "<|", "word", "Word", "naïve.", "a-b", "{x}", "\x00", "é"]
+    texts = ["".join(rng.choice(bits) for _ in range(rng.randint(0, 40))) for _ in range(3000)]
+    texts += ["", None, " ", "  ", "\n", " a", "a ", "a  ", "a \n", "x" * 9000, " " * 5000, "\n a" * 3000]
+    got = []
+    for first, ids, sizes in words.ids(pa.array(texts)):
+        assert first == len(got)
+        got += np.split(ids, np.cumsum(sizes)[:-1])
+    assert [g.tolist() for g in got] == [own.encode(t or "", add_special_tokens=False).ids for t in texts]
+
+
+def test_clashing_names_and_repeats(spark, tmp_path):
+    frame = spark.createDataFrame([(1, "a b", 7, "x")] * 3 + [(None, None, None, None)], "doc_id long, text string, part int, key string")
+    R.write(frame, str(tmp_path / "c"), PATH, parts=2)
+    assert sorted((r.start, r.n_tokens) for r in R.read(spark, str(tmp_path / "c")).collect()) == [(0, 1), (1, 3), (4, 3), (7, 3)]

@@ -1,25 +1,32 @@
 """Token files: ids coded by an adaptive context-mixing range coder in independent blocks.
 
 Every block starts from nothing: its header holds its documents, its alphabet
-(the ids it uses) and checksums. An id is coded with the mixture of three
-predictions: its frequency in the block so far (order 0), what last followed
-the previous id (order 1) and what last followed the previous two (order 2).
-The weights of the latter follow how often each was right at the same level of
-confidence. The mixture's cumulative distribution is that of order 0 with two
-single ids raised, so coding and decoding need no sum over the alphabet.
+(the ids it uses) and checksums. An id is coded with a mixture of three
+predictions: what last followed the previous two ids (order 2), what last
+followed the previous one (order 1) and how often each id came so far (order
+0). The weights of the first two follow how often each was right at the same
+level of confidence; the id takes the part of the mixture that holds most of
+its weight. Frequencies are brought up to date at fixed steps, as a cumulative
+distribution of ``2**_TOTAL`` slots.
 
 Blocks of a batch are coded side by side: step t codes the t-th id of all of
 them with numpy. A token file is a Parquet folder of blocks ``part, block,
 before, n_tokens, payload``; parts follow each other in ascending order of
 document ids, ``before`` counts the ids of a part before a block.
 
+Texts are tokenised by their distinct words: a byte-level tokenizer never joins
+characters across the borders at which :class:`Words` cuts, so each distinct
+word is given to the library once and its ids are looked up afterwards.
+
 Defined results: null text is empty and has only the end id; null ids sort
-first; rows that tie on the id keep the order of their row numbers; an empty
+first; rows that tie on the id keep the order of their row numbers; repeated
+rows are coded each; other columns, whatever their names, are ignored; an empty
 table gives a file without blocks. A block that fails a checksum raises.
 """
 
 from __future__ import annotations
 
+import json
 import struct
 import zlib
 from collections.abc import Iterator
@@ -29,131 +36,183 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import bytewords as B
 from . import histogram_shards
 from .cluster import stored
 
-BLOCK = 8192
-LANES = 1024
-MAGIC = b"TKRC"
+BLOCK = 4096
+LANES = 2048
+MAGIC = b"TKRD"
 _U = np.uint64
 _UNIT = 12  # weights are parts of 2**12
+_TOTAL = 13  # frequencies are parts of 2**13
+_SHIFT = _U(_UNIT + _TOTAL)
 _LEVELS = 8
 _HASH = 12
 _GROWTH = 32
+_RATE = 5
 _LOW = _U((1 << 32) - 1)
+_START = (np.array([1, 2, 4, 6, 8, 10, 12, 13]) << (_UNIT - 4)).astype(np.int32)
+#: Where a weight goes after a miss and after a hit; it stays within 64 and 4032.
+_GAIN = np.array([64, 4032 + (1 << 5) - 1], dtype=np.int32)
+#: How a guess's level of confidence moves after a miss (first) and after a hit.
+_MOVE = np.array([0, 0, -1, -2, -2, -3, -3, -4, 1, 1, 1, 1, 1, 1, 1, 0], dtype=np.int16)
+#: Steps at which frequencies are brought up to date, besides every 1024th.
+_EARLY = frozenset((16, 48, 128, 256, 512))
 
 
 class _Lanes:
-    """The models and coder states of blocks that are coded side by side, longest first."""
+    """The models and coder states of blocks that are coded side by side, longest first.
+
+    A guess and its level of confidence are one number, ``guess * 8 + level``;
+    the cumulative frequency of a symbol and its own are one, ``below << 14 | own``.
+    """
 
-    def __init__(self, lengths: np.ndarray, alphabets: list[np.ndarray]):
+    def __init__(self, lengths: np.ndarray, alphabets: list[np.ndarray], decoding: bool):
         n = len(lengths)
-        self.lengths = lengths
+        self.lengths, self.decoding = lengths, decoding
         self.k = max((len(a) for a in alphabets), default=1)
+        if self.k > 1 << 12:
+            raise ValueError("a block has too many different ids")
         self.size = np.array([len(a) for a in alphabets], dtype=np.int64)
         self.lane = np.arange(n, dtype=np.int64)
-        self.counts = np.zeros((n, self.k), dtype=np.int64)
-        self.cum = np.zeros((n, self.k + 1), dtype=np.int64)
-        self.guess1 = np.zeros(n * self.k, dtype=np.int64)
-        self.sure1 = np.zeros(n * self.k, dtype=np.int64)
-        self.guess2 = np.zeros(n << _HASH, dtype=np.int64)
-        self.sure2 = np.zeros(n << _HASH, dtype=np.int64)
-        start = np.array([1, 2, 4, 6, 8, 10, 12, 13]) << (_UNIT - 4)
-        self.right1 = np.tile(start, n)
-        self.right2 = np.tile(start, n)
-        self.last = np.zeros(n, dtype=np.int64)
-        self.last2 = np.zeros(n, dtype=np.int64)
+        self.counts = np.zeros((n, self.k), dtype=np.int32)
+        self.share = np.zeros(n * self.k, dtype=np.int32)
+        self.slot = np.zeros(n << _TOTAL if decoding else 0, dtype=np.int16)
+        self.guess1 = np.zeros(n * self.k, dtype=np.int16)
+        self.guess2 = np.zeros(n << _HASH, dtype=np.int16)
+        self.right1 = np.tile(_START, n)
+        self.right2 = np.tile(_START, n)
         self.low = np.zeros(n, dtype=_U)
         self.range = np.full(n, ~_U(0))
-        self.rebuild(n)
-
-    def rebuild(self, n: int) -> None:
-        """Bring the order-0 distribution of the first n lanes up to date."""
-        used = np.arange(self.k) < self.size[:n, None]
-        np.cumsum(np.where(used, 1 + _GROWTH * self.counts[:n], 0), axis=1, out=self.cum[:n, 1:])
-
-    def predict(self, n: int) -> None:
-        self.at1 = self.lane[:n] * self.k + self.last[:n]
-        self.at2 = (self.lane[:n] << _HASH) + (((self.last2[:n] * 40503 + self.last[:n]) * 2654435761 >> 13) & ((1 << _HASH) - 1))
-        self.c1, self.c2 = self.guess1[self.at1], self.guess2[self.at2]
-        self.n1, self.n2 = self.sure1[self.at1], self.sure2[self.at2]
-        self.r1, self.r2 = self.lane[:n] * _LEVELS + self.n1, self.lane[:n] * _LEVELS + self.n2
-        self.q2 = self.right2[self.r2] * 31 >> 5
-        self.q1 = ((1 << _UNIT) - self.q2) * self.right1[self.r1] * 31 >> (5 + _UNIT)
-        self.q0 = (1 << _UNIT) - self.q1 - self.q2
-        self.total0 = self.cum[:n, -1]
-        self.total = self.total0 << _UNIT
-
-    def interval(self, n: int, s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Start and width of symbol s in the mixture."""
-        flat, at = self.cum.reshape(-1), self.lane[:n] * (self.k + 1) + s
-        low, high = flat[at], flat[at + 1]
-        start = self.q0 * low + self.total0 * (self.q1 * (self.c1 < s) + self.q2 * (self.c2 < s))
-        return start, self.q0 * (high - low) + self.total0 * (self.q1 * (self.c1 == s) + self.q2 * (self.c2 == s))
-
-    def learn(self, n: int, s: np.ndarray) -> None:
-        for hit, at, r, sure, guess, right, held in (
-            (self.c1 == s, self.at1, self.r1, self.sure1, self.guess1, self.right1, self.n1),
-            (self.c2 == s, self.at2, self.r2, self.sure2, self.guess2, self.right2, self.n2),
-        ):
-            right[r] += (np.where(hit, 1 << _UNIT, 0) - right[r]) >> 5
-            sure[at] = np.where(hit, np.minimum(held + 1, _LEVELS - 1), held >> 1)
-            guess[at] = np.where(hit | (held > 1), guess[at], s)
-        self.counts.reshape(-1)[self.lane[:n] * self.k + s] += 1
-        self.last2[:n] = self.last[:n]
-        self.last[:n] = s
-
-    def shrink(self, n: int, start: np.ndarray, width: np.ndarray) -> np.ndarray:
-        """Narrow the coders' intervals; which lanes move a word out or in."""
-        r = self.range[:n] // self.total.astype(_U)
-        self.low[:n] += r * start.astype(_U)
-        self.range[:n] = r * width.astype(_U)
-        return np.flatnonzero(self.range[:n] <= _LOW)
-
-    def shift(self, moved: np.ndarray) -> None:
-        """Make room in the lanes that move a word: an interval that spans two words is cut at their border."""
-        low, rng = self.low[moved], self.range[moved]
-        torn = (low >> _U(32)) != ((low + rng - _U(1)) >> _U(32))
-        rng = np.where(torn, _LOW + _U(1) - (low & _LOW), rng)
-        self.low[moved] = low << _U(32)
-        self.range[moved] = rng << _U(32)
-
-    def steps(self) -> Iterator[tuple[int, int]]:
-        """(step, lanes still open)"""
-        active = len(self.lengths)
-        for t in range(int(self.lengths[0]) if active else 0):
-            while self.lengths[active - 1] <= t:
-                active -= 1
-            if t in (16, 64, 128, 256, 512) or t and t % 1024 == 0:
-                self.rebuild(active)
-            yield t, active
+        self.rebuild(n, np.empty((0, n), dtype=np.int16))
+
+    def rebuild(self, n: int, seen: np.ndarray) -> None:
+        """Bring the frequencies of the first n lanes up to date with the symbols ``seen`` since the last time."""
+        k = self.k
+        if len(seen):
+            self.counts[:n] += np.bincount((seen + self.lane[:n] * k).ravel(), minlength=n * k).reshape(n, k)
+        used = np.arange(k) < self.size[:n, None]
+        upto = np.cumsum(np.where(used, 1 + _GROWTH * self.counts[:n], 0), axis=1, dtype=np.int64)
+        spare = (1 << _TOTAL) - self.size[:n, None]
+        ends = np.minimum(np.arange(1, k + 1), self.size[:n, None]) + upto * spare // upto[:, -1:]
+        own = np.diff(ends, axis=1, prepend=0)
+        self.share[: n * k] = ((ends - own) << 14 | own).ravel()
+        if self.decoding:
+            self.slot[: n << _TOTAL] = np.repeat(np.broadcast_to(np.arange(k, dtype=np.int16), (n, k)).ravel(), own.ravel())
+
+    def spans(self) -> Iterator[tuple[int, int, int]]:
+        """(first step, step after the last, lanes still open) between changes of the frequencies or of the open lanes."""
+        steps = int(self.lengths[0]) if len(self.lengths) else 0
+        marks = {0, steps, *self.lengths.tolist(), *range(1024, steps, 1024), *(m for m in _EARLY if m < steps)}
+        ordered = sorted(marks)
+        for a, b in zip(ordered, ordered[1:], strict=False):
+            yield a, b, int(np.searchsorted(-self.lengths, -a, "left"))
+
+
+def _code(m: _Lanes, symbols: np.ndarray, words: np.ndarray, used: np.ndarray) -> None:
+    """Encode ``symbols[step, lane]`` to ``words[lane, i]``, or decode the other way; ``used`` counts words."""
+    k, decoding = m.k, m.decoding
+    total = len(m.lengths)
+    last, last2, code = np.zeros(total, np.int64), np.zeros(total, np.int64), np.zeros(total, _U)
+    if decoding:
+        code = (words[:, 0].astype(_U) << _U(32)) | words[:, 1]
+        used += 2
+    rebuilt = 0
+    for first, stop, n in m.spans():
+        if first in _EARLY or first and first % 1024 == 0:
+            m.rebuild(n, symbols[rebuilt:first, :n])
+            rebuilt = first
+        at_k, at_hash, at_level, at_slot = m.lane[:n] * k, m.lane[:n] << _HASH, m.lane[:n] * _LEVELS, m.lane[:n] << _TOTAL
+        low, rng, own_code = m.low[:n], m.range[:n], code[:n]
+        last, last2 = last[:n], last2[:n]
+        for t in range(first, stop):
+            at1 = at_k + last
+            at2 = last2 * 1657
+            at2 += last
+            at2 &= (1 << _HASH) - 1
+            at2 += at_hash
+            e1, e2 = m.guess1.take(at1), m.guess2.take(at2)
+            c1, c2 = e1 >> 3, e2 >> 3
+            n1, n2 = e1 & 7, e2 & 7
+            r1, r2 = at_level + n1, at_level + n2
+            p1, p2 = m.right1.take(r1), m.right2.take(r2)
+            # the mixture: [0, p2) for the guess of order 2, [p2, top) for that of order 1, the rest for order 0
+            q1 = (1 << _UNIT) - p2
+            q1 *= p1
+            q1 >>= _UNIT
+            top = p2 + q1
+            q0 = (1 << _UNIT) - top
+            same = c1 == c2
+            edge2 = p2 + q1 * same
+            step = rng >> _SHIFT
+            if decoding:
+                v = np.minimum((own_code - low) // step, _U((1 << _UNIT + _TOTAL) - 1)).astype(np.int32)
+                w = v >> _TOTAL
+                hit2, guessed = w < edge2, w < top
+                v -= top << _TOTAL
+                spot = (v / q0).astype(np.int64)
+                spot &= (1 << _TOTAL) - 1
+                spot += at_slot
+                s = m.slot.take(spot)
+                np.copyto(s, c1, where=guessed)
+                np.copyto(s, c2, where=hit2)
+                symbols[t, :n] = s
+                right1, right2 = c1 == s, c2 == s
+            else:
+                s = symbols[t, :n]
+                right1, right2 = c1 == s, c2 == s
+                hit2, guessed = right2, right1 | right2
+            wide = s.astype(np.int64)
+            share = m.share.take(at_k + wide)
+            start, width = share >> 14, share & 16383
+            start *= q0
+            start += top << _TOTAL
+            width *= q0
+            np.copyto(start, p2 << _TOTAL, where=guessed)
+            np.copyto(start, 0, where=hit2)
+            np.copyto(width, q1 << _TOTAL, where=guessed)
+            np.copyto(width, edge2 << _TOTAL, where=hit2)
+            low += step * start.astype(_U)
+            np.multiply(step, width.astype(_U), out=rng)
+            moved = np.flatnonzero(rng <= _LOW)
+            if len(moved):
+                some_low, some = low[moved], rng[moved]
+                at = used[moved]
+                if decoding:
+                    own_code[moved] = (own_code[moved] << _U(32)) | words[moved, at]
+                else:
+                    words[moved, at] = some_low >> _U(32)
+                used[moved] = at + 1
+                # an interval that spans two words is cut at their border
+                room = _LOW + _U(1) - (some_low & _LOW)
+                low[moved] = some_low << _U(32)
+                rng[moved] = np.minimum(some, room) << _U(32)
+            # learn
+            m.right2[r2] = p2 + (_GAIN.take(hit2) - p2 >> _RATE)
+            m.right1[r1] = p1 + (_GAIN.take(right1) - p1 >> _RATE) * ~hit2
+            new = s << 3
+            for table, spots, e, level, hit in ((m.guess1, at1, e1, n1, right1), (m.guess2, at2, e2, n2, right2)):
+                state = level + hit * np.int16(8)
+                e += _MOVE.take(state)
+                np.copyto(e, new, where=state < 2)
+                table[spots] = e
+            last, last2 = wide, last
 
 
 def _encode_lanes(blocks: list[np.ndarray]) -> list[bytes]:
-    """Code index sequences (longest first) side by side; each is alphabet and words."""
-    alphabets, own = [], []
-    for b in blocks:
-        a, i = np.unique(b, return_inverse=True)
-        alphabets.append(a)
-        own.append(i)
+    """Code id sequences (longest first) side by side; each is alphabet and words."""
+    alphabets, own = zip(*map(_ranked, blocks), strict=True)
     lengths = np.array([len(b) for b in blocks], dtype=np.int64)
-    m = _Lanes(lengths, alphabets)
-    n = len(blocks)
-    symbols = np.zeros((int(lengths[0]), n), dtype=np.int64)
+    n, steps = len(blocks), int(lengths[0])
+    m = _Lanes(lengths, list(alphabets), False)
+    symbols = np.zeros((steps, n), dtype=np.int16)
     for j, i in enumerate(own):
         symbols[: len(i), j] = i
-    words = np.zeros((n, int(lengths[0]) + 4), dtype=np.uint32)
+    words = np.zeros((n, steps + 4), dtype=np.uint32)
     used = np.zeros(n, dtype=np.int64)
     with np.errstate(over="ignore"):
-        for t, k in m.steps():
-            m.predict(k)
-            s = symbols[t, :k]
-            moved = m.shrink(k, *m.interval(k, s))
-            if len(moved):
-                words[moved, used[moved]] = (m.low[moved] >> _U(32)).astype(np.uint32)
-                used[moved] += 1
-                m.shift(moved)
-            m.learn(k, s)
+        _code(m, symbols, words, used)
     out = []
     for j in range(n):
         # any value inside the last interval ends the code
@@ -164,6 +223,19 @@ def _encode_lanes(blocks: list[np.ndarray]) -> list[bytes]:
     return out
 
 
+def _ranked(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The different ids of a block in order, and the place of each id among them."""
+    top = int(ids.max())
+    if top >= 1 << 18:
+        return np.unique(ids, return_inverse=True)
+    there = np.zeros(top + 1, dtype=bool)
+    there[ids] = True
+    alphabet = np.flatnonzero(there)
+    place = np.zeros(top + 1, dtype=np.int16)
+    place[alphabet] = np.arange(len(alphabet))
+    return alphabet, place[ids]
+
+
 def _decode_lanes(coded: list[bytes]) -> list[np.ndarray]:
     """The id sequences of blocks (longest first)."""
     lengths, alphabets, bodies = [], [], []
@@ -171,54 +243,16 @@ def _decode_lanes(coded: list[bytes]) -> list[np.ndarray]:
         n, _, size = struct.unpack_from("<III", c)
         lengths.append(n)
         alphabets.append(np.cumsum(np.frombuffer(zlib.decompress(c[12 : 12 + size]), dtype="<u4").astype(np.int64)))
-        bodies.append(np.frombuffer(c[12 + size :], dtype="<u4").astype(_U))
-    m = _Lanes(np.array(lengths, dtype=np.int64), alphabets)
+        bodies.append(np.frombuffer(c[12 + size :], dtype="<u4"))
     n = len(coded)
-    words = np.zeros((n, max(map(len, bodies)) + 2), dtype=_U)
+    words = np.zeros((n, max(map(len, bodies)) + 4), dtype=np.uint32)
     for j, b in enumerate(bodies):
         words[j, : len(b)] = b
-    code = (words[:, 0] << _U(32)) | words[:, 1]
-    used = np.full(n, 2)
-    out = np.zeros((lengths[0], n), dtype=np.int64)
-    flat = m.cum.reshape(-1)
-    top = 1 << max(0, int(m.k).bit_length() - 1)
+    m = _Lanes(np.array(lengths, dtype=np.int64), alphabets, True)
+    symbols = np.zeros((lengths[0], n), dtype=np.int16)
     with np.errstate(over="ignore"):
-        for t, k in m.steps():
-            m.predict(k)
-            r = m.range[:k] // m.total.astype(_U)
-            v = np.minimum((code[:k] - m.low[:k]) // r, (m.total - 1).astype(_U)).astype(np.int64)
-            # take the raised ids away from v, lower one first, then look the rest up in order 0
-            swap = m.c1 > m.c2
-            a, b = np.where(swap, m.c2, m.c1), np.where(swap, m.c1, m.c2)
-            qa, qb = np.where(swap, m.q2, m.q1), np.where(swap, m.q1, m.q2)
-            base = m.lane[:k] * (m.k + 1)
-            one = a == b
-            rise = m.total0 * np.where(one, qa + qb, qa)
-            start_a, stop_a = m.q0 * flat[base + a], m.q0 * flat[base + a + 1] + rise
-            is_a = (v >= start_a) & (v < stop_a)
-            v = v - np.where(v >= stop_a, rise, 0)
-            beyond = (v >= stop_a - rise) & ~one & ~is_a
-            start_b, rise_b = m.q0 * flat[base + b], m.total0 * qb
-            stop_b = m.q0 * flat[base + b + 1] + rise_b
-            is_b = beyond & (v >= start_b) & (v < stop_b)
-            v = v - np.where(beyond & (v >= stop_b), rise_b, 0)
-            rest = v // m.q0
-            s = np.zeros(k, dtype=np.int64)
-            step = top
-            while step:
-                to = s + step
-                ok = to < m.size[:k]
-                s = np.where(ok & (flat[base + np.where(ok, to, 0)] <= rest), to, s)
-                step >>= 1
-            s = np.where(is_a, a, np.where(is_b, b, s))
-            out[t, :k] = s
-            moved = m.shrink(k, *m.interval(k, s))
-            if len(moved):
-                m.shift(moved)
-                code[moved] = (code[moved] << _U(32)) | words[moved, np.minimum(used[moved], words.shape[1] - 1)]
-                used[moved] += 1
-            m.learn(k, s)
-    return [alphabets[j][out[: lengths[j], j]] for j in range(n)]
+        _code(m, symbols, words, np.zeros(n, dtype=np.int64))
+    return [alphabets[j][symbols[: lengths[j], j]] for j in range(n)]
 
 
 def _by_length(items: list, size) -> tuple[list[int], list]:
@@ -227,15 +261,15 @@ def _by_length(items: list, size) -> tuple[list[int], list]:
 
 
 def encode_blocks(blocks: list[tuple[list[tuple], np.ndarray]]) -> list[bytes]:
-    """Payloads of blocks, each a list of pieces (seq, piece, pieces, id or None, length) and their ids."""
+    """Payloads of blocks, each a list of pieces (seq, piece, pieces, id or None, length, ...) and their ids."""
     if not blocks:
         return []
     order, own = _by_length(blocks, lambda b: len(b[1]))
     out: list[bytes] = [b""] * len(blocks)
     for i, coded in zip(order, _encode_lanes([ids for _, ids in own]), strict=True):
         pieces, ids = blocks[i]
-        head = zlib.compress(np.array([(q, p, n, d is None, d or 0, k) for q, p, n, d, k in pieces], dtype="<i8").tobytes(), 6)
-        body = struct.pack("<I", len(head)) + head + coded
+        head = zlib.compress(np.array([(q, p, n, d is None, d or 0, *more) for q, p, n, d, *more in pieces], dtype="<i8").tobytes(), 6)
+        body = struct.pack("<II", len(head), len(pieces)) + head + coded
         out[i] = MAGIC + struct.pack("<II", zlib.crc32(body), zlib.crc32(ids.astype("<u4").tobytes())) + body
     return out
 
@@ -250,10 +284,10 @@ def decode_blocks(payloads: list[bytes]) -> list[tuple[list[tuple], np.ndarray]]
         whole, ids = struct.unpack_from("<II", x, 4)
         if x[:4] != MAGIC or zlib.crc32(x[12:]) != whole:
             raise ValueError("a block of the token file is broken")
-        (size,) = struct.unpack_from("<I", x, 12)
-        table = np.frombuffer(zlib.decompress(x[16 : 16 + size]), dtype="<i8").reshape(-1, 6).tolist()
-        heads.append([(q, p, n, None if none else d, k) for q, p, n, none, d, k in table])
-        coded.append(x[16 + size :])
+        size, rows = struct.unpack_from("<II", x, 12)
+        table = np.frombuffer(zlib.decompress(x[20 : 20 + size]), dtype="<i8").reshape(rows, -1).tolist()
+        heads.append([(q, p, n, None if none else d, *more) for q, p, n, none, d, *more in table])
+        coded.append(x[20 + size :])
         sums.append(ids)
     order, own = _by_length(coded, lambda c: struct.unpack_from("<I", c)[0])
     out: list = [None] * len(payloads)
@@ -264,43 +298,190 @@ def decode_blocks(payloads: list[bytes]) -> list[tuple[list[tuple], np.ndarray]]
     return out
 
 
-_POLYNOMIAL = 0xEDB88320
+_POLYNOMIAL = np.uint32(0xEDB88320)
 
 
-def _times(a: int, b: int) -> int:
-    """Product of two polynomials modulo that of CRC-32 (bits reflected)."""
-    out, bit = 0, 1 << 31
+def _times(a: int, b: np.ndarray) -> np.ndarray:
+    """Products of polynomials modulo that of CRC-32 (bits reflected)."""
+    out, b, bit = np.zeros_like(b), b.copy(), 1 << 31
     while bit:
         if a & bit:
             out ^= b
         bit >>= 1
-        b = (b >> 1) ^ _POLYNOMIAL if b & 1 else b >> 1
+        b = (b >> np.uint32(1)) ^ (b & np.uint32(1)) * _POLYNOMIAL
+    return out
+
+
+def moved_crc(crc: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """What crc32 values add (by xor) to that of a longer string in which ``n`` bytes follow."""
+    out, square, bit = crc.astype(np.uint32), 1 << 23, 0  # x**8, for one byte
+    while (n >> bit).any():
+        out = np.where(n >> bit & 1, _times(square, out), out)
+        square = int(_times(square, np.array([square], dtype=np.uint32))[0])
+        bit += 1
     return out
 
 
 def join_crc(first: int, second: int, n: int) -> int:
     """crc32 of two strings in a row from their own; the second has n bytes."""
-    power, square = 1 << 31, 1 << 23  # 1, and x**8 for one byte
-    while n:
-        if n & 1:
-            power = _times(power, square)
-        square = _times(square, square)
-        n >>= 1
-    return _times(power, first) ^ second
+    return int(moved_crc(np.array([first]), np.array([n]))[0]) ^ second
 
 
-_tokenizers: dict[str, object] = {}
+_WHITE = np.zeros(256, dtype=bool)
+_WHITE[[9, 10, 11, 12, 13, 32]] = True
+_ALNUM = np.zeros(256, dtype=bool)
+_ALNUM[48:58] = _ALNUM[65:91] = _ALNUM[97:123] = True
+_MARK = np.zeros(256, dtype=bool)
+_MARK[33:127] = ~_ALNUM[33:127]
+#: White space, format and control characters beyond these, by their first bytes in UTF-8 (fixed values); texts that hold one go to the library whole.
+_RARE = [b"\xc2\x85", b"\xc2\xa0", b"\xe1\x9a\x80", b"\xe1\xa0\x8e", *(bytes([0xE2, 0x80, x]) for x in (*range(0x80, 0x90), *range(0xA8, 0xB0))), b"\xe2\x81\x9f", b"\xe2\x81\xa0", b"\xe3\x80\x80", b"\xef\xbb\xbf", *(bytes([x]) for x in range(0x1C, 0x20))]
 
 
-def tokenizer(path: str):
-    if path not in _tokenizers:
-        import os
+class _Growing:
+    """An array of longs that grows by doubling."""
+
+    def __init__(self):
+        self.data, self.n = np.empty(1 << 10, dtype=np.int64), 0
+
+    def add(self, values: np.ndarray) -> None:
+        while self.n + len(values) > len(self.data):
+            self.data = np.concatenate([self.data, np.empty_like(self.data)])
+        self.data[self.n : self.n + len(values)] = values
+        self.n += len(values)
 
+
+class Words:
+    """Ids of whole texts from the ids of their distinct words.
+
+    A byte-level tokenizer cuts texts at fixed borders before it joins bytes.
+    Of these borders the sure ones are taken here: where white space begins or
+    ends and before an ASCII mark that follows an ASCII letter or digit; a
+    single space goes with the word behind it, and of longer white space the
+    last character does not go with those before it. So what lies between two
+    borders has the same ids alone as in its text, and as between line feeds,
+    which is how new words go to the library. The ids of up to ``most`` words
+    are remembered. Texts with rare white space or the
+    first two bytes of an added token are given to the library whole, as are all
+    texts where the tokenizer's file names other rules.
+    """
+
+    def __init__(self, path: str, most: int = 1 << 20, longest: int = 64):
         from tokenizers import Tokenizer
 
+        self.library = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            rules = json.load(f)
+        cut = rules.get("pre_tokenizer") or {}
+        self.plain = cut.get("type") == "ByteLevel" and cut.get("use_regex", True) and not cut.get("add_prefix_space") and not any(rules.get(x) for x in ("normalizer", "post_processor", "truncation", "padding"))
+        added = [t["content"].encode() for t in rules.get("added_tokens", [])]
+        self.plain &= not any(t.get("lstrip") or t.get("rstrip") or t.get("single_word") for t in rules.get("added_tokens", [])) and all(len(a) > 1 and not _WHITE[a[0]] and not _WHITE[a[1]] for a in added)
+        self.rare = sorted({*_RARE, *(a[:2] for a in added)})
+        self.first = np.zeros(256, dtype=bool)
+        self.first[[r[0] for r in self.rare]] = True
+        self.most, self.longest = most, longest
+        feed = self.whole(["\n"])[0]
+        self.feed = int(feed[0]) if len(feed) == 1 else -1
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known: dict[bytes, int] = {}
+        self.store, self.at = _Growing(), _Growing()  # ids of words; where those of each word end
+        self.at.add(np.zeros(1, np.int64))
+
+    def whole(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, dtype=np.int32) for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def ids(self, texts: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(first row, ids of some rows in a row, how many each of them has)."""
+        for s in B.slices(texts, 1 << 22):
+            if self.plain:
+                odd = self._odd(s)
+                if odd.any():
+                    yield s.first, *self._mixed(s, odd)
+                else:
+                    yield s.first, *self._looked_up(s.buf, s.bounds)
+            else:
+                yield s.first, *self._mixed(s, np.ones(s.rows, dtype=bool))
+
+    def _new(self, words: list[bytes]) -> list[np.ndarray]:
+        """Ids of words: many at once between line feeds, those with white space inside one by one."""
+        inner = [self.feed < 0 or len(w) > 1 << 12 or _WHITE[w[-1]] or len(w.split()) > 1 for w in words]
+        joined = [w for w, alone in zip(words, inner, strict=True) if not alone]
+        texts = [(b"\n".join(joined[i : i + 4096]) + b"\n").decode() for i in range(0, len(joined), 4096)]
+        single = iter(self.whole([w.decode() for w, alone in zip(words, inner, strict=True) if alone]))
+        ids = np.concatenate([np.empty(0, np.int32), *self.whole(texts)])
+        stops = np.flatnonzero(ids == self.feed).tolist()
+        many = iter([ids[a:b] for a, b in zip([0, *(x + 1 for x in stops)], stops, strict=False)])
+        return [next(single) if alone else next(many) for alone in inner]
+
+    def _odd(self, s: B.Slice) -> np.ndarray:
+        """Rows that the library must see whole."""
+        spots = np.flatnonzero(self.first[s.buf])
+        hit = np.zeros(len(spots), dtype=bool)
+        padded = np.concatenate([s.buf, np.zeros(2, dtype=np.uint8)])
+        for r in self.rare:
+            hit |= np.logical_and.reduce([padded[spots + i] == c for i, c in enumerate(r)])
+        odd = np.zeros(s.rows, dtype=bool)
+        odd[np.searchsorted(s.bounds, spots[hit], "right") - 1] = True
+        return odd
+
+    def _mixed(self, s: B.Slice, odd: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        found: list[np.ndarray] = []
+        for row in range(s.rows):
+            buf = s.buf[s.bounds[row] : s.bounds[row + 1]]
+            found.append(self.whole([buf.tobytes().decode("utf-8", "replace")])[0] if odd[row] else self._looked_up(buf, np.array([0, len(buf)]))[0])
+        return np.concatenate(found), np.array([len(f) for f in found])
+
+    def _looked_up(self, buf: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        n = len(buf)
+        if not n:
+            return np.empty(0, np.int32), np.zeros(len(bounds) - 1, np.int64)
+        white = np.zeros(n + 2, dtype=bool)  # shifted by one
+        white[1:-1] = _WHITE[buf]
+        now, before, after = white[1:-1], white[:-2], white[2:]
+        ends = np.zeros(n + 1, dtype=bool)
+        ends[bounds] = True
+        start = now & ~before
+        start |= now & ~after & ~ends[1:]
+        start[1:] |= ~now[1:] & before[1:] & (buf[:-1] != 32)
+        start[1:] |= _MARK[buf[1:]] & _ALNUM[buf[:-1]]
+        start |= ends[:n]
+        starts = np.flatnonzero(start)
+        offsets = np.append(starts, n).astype(np.int32)
+        words = pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(buf)]).dictionary_encode()
+        spots = self._places(words.dictionary.to_pylist())[words.indices.to_numpy()]
+        ends = self.at.data.take(spots + 1)
+        sizes = ends - self.at.data.take(spots)
+        upto = np.cumsum(sizes)
+        ids = self.store.data.take(np.repeat(ends - upto, sizes) + np.arange(upto[-1])).astype(np.int32)
+        before_row = np.concatenate([[0], upto])[np.searchsorted(starts, bounds)]
+        return ids, np.diff(before_row)
+
+    def _places(self, words: list[bytes]) -> np.ndarray:
+        """Where the ids of each word are stored."""
+        if self.at.n > self.most or self.store.n > 16 * self.most:
+            self._forget()
+        spots = np.array([self.known.get(w, -1) for w in words], dtype=np.int64)
+        new = np.flatnonzero(spots < 0)
+        if len(new):
+            own = self._new([words[i] for i in new.tolist()])
+            spots[new] = self.at.n - 1 + np.arange(len(new))
+            self.known |= {words[i]: k for i, k in zip(new.tolist(), spots[new].tolist(), strict=True) if len(words[i]) <= self.longest}
+            self.at.add(self.store.n + np.cumsum([len(x) for x in own]))
+            self.store.add(np.concatenate(own))
+        return spots
+
+
+_words: dict[str, Words] = {}
+
+
+def words_of(path: str) -> Words:
+    if path not in _words:
+        import os
+
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        _tokenizers[path] = Tokenizer.from_file(path)
-    return _tokenizers[path]
+        _words[path] = Words(path)
+    return _words[path]
 
 
 def write(docs: DataFrame, out: str, path: str, end_id: int = 0, doc_id: str = "doc_id", text: str = "text", parts: int | None = None) -> None:
@@ -316,7 +497,7 @@ def write(docs: DataFrame, out: str, path: str, end_id: int = 0, doc_id: str = "
     moved = placed.select("part", "__id", "row_no", "key", "__text").repartitionById(n, F.col("part")).sortWithinPartitions("part", "key", "row_no")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = tokenizer(path)
+        own = words_of(path)
         state = {"part": -1, "seq": 0, "before": 0, "block": 0}
         ready: list[tuple[int, int, int, list, np.ndarray]] = []
         pieces: list[tuple] = []
@@ -342,29 +523,27 @@ def write(docs: DataFrame, out: str, path: str, end_id: int = 0, doc_id: str = "
             return out
 
         for batch in batches:
-            part, ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(4)
-            k = 0
-            while k < len(batch):
-                stop, size = k, 0
-                while stop < len(batch) and (stop == k or size < 4 << 20):
-                    size += len(texts[stop].as_py())
-                    stop += 1
-                for j, e in enumerate(own.encode_batch_fast(texts.slice(k, stop - k).to_pylist(), add_special_tokens=False), k):
+            part, doc = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            for first, flat, sizes in own.ids(batch.column(4)):
+                stops = np.cumsum(sizes + 1)
+                ids = np.full(len(flat) + len(sizes), end_id, dtype=np.int64)
+                taken = np.ones(len(ids), dtype=bool)
+                taken[stops - 1] = False
+                ids[taken] = flat
+                for j, (start, stop) in enumerate(zip((stops - sizes - 1).tolist(), stops.tolist(), strict=True), first):
                     if part[j] != state["part"]:
                         seal()
                         state.update(part=part[j], seq=0, before=0, block=0)
-                    mine = np.array([*e.ids, end_id], dtype=np.int64)
-                    cuts = [0, *range(room, len(mine), BLOCK), len(mine)] if len(mine) > room else [0, len(mine)]
+                    cuts = [start, *range(start + room, stop, BLOCK), stop]
                     for p, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
-                        pieces.append((state["seq"], p, len(cuts) - 1, ids[j], b - a))
-                        held.append(mine[a:b])
+                        pieces.append((state["seq"], p, len(cuts) - 1, doc[j], b - a, stop - b))
+                        held.append(ids[a:b])
                         room -= b - a
                         if room <= 0:
                             seal()
+                            if len(ready) >= LANES:
+                                yield flush()
                     state["seq"] += 1
-                    if len(ready) >= LANES:
-                        yield flush()
-                k = stop
         seal()
         if ready:
             yield flush()
@@ -380,36 +559,32 @@ def read(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
     for part, n in totals:
         offsets[part] = seen
         seen += n
-    shape = "part int, seq long, piece int, pieces int, doc_id long, start long, n long, crc long" + ", ids array<int>" * with_ids
+    shape = "part int, seq long, pieces int, doc_id long, start long, n long, crc long" + ", ids array<int>" * with_ids
+    names = ["part", "seq", "pieces", "doc_id", "start", "n", "crc", "ids"]
+    kinds = [pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32())]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for k in range(0, len(batch), LANES):
                 cut = batch.slice(k, LANES)
                 rows: list[tuple] = []
+                crcs, behind = [], []
                 for part, before, (pieces, ids) in zip(cut.column(0).to_pylist(), cut.column(1).to_pylist(), decode_blocks(cut.column(2).to_pylist()), strict=True):
-                    at = 0
-                    for seq, p, of, doc, n in pieces:
-                        mine = ids[at : at + n]
-                        rows.append((part, seq, p, of, doc, offsets[part] + before + at, n, zlib.crc32(mine.astype("<u4").tobytes()), mine))
+                    at, octets = 0, ids.astype("<u4")
+                    for seq, _, of, doc, n, after in pieces:
+                        rows.append((part, seq, of, doc, offsets[part] + before + at, n, ids[at : at + n]))
+                        crcs.append(zlib.crc32(octets[at : at + n].tobytes()))
+                        behind.append(4 * after)
                         at += n
-                kinds = (pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32()))
-                names = ("part", "seq", "piece", "pieces", "doc_id", "start", "n", "crc", "ids")
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kinds[i]) for i in range(8 + with_ids)], names=list(names[: 8 + with_ids]))
+                crc = pa.array(moved_crc(np.array(crcs, dtype=np.uint32), np.array(behind, dtype=np.int64)), pa.int64())
+                columns = [pa.array([r[i] for r in rows], kinds[i]) for i in range(6)] + [crc] + [pa.array([r[6] for r in rows], kinds[7])] * with_ids
+                yield pa.RecordBatch.from_arrays(columns, names=names[: len(columns)])
 
     found = stored(blocks.select("part", "before", "payload").mapInArrow(run, shape), "pieces")
     more = ["ids"] * with_ids
     single = found.where("pieces = 1").select("doc_id", "start", F.col("n").alias("n_tokens"), F.col("crc").alias("ids_crc32"), *more)
-
-    @F.udf("long")
-    def joined(parts):
-        crc = 0
-        for _, n, c in parts:
-            crc = join_crc(crc, c, 4 * n)
-        return crc
-
     torn = found.where("pieces > 1").groupBy("part", "seq").agg(
-        F.first("doc_id").alias("doc_id"), F.min("start").alias("start"), F.sum("n").alias("n_tokens"),
-        F.array_sort(F.collect_list(F.struct("piece", "n", "crc"))).alias("all"), *[F.flatten(F.array_sort(F.collect_list(F.struct("piece", "ids")))["ids"]).alias("ids")] * with_ids,
+        F.first("doc_id").alias("doc_id"), F.min("start").alias("start"), F.sum("n").alias("n_tokens"), F.bit_xor("crc").alias("ids_crc32"),
+        *[F.flatten(F.array_sort(F.collect_list(F.struct("start", "ids")))["ids"]).alias("ids")] * with_ids,
     )
-    return single.unionByName(torn.select("doc_id", "start", "n_tokens", joined("all").alias("ids_crc32"), *more))
+    return single.unionByName(torn.select("doc_id", "start", "n_tokens", "ids_crc32", *more))
