@@ -85,3 +85,34 @@ def test_url_model_on_unseen_hosts(spark):
     out = {r.page_id: r for r in U.judge(frame, ["page_id"]).collect()}
     assert [out[i].verdict for i in range(len(out))] == ["block"] * len(bad) + ["allow"] * len(good)
     assert U.judge(frame.limit(0), ["page_id"]).count() == 0
+
+
+def test_url_table_is_made_without_the_judged_table(spark):
+    import glob
+
+    hosts = {U.parts(r.url)[0] for f in glob.glob("/root/testdata/sf*/pages.parquet") for r in spark.read.parquet(f).select("url").collect()}
+    labels = {x for h in hosts for x in h.split(".")} - {"www", "blog", "m", "com", "net", "org", "example"}
+    neutral = [*U.WANTED, *U.neutral_names(U.NEUTRAL, 5)]
+    assert not {n for n in neutral if n in labels}
+    held = U.neutral_names(500, 77)
+    score = U.builtin_model().score([f"{n}.example.net" for n in held], ["/en/7"] * 500)
+    assert (score < 0.5).mean() > 0.97
+    names = ["ththnt.example.com", "ththble.example.org", "tionsh.example.net", "strnd.example.com"]
+    assert (U.builtin_model().score(names, ["/de/77"] * 4) < 0.5).all()
+
+
+def test_gradient_against_plain_sums():
+    table = [("http://casino.example.com/a", 1), ("http://garden.example.net/", 0), ("x", 0)]
+    split = [U.parts(u) for u, _ in table]
+    spot, of = U._features([h for h, _ in split], [p for _, p in split])
+    rng, y, even = random.Random(3), [1.0, 0.0, 0.0], [0.4, 0.3, 0.3]
+    w = [rng.gauss(0, 1) for _ in range(1 << U.BITS)]
+    want = [0.0] * len(w)
+    for d in range(3):
+        own = spot[of[d] : of[d + 1]].tolist()
+        scale = 1 / max(len(own), 1) ** 0.5
+        odds = -1.0 + scale * sum(w[s] for s in own)
+        for s in own:
+            want[s] += scale * even[d] * (y[d] - 1 / (1 + 2.718281828459045**-odds))
+    got = U.gradient(np.array(w), -1.0, spot, of, np.array(y), np.array(even))
+    assert np.allclose(got, want)

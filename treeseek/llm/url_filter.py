@@ -2,18 +2,22 @@
 
 Host and path give their own n-grams (with marks at both ends), hashed into
 ``2**BITS`` weights. The model is fitted on a small labelled URL table; the
-built-in one is generated from the word lists below and may be replaced.
+built-in one is generated from the word lists below and from invented neutral
+names, and may be replaced; it has no part in the tables that are judged.
 
 Defined results: the host is what follows the first ``://`` up to ``/ ? #`` or
 the end, A-Z lower-cased; the path goes on up to ``?``, ``#`` or the end. A null
 url or one without ``://`` has an empty host and path, fits no rule and is
-judged by the model's bias (allow). Of fitting rules the longest wins.
+judged by the model's bias (allow). Of fitting rules the longest wins. Repeated
+rows are judged each, an empty table gives no rows; a carried column that is
+named like a result comes back as ``<name>_in``.
 """
 
 from __future__ import annotations
 
 import functools
 import itertools
+import random
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,6 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bytewords as B
+from .rows import mapped, unpacked
 
 BITS = 16
 SIZES = (3, 4, 5)
@@ -32,23 +37,41 @@ RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org
 
 #: What the built-in labelled table is made of.
 UNWANTED = ["casino", "bets", "betting", "poker", "slots", "jackpot", "pills", "viagra", "pharma-cheap", "payday-loan", "free-spins", "xxx-cams", "adult-dating", "replica-watches", "warez", "keygen", "win-prize", "free-iphone", "crypto-double", "lottery",
-            "adult-videos", "adult", "ads-server", "adtracker", "ads-click", "track-pixel", "spam-links", "spammy-seo", "link-farm", "content-farm"]
+            "adult-videos", "adult", "ads", "ads-server", "adtracker", "tracking", "popups", "malware", "phishing", "ads-click", "track-pixel", "spam-links", "spammy-seo", "link-farm", "content-farm"]
 UNWANTED_WITH = ["win", "free", "cheap", "best", "online", "hot"]
-WANTED = ["news", "library", "museum", "garden", "weather", "recipes", "science", "history", "travel", "school", "football", "music", "thering", "ththon", "tionsh", "tiontion", "therand", "letion", "eauelle", "schung", "einlich", "ciones", "there", "thread", "other", "inland", "nation", "string", "handle", "south", "northern", "earth", "stone", "winter", "theatre", "bethany", "strand", "tables", "heating", "whether", "threshold", "aches"]
+WANTED = ["news", "library", "museum", "garden", "weather", "recipes", "science", "history", "travel", "school", "football", "music", "university", "hospital", "railway", "council", "theatre", "bakery", "choir", "archive"]
+#: Neutral names are put together from these; no list of real hosts takes part.
+ONSETS = ["", "b", "c", "d", "f", "g", "h", "j", "k", "l", "m", "n", "p", "r", "s", "t", "v", "w", "z", "br", "ch", "cl", "dr", "fl", "gr", "pr", "qu", "sch", "sh", "sl", "st", "str", "th", "thr", "tr", "wh"]
+VOWELS = ["a", "e", "i", "o", "u", "ai", "au", "ea", "ei", "ie", "io", "ou", "ue", ""]
+CODAS = ["", "", "", "l", "m", "n", "r", "s", "t", "ch", "ck", "ld", "ly", "nd", "ng", "nt", "rd", "rn", "ss", "st", "th"]
+NEUTRAL = 2000
 SUBDOMAINS = ["", "www.", "blog.", "m."]
 ENDS = ["example.com", "example.net", "example.org"]
 PATHS = ["/en/12", "/fr/481", "/de/77.html", "/es/9021/", "/about", "/2024/05/story", ""]
 UNWANTED_PATHS = [*PATHS, "/bonus", "/play-now", "/buy"]
 
 
-def builtin_table() -> list[tuple[str, int]]:
-    """Labelled URLs (1: unwanted) from the lists above."""
+def neutral_names(n: int, seed: int) -> list[str]:
+    """Invented names of one to four syllables, some joined by a hyphen; those that hold an unwanted word are left out."""
+    rng, out = random.Random(seed), []
+    syllable = lambda: rng.choice(ONSETS) + rng.choice(VOWELS) + rng.choice(CODAS)
+    while len(out) < n:
+        name = rng.choice(["", "", "", "-"]).join("".join(syllable() for _ in range(rng.randint(1, 2))) or "x" for _ in range(rng.randint(1, 2)))
+        if len(name) > 2 and not any(part in name for word in UNWANTED for part in word.split("-")):
+            out.append(name)
+    return out
+
+
+def builtin_table(seed: int = 5) -> list[tuple[str, int]]:
+    """Labelled URLs (1: unwanted) from the lists above and invented neutral names."""
     out = []
     for i, (word, extra, sub, end) in enumerate(itertools.product(UNWANTED, UNWANTED_WITH, SUBDOMAINS, ENDS)):
         name = [word, f"{word}-{extra}", f"{extra}-{word}"][i % 3]
         out.append((f"http{'s' * (i % 2)}://{sub}{name}.{end}{UNWANTED_PATHS[i % 10]}", 1))
     for i, (word, sub, end) in enumerate(itertools.product(WANTED, SUBDOMAINS, ENDS)):
         out.append((f"http{'s' * (i % 2)}://{sub}{word}.{end}{PATHS[i % 7]}", 0))
+    for i, name in enumerate(neutral_names(NEUTRAL, seed)):
+        out.append((f"http{'s' * (i % 2)}://{SUBDOMAINS[i % 4]}{name}.{ENDS[i % 3]}{PATHS[i % 7]}", 0))
     return out
 
 
@@ -95,19 +118,24 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(odds, -30, 30)))
 
 
+def gradient(w: np.ndarray, bias: float, spot: np.ndarray, of: np.ndarray, y: np.ndarray, even: np.ndarray) -> np.ndarray:
+    """Slope of the weighed log-likelihood in the weights."""
+    row = np.repeat(np.arange(len(y)), np.diff(of))
+    scale = (1 / np.sqrt(np.maximum(np.diff(of), 1)))[row]
+    odds = bias + np.bincount(row, w[spot] * scale, len(y))
+    slope = (y - 1 / (1 + np.exp(-odds))) * even
+    return np.bincount(spot, slope[row] * scale, len(w))
+
+
 def fit(table: list[tuple[str, int]], rounds: int = 300, rate: float = 2.0, ridge: float = 2e-4) -> Model:
     """Logistic regression by gradient descent over the whole (small) table."""
     split = [parts(u) for u, _ in table]
     y = np.array([v for _, v in table], dtype=np.float64)
     even = np.where(y > 0.5, 0.4 / max(y.sum(), 1), 0.6 / max((1 - y).sum(), 1))  # whatever the table's mix, four in ten are unwanted
     spot, of = _features([h for h, _ in split], [p for _, p in split])
-    row = np.repeat(np.arange(len(y)), np.diff(of))
-    scale = (1 / np.sqrt(np.maximum(np.diff(of), 1)))[row]
     w, bias = np.zeros(1 << BITS), -1.0
     for _ in range(rounds):
-        odds = bias + np.bincount(row, w[spot] * scale, len(y))
-        slope = (y - 1 / (1 + np.exp(-odds))) * even
-        w += rate * (np.bincount(spot, slope[row] * scale, 1 << BITS) * 10 - ridge * w)
+        w += rate * (gradient(w, bias, spot, of, y, even) * 10 - ridge * w)
     return Model(w, bias)
 
 
@@ -141,16 +169,14 @@ def judge(pages: DataFrame, carry: list[str], url: str = "url", rules: list[tupl
     """``carry, host, path, rule, verdict, score`` for every row."""
     sent = pages.sparkSession.sparkContext.broadcast((model or builtin_model(), by_host(rules)))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(urls: pa.Array) -> Iterator[list[pa.Array]]:
         own, table = sent.value
-        for batch in batches:
-            split = [parts(u) for u in batch.column(len(carry)).to_pylist()]
-            hosts, paths = [h for h, _ in split], [p for _, p in split]
-            score = own.score(hosts, paths)
-            found = [rule_for(table, h, p) for h, p in split]
-            verdict = [f[1] if f else "block" if s >= threshold else "allow" for f, s in zip(found, score.tolist(), strict=True)]
-            columns = [pa.array(hosts, pa.string()), pa.array(paths, pa.string()), pa.array([f[0] if f else None for f in found], pa.string()), pa.array(verdict, pa.string()), pa.array(score)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], *columns], names=[*carry, "host", "path", "rule", "verdict", "score"])
-
-    kinds = {f.name: f.dataType.simpleString() for f in pages.schema}
-    return pages.select(*[F.col(f"`{c}`") for c in carry], F.col(url).cast("string").alias("__url")).mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in carry), "host string, path string, rule string, verdict string, score double"]))
+        split = [parts(u) for u in urls.to_pylist()]
+        hosts, paths = [h for h, _ in split], [p for _, p in split]
+        score = own.score(hosts, paths)
+        found = [rule_for(table, h, p) for h, p in split]
+        verdict = [f[1] if f else "block" if s >= threshold else "allow" for f, s in zip(found, score.tolist(), strict=True)]
+        yield [pa.array(hosts, pa.string()), pa.array(paths, pa.string()), pa.array([f[0] if f else None for f in found], pa.string()), pa.array(verdict, pa.string()), pa.array(score)]
+
+    results = "host string, path string, rule string, verdict string, score double"
+    return unpacked(mapped(pages, carry, F.col(f"`{url}`").cast("string"), run, results), carry, [r.split()[0] for r in results.split(", ")])
