@@ -218,3 +218,55 @@ def test_results_move_once(spark):
     """One exchange by (query, document) serves the gate, the coverage and the specificity test."""
     plan = S.evaluate(lists_of(spark, POSTINGS), {"q": ["a", "b"]}, P)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange hashpartitioning") == 1 and "CartesianProduct" not in plan and "NestedLoop" not in plan
+
+
+def test_decay_of_one_reaches_everything_connected(spark):
+    graph = chain_graph(spark, 4)
+    p = Params(method="graph", delta_onto=1.0)
+    got = {r.concept: r.cs for r in A.concept_map(graph, {"c0": ["c0"]}, p).collect()}
+    assert got == {0: 1.0, 1: 1.0, 2: 1.0, 3: 1.0}
+    near = {r.concept for r in A.concept_map(graph, {"c0": ["c0"]}, p.but(delta_onto=0.0)).collect()}
+    assert near == {0}
+
+
+def chain_graph(spark, n):
+    concepts = spark.createDataFrame([("s", i, f"c{i}", "k") for i in range(n)], "system string, concept long, name string, kind string")
+    return ConceptGraph(concepts, spark.createDataFrame([("s", i, "is_a", i + 1) for i in range(n - 1)], "system string, src long, rel string, dst long"))
+
+
+def test_origins_name_the_seed_and_the_steps(spark):
+    got = {(r.concept, r.origin, r.hops, round(r.cs, 6)) for r in A.origins(chain_graph(spark, 4), {"c0": ["c0"]}, Params(method="graph")).collect()}
+    assert got == {(0, 0, 0, 1.0), (1, 0, 1, 0.5), (2, 0, 2, 0.25), (3, 0, 3, 0.125)}
+
+
+def test_parameters_are_checked():
+    for bad in ({"alpha": 1.5}, {"delta_onto": -0.1}, {"delta_doc": 2}, {"k": 0}, {"engine": "x"}, {"p_kendall": 1.1}):
+        with pytest.raises(ValueError):
+            Params(**bad)
+
+
+def test_kendall_looks_at_the_first_k_only(spark):
+    assert measures.kendall_topk(ranks(spark, "abcd"), ranks(spark, "abdc"), k=2, norm="none").first().distance == 0
+    assert measures.kendall_topk(ranks(spark, "abcd"), ranks(spark, "abdc"), k=4, norm="none").first().distance == 1
+
+
+def test_methods_without_results_count_zero(spark):
+    results = spark.createDataFrame([("q0", "A", 1, "x"), ("q0", "A", 2, "y")], "qid string, method string, rank int, item string")
+    qrels = spark.createDataFrame([("q0", "x"), ("q1", "z")], "qid string, item string")
+    table = {(r.method, r.qid): r.relevant for r in measures.relevant_at_k(results, qrels, methods=["A", "B"]).collect()}
+    assert table == {("A", "q0"): 1, ("A", "q1"): 0, ("B", "q0"): 0, ("B", "q1"): 0}
+    rows = {(r.method, r.qid): (r.precision, r.recall, r.empty) for r in measures.precision_recall(results, qrels, 2, ["A", "B"]).collect()}
+    assert rows == {("A", "q0"): (0.5, 1.0, False), ("A", "q1"): (0.0, 0.0, True), ("B", "q0"): (0.0, 0.0, True), ("B", "q1"): (0.0, 0.0, True)}
+
+
+@pytest.mark.parametrize("m", [31, 32, 40])
+def test_many_keywords(spark, m):
+    words = [f"k{i}" for i in range(m)]
+    lists = spark.createDataFrame([(1, [1, i], w, 1.0) for i, w in enumerate(words)] + [(2, [2, i], w, 1.0) for i, w in enumerate(words[1:])], "doc_id long, dewey array<long>, keyword string, ns double")
+    got = S.evaluate(lists, {"q": words}, P).collect()
+    assert [(r.doc_id, r.node, r.score) for r in got] == [(1, [1], m * 0.5)]
+
+
+def test_too_many_keywords():
+    with pytest.raises(ValueError):
+        S.parse({"q": [f"k{i}" for i in range(63)]})

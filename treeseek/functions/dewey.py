@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
@@ -48,6 +50,15 @@ def distance(a: Column, b: Column) -> Column:
     return F.size(a) + F.size(b) - 2 * F.size(lca(a, b))
 
 
+@F.udtf(returnType="depth int, node string")
+class Ancestors:
+    """Table function: a Dewey id's prefixes, root first, itself included."""
+
+    def eval(self, dewey: list[int]) -> Iterator[tuple[int, str]]:
+        for k in range(1, len(dewey) + 1):
+            yield k, ".".join(map(str, dewey[:k]))
+
+
 def register_sql(spark: SparkSession) -> None:
     """SQL functions that the optimizer inlines."""
     for sql in (

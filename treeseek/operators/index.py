@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import ir
@@ -119,11 +119,54 @@ def scan_factored(spark: SparkSession, path: str, keywords: list[str], p: Params
     return combined(rows, p.ns_agg)
 
 
-def manifest(spark: SparkSession, path: str) -> dict:
-    return spark.read.json(f"{path}/manifest").first().asDict()
+def manifest(spark: SparkSession, path: str, part: str = "manifest") -> dict:
+    return spark.read.json(f"{path}/{part}").first().asDict()
+
+
+def write_statistics(nodes: DataFrame, path: str, p: Params) -> None:
+    """Statistics of a version of an index: ``df`` of each keyword as Parquet; units, mean length and keywords beside the manifest.
+
+    Scores of later batches may use them until a compaction writes them anew.
+    """
+    units = with_tokens(nodes, p.stem).select(*IDS, "tokens")
+    counts, n, average = ir.counted(units, IDS, None)
+    df = counts.groupBy("keyword").agg(F.count("*").alias("df"))
+    df.write.mode("overwrite").parquet(f"{path}/df")
+    keywords = nodes.sparkSession.read.schema("keyword string, df long").parquet(f"{path}/df").count()
+    spark = nodes.sparkSession
+    spark.createDataFrame([(n, average, keywords)], "units long, mean_length double, keywords long").write.mode("overwrite").json(f"{path}/statistics")
+
+
+def with_prior(lists: DataFrame, prior: Column) -> DataFrame:
+    """Posting lists whose scores are multiplied by a node's prior (a column of ``doc_id`` and ``dewey``), at most 1."""
+    return lists.withColumn("ns", F.least(F.col("ns") * prior, F.lit(1.0)))
+
+
+def list_counts(nodes: DataFrame) -> DataFrame:
+    """``keyword, n``: the length of the text list of every word."""
+    words = with_tokens(nodes).select(F.explode(F.array_distinct("tokens")).alias("keyword"))
+    return words.groupBy("keyword").agg(F.count("*").alias("n"))
 
 
 def postings_stats(index: DataFrame) -> DataFrame:
     """Lists, rows, and mean, median and largest rows of a list."""
     per = index.groupBy("keyword").agg(F.count("*").alias("n"))
     return per.agg(F.count("*").alias("keywords"), F.sum("n").alias("postings"), F.avg("n").alias("per_keyword"), F.max("n").alias("largest"))
+
+
+def list_lengths(nodes: DataFrame, graph: ConceptGraph | None, p: Params) -> DataFrame:
+    """``keyword, n``: the length of every word's posting list under a method, without making the lists.
+
+    A list holds the nodes with the word and those that cite a concept of its
+    map; nodes of both kinds are counted once.
+    """
+    with_word = with_tokens(nodes, p.stem).select(F.col("onto"), F.explode(F.array_distinct("tokens")).alias("keyword"))
+    by_word = with_word.groupBy("keyword", "onto.system", "onto.concept").agg(F.count("*").alias("own"))
+    if p.method == "text" or graph is None:
+        return by_word.groupBy("keyword").agg(F.sum("own").alias("n"))
+    cited = references(nodes).groupBy("system", "concept").agg(F.count("*").alias("all"))
+    reached = concept_map(graph, None, p).join(cited, ["system", "concept"]).select("keyword", "system", "concept", "all")
+    # a group of citing nodes counts whole where its concept is reached, else with the nodes that hold the word
+    rows = by_word.select("keyword", "system", "concept", "own", F.lit(0).cast("long").alias("all")).unionByName(reached.withColumn("own", F.lit(0).cast("long")))
+    groups = rows.groupBy("keyword", "system", "concept").agg(F.sum("own").alias("own"), F.max("all").alias("all"))
+    return groups.groupBy("keyword").agg(F.sum(F.greatest("own", "all")).alias("n"))

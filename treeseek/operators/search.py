@@ -12,9 +12,12 @@ from ..functions import dewey as D
 from ..functions.text import parse_keyword
 from ..params import Params
 from ..sources.ontology import ConceptGraph
-from .index import postings
+from .association import concept_map, origins
+from .index import postings, references, text_scores
 
 Queries = dict[str, list[str]]
+#: Keywords of a query are bits of a long.
+MOST_KEYWORDS = 62
 
 
 def parse(queries: Queries) -> tuple[Queries, dict[str, list[str]]]:
@@ -24,6 +27,8 @@ def parse(queries: Queries) -> tuple[Queries, dict[str, list[str]]]:
         own = list(dict.fromkeys(" ".join(parse_keyword(w)) for w in words))
         if not own or "" in own:
             raise ValueError(f"query {qid} has an empty keyword")
+        if len(own) > MOST_KEYWORDS:
+            raise ValueError(f"query {qid} has more than {MOST_KEYWORDS} keywords")
         out[qid] = own
         keywords |= {w: w.split(" ") for w in own}
     return out, keywords
@@ -38,7 +43,7 @@ def lifted(lists: DataFrame, queries: Queries, p: Params) -> DataFrame:
     spark, m = lists.sparkSession, max(map(len, queries.values()))
     table = spark.createDataFrame([(q, w, i, len(ws)) for q, ws in queries.items() for i, w in enumerate(ws)], "qid string, keyword string, pos int, m int")
     rows = lists.join(F.broadcast(table), "keyword").repartition("qid", "doc_id")
-    rows = rows.withColumn("mask", F.bit_or(F.expr("shiftleft(1, pos)")).over(Window.partitionBy("qid", "doc_id"))).where("mask = shiftleft(1, m) - 1")
+    rows = rows.withColumn("mask", F.bit_or(F.expr("shiftleft(1L, pos)")).over(Window.partitionBy("qid", "doc_id"))).where("mask = shiftleft(1L, m) - 1")
     up = rows.select("qid", "doc_id", "pos", "m", "ns", F.col("dewey").alias("full"), F.explode(D.prefixes(F.col("dewey"))).alias("node"))
     score = F.pow(F.lit(p.delta_doc), F.size("full") - F.size("node")) * F.col("ns")
     agg = F.max if p.node_agg == "max" else F.sum
@@ -145,16 +150,30 @@ def fragments(results: DataFrame, nodes: DataFrame) -> DataFrame:
     )
 
 
-def explain(results: DataFrame, lists: DataFrame, queries: Queries, p: Params) -> DataFrame:
-    """For each result and keyword the witness: the node whose decayed score counted."""
+def explain(results: DataFrame, lists: DataFrame, queries: Queries, p: Params, nodes: DataFrame | None = None, graph: ConceptGraph | None = None) -> DataFrame:
+    """For each result and keyword the witness: the node whose decayed score counted.
+
+    With ``nodes`` and ``graph`` also where its score comes from: the concept it
+    cites, that concept's ``origin`` (the seed whose terms hold the keyword)
+    and the ``hops`` between; all null where the node's own text scores as high.
+    """
     queries, _ = parse(queries)
     table = lists.sparkSession.createDataFrame([(q, w) for q, ws in queries.items() for w in ws], "qid string, keyword string")
     inside = results.select("qid", "rank", "doc_id", "node").join(lists.join(F.broadcast(table), "keyword"), ["qid", "doc_id"]).where(D.is_prefix(F.col("node"), F.col("dewey")))
     given = F.round(F.pow(F.lit(p.delta_doc), F.size("dewey") - F.size("node")) * F.col("ns"), 6)
     best = F.min_by(F.struct("dewey", "ns"), F.struct((-given).alias("s"), F.col("dewey")))
-    return inside.groupBy("qid", "rank", "doc_id", "node", "keyword").agg(best.alias("w"), F.max(given).alias("given")).select(
+    found = inside.groupBy("qid", "rank", "doc_id", "node", "keyword").agg(best.alias("w"), F.max(given).alias("given")).select(
         "qid", "rank", "doc_id", "node", "keyword", F.col("w.dewey").alias("witness"), F.round("w.ns", 6).alias("ns"), "given"
     )
+    if nodes is None or graph is None:
+        return found
+    _, keywords = parse(queries)
+    cited = references(nodes).withColumnRenamed("dewey", "witness")
+    sources = origins(graph, keywords, p).select("keyword", "system", "concept", F.round("cs", 6).alias("cs"), "origin", "hops")
+    reached = found.join(cited, ["doc_id", "witness"], "left").join(sources, ["keyword", "system", "concept"], "left")
+    own = text_scores(nodes, keywords, p).select("doc_id", F.col("dewey").alias("witness"), "keyword", F.round("irs", 6).alias("irs"))
+    by_concept = (F.col("cs") == F.col("ns")) & (F.coalesce("irs", F.lit(0.0)) < F.col("ns"))
+    return reached.join(own, ["doc_id", "witness", "keyword"], "left").select(*found.columns, *[F.when(by_concept, F.col(c)).alias(c) for c in ("concept", "origin", "hops")])
 
 
 class Engine:
@@ -165,3 +184,12 @@ class Engine:
 
     def search(self, query: list[str], **changes) -> DataFrame:
         return search(self.nodes, self.graph, query, self.p.but(**changes))
+
+    def register(self, name: str, keywords: dict[str, list[str]] | None = None) -> None:
+        """Views for SQL: ``<name>_nodes``, ``<name>_postings`` (of the keywords, or all words), and with a graph ``<name>_concepts``, ``<name>_edges`` and ``<name>_scores``."""
+        self.nodes.createOrReplaceTempView(f"{name}_nodes")
+        postings(self.nodes, self.graph, keywords, self.p).createOrReplaceTempView(f"{name}_postings")
+        if self.graph is not None:
+            self.graph.concepts.createOrReplaceTempView(f"{name}_concepts")
+            self.graph.edges.createOrReplaceTempView(f"{name}_edges")
+            concept_map(self.graph, keywords, self.p).createOrReplaceTempView(f"{name}_scores")

@@ -29,6 +29,9 @@ class Params:
     stem: str = "none"
     layout: str = "materialised"
     k: int = 10
+    vocab_hops: int = 2
+    p_kendall: float = 0.5
+    engine: str = "plan"
     max_rounds: int = 64
 
     def __post_init__(self):
@@ -36,6 +39,13 @@ class Params:
             raise ValueError(f"method must be one of {METHODS}")
         if not 0 < self.theta < 1:
             raise ValueError("theta must lie between 0 and 1")
+        for name in ("delta_onto", "delta_doc", "alpha", "p_kendall"):
+            if not 0 <= getattr(self, name) <= 1:
+                raise ValueError(f"{name} must lie between 0 and 1")
+        if self.k < 1:
+            raise ValueError("k must be at least 1")
+        if self.engine not in ("plan", "stack"):
+            raise ValueError("engine must be 'plan' or 'stack'")
         if self.strategy == "merged" and self.origin_agg != "max":
             raise ValueError("merged expansion is exact for max only; use strategy='per_seed'")
 

@@ -51,6 +51,35 @@ dlconcepts AS (SELECT c, name FROM concepts UNION ALL SELECT restr.c, 'exists '
 dlindeg AS (SELECT dst, count(DISTINCT src) AS n FROM dledges WHERE rel = 'is_a' GROUP BY dst)"""
 
 
+#: Speakers and languages under what they are, numbered in order of their names.
+SPEAKERS = """
+concepts AS (SELECT * FROM (VALUES (1, 'assistant'), (2, 'de'), (3, 'en'), (4, 'es'), (5, 'fr'), (6, 'language'), (7, 'participant'), (8, 'system'), (9, 'user')) AS v(c, name)),
+edges AS (SELECT a.c AS src, 'is_a' AS rel, b.c AS dst FROM concepts a JOIN concepts b ON (b.name = 'participant' AND a.name IN ('assistant', 'system', 'user')) OR (b.name = 'language' AND a.name IN ('de', 'en', 'es', 'fr'))),
+indeg AS (SELECT rel, dst, count(DISTINCT src) AS n FROM edges GROUP BY rel, dst)"""
+
+#: Conversations as trees whose turns cite their speaker.
+TALKS = """
+nodes AS (SELECT DISTINCT conv_id AS doc, [conv_id] AS p, 'conversation' AS txt, NULL::BIGINT AS onto FROM conversations
+  UNION ALL SELECT conv_id, [conv_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role, text) - 1], concat_ws(' ', role, text), CASE role WHEN 'assistant' THEN 1 WHEN 'system' THEN 8 WHEN 'user' THEN 9 END FROM conversations)"""
+
+#: Vectors under their label, each near the three most similar ones of its label.
+VECTORS = """
+vec AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings),
+sims AS (SELECT a.vec_id AS x, b.vec_id AS y, round(list_dot_product(a.e, b.e), 6) AS sim FROM vec a JOIN vec b ON a.label = b.label AND a.vec_id <> b.vec_id),
+near AS (SELECT x, y FROM sims QUALIFY row_number() OVER (PARTITION BY x ORDER BY sim DESC, y) <= 3),
+concepts AS (SELECT 100 + vec_id AS c, 'vector ' || vec_id AS name FROM embeddings UNION ALL SELECT DISTINCT label::BIGINT, 'label ' || label FROM embeddings),
+edges AS (SELECT 100 + vec_id AS src, 'is_a' AS rel, label::BIGINT AS dst FROM embeddings UNION ALL SELECT 100 + x, 'near', 100 + y FROM near),
+indeg AS (SELECT rel, dst, count(DISTINCT src) AS n FROM edges GROUP BY rel, dst)"""
+
+
+def both_graphs() -> str:
+    """Catalog and speakers as one collection."""
+    rename = lambda s, a: s.replace("concepts", f"{a}_concepts").replace("edges", f"{a}_edges").replace("indeg", f"{a}_indeg")
+    return rename(CATALOG, "catalog") + "," + rename(SPEAKERS, "speakers") + """,
+concepts AS (SELECT * FROM catalog_concepts UNION ALL SELECT * FROM speakers_concepts), edges AS (SELECT * FROM catalog_edges UNION ALL SELECT * FROM speakers_edges),
+indeg AS (SELECT rel, dst, count(DISTINCT src) AS n FROM edges GROUP BY rel, dst)"""
+
+
 def flow(method: str, delta: float = 0.5, alpha: float = 0.5) -> str:
     """CTE ``e(f, t, w)``."""
     isa = "SELECT dst AS f, src AS t, 1.0::DOUBLE AS w FROM {0} WHERE rel = 'is_a' UNION ALL SELECT src, {0}.dst, 1.0::DOUBLE / n FROM {0} JOIN {1} ON {0}.dst = {1}.dst {2} WHERE {0}.rel = 'is_a'"
@@ -100,12 +129,12 @@ cs(kid, seed, c, s, h) AS (SELECT kid, c, c, irs, 0 FROM cirs WHERE irs > {theta
 m AS (SELECT kid, c, {COMBINED[agg]} AS s FROM (SELECT kid, seed, c, max(s) AS s FROM cs GROUP BY kid, seed, c) GROUP BY kid, c)"""
 
 
-def scores(method: str, keywords: list[str], trees: str = STAR, ns_agg: str = "max", **how) -> str:
+def scores(method: str, keywords: list[str], trees: str = STAR, ns_agg: str = "max", graph: str = CATALOG, **how) -> str:
     """CTEs to ``ns(doc, p, kid, ns)``."""
     head = f"WITH RECURSIVE {trees},\n{keyword_table(keywords)},{relevance('n', 'nodes', 'doc, p', 'txt')}"
     if method == "text":
         return head + ",\nns AS (SELECT doc, p, kid, irs AS ns FROM nirs)"
-    return head + f",{CATALOG},\n{concept_map(method, **how)},\nns AS (SELECT doc, p, kid, {COMBINED[ns_agg]} AS ns FROM (SELECT doc, p, kid, irs AS s FROM nirs UNION ALL SELECT doc, p, kid, s FROM nodes JOIN m ON onto = c) GROUP BY doc, p, kid)"
+    return head + f",{graph},\n{concept_map(method, **how)},\nns AS (SELECT doc, p, kid, {COMBINED[ns_agg]} AS ns FROM (SELECT doc, p, kid, irs AS s FROM nirs UNION ALL SELECT doc, p, kid, s FROM nodes JOIN m ON onto = c) GROUP BY doc, p, kid)"
 
 
 def covering(method: str, queries: dict[str, list[str]], delta: float = 0.5, node_agg: str = "max", query_agg: str = "sum", **how) -> str:
@@ -134,8 +163,9 @@ def top(method: str, queries: dict[str, list[str]], k: int = 10, **how) -> str:
     return covering(method, queries, **how) + f"\nSELECT q AS qid, '{method}' AS method, r AS rank, doc AS doc_id, {dotted('a')} AS node, score FROM {ranked(k=k)}"
 
 
-def kendall(lists: str, names: list[str], penalty: float = 0.5) -> str:
+def kendall(lists: str, names: list[str], penalty: float = 0.5, norm: str = "theoretical") -> str:
     """Mean top-k distance of each pair of names; ``lists`` gives ``method, qid, node, rank``. An absent item ranks behind all."""
+    mean = "round(avg(CASE WHEN most > 0 THEN raw / most ELSE 0 END), 6)" if norm == "theoretical" else "round(round(avg(raw), 6) / max(round(avg(raw), 6)) OVER (), 6)"
     order = ", ".join(f"('{n}', {i})" for i, n in enumerate(names))
     return f"""WITH r AS ({lists}), o AS (SELECT * FROM (VALUES {order}) AS v(name, i)), mm AS (SELECT x.name AS ma, y.name AS mb FROM o x JOIN o y ON x.i < y.i),
 u AS (SELECT DISTINCT ma, mb, qid, node FROM mm JOIN r ON method = ma OR method = mb),
@@ -144,4 +174,4 @@ w AS (SELECT p.ma, p.mb, p.qid, sum(CASE WHEN (p.ra = 1000000 AND q.ra = 1000000
   FROM v p JOIN v q ON p.ma = q.ma AND p.mb = q.mb AND p.qid = q.qid AND p.node < q.node GROUP BY ALL),
 z AS (SELECT ma, mb, qid, count(*) FILTER (ra < 1000000)::DOUBLE AS na, count(*) FILTER (rb < 1000000)::DOUBLE AS nb FROM v GROUP BY ALL),
 l AS (SELECT z.*, coalesce(raw, 0) AS raw, na * nb + {penalty} * (na * (na - 1) / 2 + nb * (nb - 1) / 2) AS most FROM z LEFT JOIN w ON z.ma = w.ma AND z.mb = w.mb AND z.qid = w.qid)
-SELECT ma AS method_a, mb AS method_b, round(avg(CASE WHEN most > 0 THEN raw / most ELSE 0 END), 6) AS distance, count(*) AS queries FROM l GROUP BY ma, mb"""
+SELECT ma AS method_a, mb AS method_b, {mean} AS distance, count(*) AS queries FROM l GROUP BY ma, mb"""

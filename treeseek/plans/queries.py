@@ -380,25 +380,99 @@ def kendall_matrix(t):
     return measures.kendall_matrix(X.all_methods(t, X.W8, P.but(k=20)), list(X.METHODS))
 
 
-_UNION = "\nUNION ALL\n".join(f"SELECT * FROM ({O.top(m, {q: X.W[q] for q in ('w6', 'w7')}, 5)})" for m in X.METHODS)
-_QRELS = f"""SELECT 'w7' AS qid, c || '.' || i || '.' || j || '.0' AS node FROM (WITH {O.STAR} SELECT * FROM ful) f JOIN part ON f.l_partkey = p_partkey WHERE p_type = 'ECONOMY' AND part.p_name LIKE '% ring'
-    UNION ALL SELECT 'w6', cast(c_custkey AS VARCHAR) FROM customer WHERE c_nationkey = 3 AND c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT')"""
+_UNION = "\nUNION ALL\n".join(f"SELECT * FROM ({O.top(m, X.W, 5)})" for m in X.METHODS)
+_GRID = f"ms AS (SELECT unnest({list(X.METHODS)}) AS method), qs AS (SELECT qid, count(*) AS n FROM g GROUP BY qid)"
+_QRELS = f"""SELECT DISTINCT qid, node FROM (WITH {O.STAR}, sold AS (SELECT c, i, j, c || '.' || i AS ord, c || '.' || i || '.' || j AS line, p_type, part.p_name AS name, p_brand, s_nationkey, r_name
+      FROM ful JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey),
+    late AS (SELECT c, i FROM ord WHERE o_orderpriority = '1-URGENT')
+    SELECT 'w1a' AS qid, ord AS node FROM sold WHERE name LIKE '% widget' AND (c, i) IN (SELECT (c, i) FROM late)
+    UNION ALL SELECT 'w1b', c::VARCHAR FROM sold JOIN customer ON c = c_custkey WHERE name LIKE '% gear' AND c_mktsegment = 'BUILDING'
+    UNION ALL SELECT 'w2', c::VARCHAR FROM sold JOIN customer ON c = c_custkey WHERE name = 'red widget' AND c_mktsegment = 'FURNITURE'
+    UNION ALL SELECT 'w3', line FROM sold WHERE p_brand = 'Brand#7' AND r_name = 'ASIA'
+    UNION ALL SELECT 'w4', line FROM sold WHERE p_type = 'PROMO' AND s_nationkey = 3
+    UNION ALL SELECT 'w5', line FROM sold WHERE s_nationkey = 3
+    UNION ALL SELECT 'w6', c_custkey::VARCHAR FROM customer WHERE c_nationkey = 3 AND c_custkey IN (SELECT c FROM late)
+    UNION ALL SELECT 'w7', line || '.0' FROM sold WHERE p_type = 'ECONOMY' AND name LIKE '% ring')"""
 
 
-@query("relevant_at5", f"WITH r AS ({_UNION}), g AS ({_QRELS}), ms AS (SELECT DISTINCT method FROM r), qs AS (SELECT DISTINCT qid FROM g)\nSELECT ms.method, qs.qid, coalesce((SELECT count(*) FROM r JOIN g USING (qid, node) WHERE r.method = ms.method AND r.qid = qs.qid), 0) AS relevant FROM ms, qs")
+def _top5(t):
+    return X.all_methods(t, X.W, P.but(k=5))
+
+
+@query(
+    "relevant_at5",
+    f"WITH r AS ({_UNION}), g AS ({_QRELS}), {_GRID}\nSELECT ms.method, qs.qid, least(5, (SELECT count(*) FROM r JOIN g USING (qid, node) WHERE r.method = ms.method AND r.qid = qs.qid)) AS relevant FROM ms, qs",
+)
 def relevant_at5(t):
-    found = X.all_methods(t, {q: X.W[q] for q in ("w6", "w7")}, P.but(k=5))
-    return measures.relevant_at_k(found, X.qrels(t))
+    """Relevant ones among the first five of each method, for all judged queries, zeros included."""
+    return measures.relevant_at_k(_top5(t), X.qrels(t), methods=X.METHODS)
 
 
-@query("precision_recall", f"WITH r AS ({_UNION}), g AS ({_QRELS}) SELECT method, r.qid, round(count(g.node) / count(*), 6) AS precision, round(count(g.node) / any_value(n), 6) AS recall FROM r LEFT JOIN g ON r.qid = g.qid AND r.node = g.node JOIN (SELECT qid, count(*) AS n FROM g GROUP BY qid) c ON c.qid = r.qid GROUP BY method, r.qid")
+@query(
+    "relevant_means",
+    f"WITH r AS ({_UNION}), g AS ({_QRELS}), {_GRID}, c AS (SELECT ms.method, qs.qid, least(5, (SELECT count(*) FROM r JOIN g USING (qid, node) WHERE r.method = ms.method AND r.qid = qs.qid)) AS relevant FROM ms, qs)\nSELECT method, count(*) AS queries, round(avg(relevant), 6) AS mean FROM c GROUP BY method",
+)
+def relevant_means(t):
+    """Mean of the counts of ``relevant_at5`` over the judged queries."""
+    return measures.relevant_at_k(_top5(t), X.qrels(t), methods=X.METHODS).groupBy("method").agg(F.count("*").alias("queries"), F.round(F.avg("relevant"), 6).alias("mean"))
+
+
+@query(
+    "precision_recall",
+    f"""WITH r AS ({_UNION}), g AS ({_QRELS}), {_GRID}, h AS (SELECT ms.method, qs.qid, qs.n, (SELECT count(*) FROM r WHERE r.method = ms.method AND r.qid = qs.qid) AS found,
+      (SELECT count(*) FROM r JOIN g USING (qid, node) WHERE r.method = ms.method AND r.qid = qs.qid) AS tp FROM ms, qs)
+    SELECT method, qid, CASE WHEN found = 0 THEN 0 ELSE round(tp / found, 6) END AS precision, round(tp / n, 6) AS recall, found = 0 AS empty FROM h""",
+)
 def precision_recall(t):
-    return measures.precision_recall(X.all_methods(t, {q: X.W[q] for q in ("w6", "w7")}, P.but(k=5)), X.qrels(t), 5)
+    return measures.precision_recall(_top5(t), X.qrels(t), 5, X.METHODS)
 
 
 @query("method_overlap", f"WITH r AS ({_UNION}) SELECT a.method AS method_a, b.method AS method_b, count(*) AS common FROM r a JOIN r b ON a.qid = b.qid AND a.node = b.node AND a.method < b.method GROUP BY ALL")
 def method_overlap(t):
-    return measures.overlap(X.all_methods(t, {q: X.W[q] for q in ("w6", "w7")}, P.but(k=5)))
+    return measures.overlap(_top5(t))
+
+
+@query(
+    "method_unique",
+    f"WITH r AS ({_UNION}), ms AS (SELECT unnest({list(X.METHODS)}) AS method) SELECT method, (SELECT count(*) FROM r WHERE r.method = ms.method) AS results, (SELECT count(*) FROM r WHERE r.method = ms.method AND NOT EXISTS (SELECT 1 FROM r o WHERE o.qid = r.qid AND o.node = r.node AND o.method <> r.method)) AS only FROM ms",
+)
+def method_unique(t):
+    """Results among the first five that one method alone gives."""
+    return measures.unique_results(_top5(t), X.METHODS)
+
+
+@query(
+    "kendall_max_pair",
+    O.kendall(" UNION ALL ".join(f"SELECT method, qid, node, rank FROM ({O.top(m, X.W8, 20)})" for m in X.METHODS), list(X.METHODS), norm="max_pair"),
+)
+def kendall_max_pair(t):
+    """Mean raw distances of the first 20 results, divided by that of the pair that is farthest apart."""
+    return measures.kendall_matrix(X.all_methods(t, X.W8, P.but(k=20)), list(X.METHODS), norm="max_pair")
+
+
+_WHY = {q: X.W[q] for q in ("w4", "w7")}
+
+
+@query(
+    "explain_origins",
+    O.covering("roles", _WHY)
+    + f""",
+os(kid, seed, c, s, h) AS (SELECT kid, c, c, irs, 0 FROM cirs WHERE irs > 0.1 UNION SELECT kid, seed, t, s * w, h + 1 FROM os JOIN e ON c = f WHERE s * w > 0.1 AND h < 10),
+ob AS (SELECT kid, c, seed, max(s) AS s, arg_min(h, (-round(s, 9), h)) AS h FROM os GROUP BY kid, c, seed),
+og AS (SELECT kid, c, max(s) AS s, arg_min(seed, (-round(s, 9), h, seed)) AS origin, arg_min(h, (-round(s, 9), h, seed)) AS hops FROM ob GROUP BY kid, c),
+hit AS (SELECT q, r, doc, a, kid, p, round(ns, 6) AS ns, round(pow(0.5, len(p) - len(a)) * ns, 6) AS given FROM {O.ranked(k=5)} JOIN qk USING (q) JOIN ns USING (kid, doc) WHERE p[1:len(a)] = a),
+wit AS (SELECT * FROM hit QUALIFY row_number() OVER (PARTITION BY q, r, kid ORDER BY given DESC, p) = 1),
+why AS (SELECT wit.*, onto, origin, hops, round(og.s, 6) = ns AND coalesce(round(irs, 6), 0) < ns AS via FROM wit JOIN nodes n ON n.doc = wit.doc AND n.p = wit.p LEFT JOIN og ON og.kid = wit.kid AND og.c = onto LEFT JOIN nirs ON nirs.doc = wit.doc AND nirs.p = wit.p AND nirs.kid = wit.kid)
+SELECT q AS qid, r AS rank, kid AS keyword, {O.dotted('p')} AS witness, ns, given, coalesce(CASE WHEN via THEN onto END, -1) AS concept, coalesce(CASE WHEN via THEN origin END, -1) AS origin, coalesce(CASE WHEN via THEN hops END, -1) AS hops FROM why""",
+)
+def explain_origins(t):
+    """Why the first results came up: each keyword's witness, the concept it cites, the concept whose terms hold the keyword, and the steps between."""
+    nodes, graph = X.cut(trees.from_star(t)), _kept(ontology.catalog(t))
+    own, keywords = S.parse(_WHY)
+    lists = X.cut(index.postings(nodes, graph, keywords, P))
+    found = S.explain(S.ranked(S.evaluate(lists, own, P), 5), lists, own, P, nodes, graph)
+    none = lambda c: F.coalesce(c, F.lit(-1)).cast("long").alias(c)
+    return found.select("qid", F.col("rank").cast("long").alias("rank"), "keyword", D.as_text(F.col("witness")).alias("witness"), "ns", "given", none("concept"), none("origin"), none("hops"))
 
 
 for _theta in (0.05, 0.2, 0.4):
@@ -464,6 +538,51 @@ def index_cost(t):
     return out
 
 
+def _lengths_sql(method: str) -> str:
+    """Lengths of all words' lists from the definitions: words of nodes, and nodes that cite a concept of the word's map."""
+    reach = f"""{O.flow(method) if method != "text" else ""},
+    cw AS (SELECT c, w, count(*)::DOUBLE AS tf, any_value(len)::DOUBLE AS len FROM (SELECT c, len(t) AS len, unnest(t) AS w FROM ct) GROUP BY c, w), st AS (SELECT count(*)::DOUBLE AS n, avg(len(t)) AS a FROM ct),
+    df AS (SELECT w, count(*)::DOUBLE AS df FROM cw GROUP BY w), raw AS (SELECT c, w, ln(1 + (n - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * len / a)) AS s FROM cw JOIN df USING (w), st),
+    seed AS (SELECT c, w, s / max(s) OVER (PARTITION BY w) AS s FROM raw),
+    cs(w, c, s, h) AS (SELECT w, c, s, 0 FROM seed WHERE s > 0.1 UNION SELECT cs.w, t, s * e.w, h + 1 FROM cs JOIN e ON c = f WHERE s * e.w > 0.1 AND h < {3 if method == "graph" else 10}),
+    m AS (SELECT DISTINCT w, c FROM cs), refs AS (SELECT onto, count(*) AS n FROM nodes WHERE onto IS NOT NULL GROUP BY onto),
+    held AS (SELECT w, n FROM m JOIN refs ON c = onto UNION ALL SELECT w, count(*) FROM tw WHERE onto IS NULL OR (w, onto) NOT IN (SELECT (w, c) FROM m) GROUP BY w)"""
+    held = reach if method != "text" else "held AS (SELECT w, count(*) AS n FROM tw GROUP BY w)"
+    return f"""SELECT '{method}' AS method, count(*) AS keywords, sum(n)::BIGINT AS postings, round(avg(n), 4) AS mean, quantile_disc(n, 0.5)::BIGINT AS median, quantile_disc(n, 0.99)::BIGINT AS p99 FROM (
+    WITH RECURSIVE {O.STAR}, {O.CATALOG}, tw AS (SELECT DISTINCT doc, p, onto, unnest(regexp_extract_all(lower(txt), {O.WORDS})) AS w FROM nodes),
+    ct AS (SELECT c, regexp_extract_all(lower(name), {O.WORDS}) AS t FROM concepts), {held} SELECT w, sum(n) AS n FROM held GROUP BY w)"""
+
+
+@query("list_cost", " UNION ALL ".join(_lengths_sql(m) for m in X.METHODS))
+def list_cost(t):
+    """Lists of every word of the records and the concepts' terms: how many, postings, mean, median and 99th percentile of their lengths, for each method."""
+    nodes, graph, out = X.cut(trees.from_star(t)), _kept(ontology.catalog(t)), None
+    at = lambda q, name: F.expr(f"percentile_disc({q}) within group (order by n)").cast("long").alias(name)
+    for m in X.METHODS:
+        n = index.list_lengths(nodes, graph, P.but(method=m))
+        one = n.agg(F.count("*").alias("keywords"), F.sum("n").alias("postings"), F.round(F.avg("n"), 4).alias("mean"), at(0.5, "median"), at(0.99, "p99")).select(F.lit(m).alias("method"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("creation_times")
+def creation_times(t):
+    """For each method the milliseconds a keyword to make and store the lists of ``COST_WORDS``, the concept map aside, and bytes a keyword and a posting."""
+    from ..cluster import scratch
+
+    nodes, graph, rows = X.cut(trees.from_star(t)), _kept(ontology.catalog(t)), []
+    keywords = _keywords(*COST_WORDS)
+    for m in X.METHODS:
+        p, path, watch = P.but(method=m), scratch(t.spark, f"creation-{m}"), measures.Stopwatch()
+        reached = None if m == "text" else watch.time("map", lambda p=p: X.cut(association.concept_map(graph, keywords, p)))
+        lists = index.combined(index.node_scores(nodes, index.text_scores(nodes, keywords, p), reached, p), p.ns_agg)
+        watch.time("lists", lambda lists=lists, path=path, p=p: index.write(lists, path, p))
+        n = t.spark.read.parquet(f"{path}/postings").count()
+        size = measures.index_bytes(t.spark, f"{path}/postings")
+        rows.append((m, len(keywords), 1000 * watch.seconds["lists"] / len(keywords), 1000 * watch.seconds.get("map", 0.0) / len(keywords), n, size / len(keywords), size / max(n, 1)))
+    return t.spark.createDataFrame(rows, "method string, keywords int, list_ms double, map_ms double, postings long, bytes_per_keyword double, bytes_per_posting double")
+
+
 # variants of scores and aggregates, other corpora, sweeps and stored layouts
 
 for _agg in ("sum_clip", "noisy_or"):
@@ -491,6 +610,40 @@ def thread_search(t):
     return found.select("qid", F.lit("text").alias("method"), F.col("rank").cast("long").alias("rank"), "doc_id", D.as_text(F.col("node")).alias("node"), "score")
 
 
+SPOKEN = {"any": ["participant", "system"], "asked": ["participant", "und"]}
+
+
+@query("thread_concepts", O.top("taxo", SPOKEN, trees=O.TALKS, graph=O.SPEAKERS))
+def thread_concepts(t):
+    """Conversations whose turns cite their speakers: 'participant' stands in no text and is reached through the graph."""
+    graph = ontology.speakers(t)
+    found = S.search_many(trees.from_threads(t, graph), graph, SPOKEN, P.but(method="taxo"))
+    return found.select("qid", F.lit("taxo").alias("method"), F.col("rank").cast("long").alias("rank"), "doc_id", D.as_text(F.col("node")).alias("node"), "score")
+
+
+@query("two_systems", f"WITH RECURSIVE {O.both_graphs()},\n{O.keyword_table(['participant', 'economy'])},\n{O.concept_map('taxo')}\nSELECT CASE WHEN c < 100 THEN 'speakers' ELSE 'catalog' END AS system, kid AS keyword, c AS concept, round(s, 6) AS cs FROM m")
+def two_systems(t):
+    """One map over two graphs: each score belongs to the system whose concept it is."""
+    graph = ontology.catalog(t).union(ontology.speakers(t))
+    found = association.concept_map(graph, _keywords("participant", "economy"), P.but(method="taxo"))
+    return found.select("system", "keyword", "concept", F.round("cs", 6).alias("cs"))
+
+
+for _m in ("graph", "roles"):
+    query(f"vector_map_{_m}", f"WITH RECURSIVE {O.VECTORS},\n{O.keyword_table(['label 3'])},\n{O.concept_map(_m)}\nSELECT kid AS keyword, c AS concept, round(s, 6) AS cs FROM m")(
+        lambda t, m=_m: association.concept_map(ontology.vectors(t), _keywords("label 3"), P.but(method=m)).select("keyword", "concept", F.round("cs", 6).alias("cs"))
+    )
+
+
+@query("page_concepts")
+def page_concepts(t):
+    """Web pages whose links cite navigation words under the page's language: the language is named in no link's text."""
+    nodes = X.cut(trees.from_html(t))
+    graph = _kept(ontology.lexicon(t, nodes))
+    found = S.search_many(ontology.cite_lexicon(nodes), graph, {"german": ["lang de", "h1"], "english": ["lang en", "p"]}, P.but(method="taxo"))
+    return found.select("qid", F.col("rank").cast("long").alias("rank"), "doc_id", D.as_text(F.col("node")).alias("node"), "score")
+
+
 @query("line_search", O.top("text", PROSE, trees=LINES))
 def line_search(t):
     """Documents as trees of lines, by text."""

@@ -125,10 +125,20 @@ def vectors(t: Tables, most: int = 3) -> ConceptGraph:
     return ConceptGraph(concepts, edges)
 
 
+def _link_word() -> Column:
+    return F.lower(F.regexp_replace("text", "^a (href \\S* )?", ""))
+
+
+def cite_lexicon(nodes: DataFrame) -> DataFrame:
+    """Pages' nodes whose links cite the concept of their word."""
+    cited = F.struct(F.lit("lexicon").alias("system"), F.abs(F.xxhash64(_link_word())).alias("concept"))
+    return nodes.withColumn("onto", F.when(F.col("tag") == "a", cited).otherwise(F.col("onto")))
+
+
 def lexicon(t: Tables, nodes: DataFrame) -> ConceptGraph:
     """Navigation words of pages as concepts under their page's language."""
     lang = nodes.where("tag = 'html'").select("doc_id", F.element_at("attrs", "lang").alias("lang")).where("lang is not null")
-    words = nodes.where("tag = 'a'").select("doc_id", F.lower(F.regexp_replace("text", "^a (href \\S* )?", "")).alias("word")).join(lang, "doc_id").select("word", "lang").distinct()
+    words = nodes.where("tag = 'a'").select("doc_id", _link_word().alias("word")).join(lang, "doc_id").select("word", "lang").distinct()
     names = words.select(F.col("word").alias("name")).union(lang.select(F.concat(F.lit("lang "), "lang"))).distinct()
     numbered = names.withColumn("concept", F.abs(F.xxhash64("name")))
     system = F.lit("lexicon").alias("system")

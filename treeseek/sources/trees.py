@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import EXCLUDED, code_ref, node_text, tokens
-from .ontology import NATION, PART, SUPPLIER, concept_id
+from .ontology import NATION, PART, SUPPLIER, ConceptGraph, concept_id
 from .tables import Tables
 
 ITEM_ORDER = ["l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
@@ -60,11 +60,15 @@ def from_lines(t: Tables) -> DataFrame:
     return roots.unionByName(children)
 
 
-def from_threads(t: Tables) -> DataFrame:
-    """One tree for each conversation; children are its turns by rank."""
+def from_threads(t: Tables, speakers: ConceptGraph | None = None) -> DataFrame:
+    """One tree for each conversation; children are its turns by rank. With a graph of speakers a turn cites the concept of its role."""
     ranked = t.conversations.withColumn("i", F.row_number().over(Window.partitionBy("conv_id").orderBy("turn", "role", "text")) - 1)
     roots = t.conversations.select("conv_id").distinct().select(_node("conv_id", ["conv_id"], "conversation", F.lit("conversation"), _onto(None)).alias("n")).select("n.*")
     turns = ranked.select(_node("conv_id", ["conv_id", "i"], "turn", F.concat_ws(" ", "role", "text"), _onto(None)).alias("n")).select("n.*")
+    if speakers is not None:
+        who = speakers.concepts.select(F.col("name").alias("__role"), F.struct("system", "concept").alias("__onto"))
+        cited = turns.withColumn("__role", F.split("text", " ")[0]).join(F.broadcast(who), "__role", "left")
+        turns = cited.withColumn("onto", F.col("__onto")).select(*roots.columns)
     return roots.unionByName(turns)
 
 
