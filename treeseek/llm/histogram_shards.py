@@ -8,8 +8,9 @@ splitter are within tolerance of its target. Rows that share one key are cut
 by their row number. Then the rows move once, to the range they belong to.
 
 Defined results: a null text has size 1 and checksum 0; null keys sort first;
-equal keys keep the order of their row numbers; an empty table gives no rows.
-Extra columns are kept by :func:`place`.
+equal keys keep the order of their row numbers, repeated rows each have a place;
+an empty table gives no rows. Extra columns are kept; those named ``size``,
+``shard`` or ``slot`` come back as ``<name>_in``.
 """
 
 from __future__ import annotations
@@ -20,9 +21,12 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .cluster import stored
+from .rows import MARK, numbered
 
 _LEAST = -(1 << 63)
 BINS = 1024
+#: At most about this many counts reach the driver in a round.
+MOST_COUNTS = 1 << 17
 
 
 def size_of(text: Column) -> Column:
@@ -80,9 +84,10 @@ def _narrow(rows: DataFrame, axis: str, goals: list[int], low: int, high: int, b
     open_ = [(low, high, base, sorted(set(goals)))]
     while open_:
         todo: dict[tuple[int, int, int], list[int]] = {}
-        counted = _count(rows, axis, [(a, b) for a, b, _, _ in open_], bins)
+        each = max(8, min(bins, MOST_COUNTS // len(open_)))
+        counted = _count(rows, axis, [(a, b) for a, b, _, _ in open_], each)
         for (a, b, under, want), counts in zip(open_, counted, strict=True):
-            width = max(1, -(-(b - a + 1) // bins))
+            width = max(1, -(-(b - a + 1) // each))
             edges, total = [(a, under)], under
             for k in sorted(counts):
                 if a + k * width > edges[-1][0]:
@@ -158,8 +163,10 @@ def place(rows: DataFrame, cuts: list[Splitter], ranges: int, shards: int) -> Da
 
 
 def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with ``key`` (null id: least), ``row_no`` and ``size``."""
-    return docs.withColumns({"key": F.coalesce(F.col(doc_id).cast("long"), F.lit(_LEAST + 1)), "row_no": F.monotonically_increasing_id(), "size": size_of(F.col(text))})
+    """``key`` (null id: least), ``row_no``, ``size`` and ``row`` (all columns of ``docs``) for every row."""
+    rows = numbered(docs)
+    key = F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(_LEAST + 1))
+    return rows.select(key.alias("key"), F.col(MARK).alias("row_no"), size_of(F.col(f"`{text}`")).alias("size"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
 
 
 def shard(docs: DataFrame, shards: int = 8, tolerance: float = 0.01, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -169,7 +176,9 @@ def shard(docs: DataFrame, shards: int = 8, tolerance: float = 0.01, doc_id: str
     slim = stored(rows.select("key", "row_no", "size"), "sizes")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     ranges = shards * max(1, -(-min(parts, 4096) // shards))
-    return place(rows, splitters(slim, ranges, tolerance), ranges, shards).drop("key", "row_no")
+    placed = place(rows, splitters(slim, ranges, tolerance), ranges, shards)
+    own = [F.col("row").getField(c).alias(f"{c}_in" if c.lower() in ("size", "shard", "slot") else c) for c in docs.columns]
+    return placed.select(*own, "size", "shard", "slot")
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = 8, **how) -> DataFrame:

@@ -26,6 +26,7 @@ table gives a file without blocks. A block that fails a checksum raises.
 
 from __future__ import annotations
 
+import itertools
 import json
 import struct
 import zlib
@@ -41,20 +42,22 @@ from . import histogram_shards
 from .cluster import stored
 
 BLOCK = 4096
-LANES = 2048
+LANES = 2560
+#: A part of a token file has about this much text, but there are never more than this many parts.
+PART_BYTES, MOST_PARTS = 24 << 20, 1 << 14
 MAGIC = b"TKRD"
 _U = np.uint64
 _UNIT = 12  # weights are parts of 2**12
 _TOTAL = 13  # frequencies are parts of 2**13
 _SHIFT = _U(_UNIT + _TOTAL)
 _LEVELS = 8
-_HASH = 12
+_HASH = 11
 _GROWTH = 32
 _RATE = 5
 _LOW = _U((1 << 32) - 1)
+_LAST = _U((1 << _UNIT + _TOTAL) - 1)
 _START = (np.array([1, 2, 4, 6, 8, 10, 12, 13]) << (_UNIT - 4)).astype(np.int32)
-#: Where a weight goes after a miss and after a hit; it stays within 64 and 4032.
-_GAIN = np.array([64, 4032 + (1 << 5) - 1], dtype=np.int32)
+_ENDS, _STATES = (np.int32(4032 + 31), np.int32(64)), (np.int64(8), np.int64(0))
 #: How a guess's level of confidence moves after a miss (first) and after a hit.
 _MOVE = np.array([0, 0, -1, -2, -2, -3, -3, -4, 1, 1, 1, 1, 1, 1, 1, 0], dtype=np.int16)
 #: Steps at which frequencies are brought up to date, besides every 1024th.
@@ -71,15 +74,17 @@ class _Lanes:
     def __init__(self, lengths: np.ndarray, alphabets: list[np.ndarray], decoding: bool):
         n = len(lengths)
         self.lengths, self.decoding = lengths, decoding
-        self.k = max((len(a) for a in alphabets), default=1)
-        if self.k > 1 << 12:
-            raise ValueError("a block has too many different ids")
         self.size = np.array([len(a) for a in alphabets], dtype=np.int64)
+        if n and self.size.max() > 1 << 12:
+            raise ValueError("a block has too many different ids")
         self.lane = np.arange(n, dtype=np.int64)
-        self.counts = np.zeros((n, self.k), dtype=np.int32)
-        self.share = np.zeros(n * self.k, dtype=np.int32)
+        self.base = np.concatenate([[0], np.cumsum(self.size)])  # of each lane's symbols among those of all
+        every = int(self.base[-1])
+        self.counts = np.zeros(every, dtype=np.int32)
+        self.share = np.zeros(every, dtype=np.int32)
         self.slot = np.zeros(n << _TOTAL if decoding else 0, dtype=np.int16)
-        self.guess1 = np.zeros(n * self.k, dtype=np.int16)
+        self.place = (np.arange(every) - np.repeat(self.base[:-1], self.size)).astype(np.int16)
+        self.guess1 = np.zeros(every, dtype=np.int16)
         self.guess2 = np.zeros(n << _HASH, dtype=np.int16)
         self.right1 = np.tile(_START, n)
         self.right2 = np.tile(_START, n)
@@ -89,17 +94,22 @@ class _Lanes:
 
     def rebuild(self, n: int, seen: np.ndarray) -> None:
         """Bring the frequencies of the first n lanes up to date with the symbols ``seen`` since the last time."""
-        k = self.k
+        base, size, every = self.base[:n], self.size[:n], int(self.base[n])
         if len(seen):
-            self.counts[:n] += np.bincount((seen + self.lane[:n] * k).ravel(), minlength=n * k).reshape(n, k)
-        used = np.arange(k) < self.size[:n, None]
-        upto = np.cumsum(np.where(used, 1 + _GROWTH * self.counts[:n], 0), axis=1, dtype=np.int64)
-        spare = (1 << _TOTAL) - self.size[:n, None]
-        ends = np.minimum(np.arange(1, k + 1), self.size[:n, None]) + upto * spare // upto[:, -1:]
-        own = np.diff(ends, axis=1, prepend=0)
-        self.share[: n * k] = ((ends - own) << 14 | own).ravel()
+            self.counts[:every] += np.bincount((seen + base).ravel(), minlength=every).astype(np.int32)
+        upto = np.cumsum(1 + _GROWTH * self.counts[:every], dtype=np.int64)
+        before = np.concatenate([[0], upto])[base]
+        # whole parts of the slots that are left when each symbol has one
+        part = ((1 << _TOTAL) - size) / (np.append(before[1:], upto[-1:]) - before)
+        ends = upto - np.repeat(before, size)
+        ends = (ends * np.repeat(part, size) + 1e-6).astype(np.int32)
+        ends += self.place[:every]
+        ends += 1
+        own = np.diff(ends, prepend=0)
+        own[base] = ends[base]
+        self.share[:every] = (ends - own) << 14 | own
         if self.decoding:
-            self.slot[: n << _TOTAL] = np.repeat(np.broadcast_to(np.arange(k, dtype=np.int16), (n, k)).ravel(), own.ravel())
+            self.slot[: n << _TOTAL] = np.repeat(self.place[:every], own)
 
     def spans(self) -> Iterator[tuple[int, int, int]]:
         """(first step, step after the last, lanes still open) between changes of the frequencies or of the open lanes."""
@@ -110,44 +120,48 @@ class _Lanes:
             yield a, b, int(np.searchsorted(-self.lengths, -a, "left"))
 
 
-def _code(m: _Lanes, symbols: np.ndarray, words: np.ndarray, used: np.ndarray) -> None:
-    """Encode ``symbols[step, lane]`` to ``words[lane, i]``, or decode the other way; ``used`` counts words."""
-    k, decoding = m.k, m.decoding
+def _code(m: _Lanes, symbols: np.ndarray, words: np.ndarray, used: np.ndarray) -> np.ndarray:
+    """Encode ``symbols[step, lane]`` to ``words[lane, i]`` (given back, as they may grow), or decode the other way; ``used`` counts words."""
+    decoding = m.decoding
     total = len(m.lengths)
     last, last2, code = np.zeros(total, np.int64), np.zeros(total, np.int64), np.zeros(total, _U)
     if decoding:
         code = (words[:, 0].astype(_U) << _U(32)) | words[:, 1]
         used += 2
+    one, mask = 1 << _UNIT, (1 << _HASH) - 1
     rebuilt = 0
     for first, stop, n in m.spans():
         if first in _EARLY or first and first % 1024 == 0:
             m.rebuild(n, symbols[rebuilt:first, :n])
             rebuilt = first
-        at_k, at_hash, at_level, at_slot = m.lane[:n] * k, m.lane[:n] << _HASH, m.lane[:n] * _LEVELS, m.lane[:n] << _TOTAL
-        low, rng, own_code = m.low[:n], m.range[:n], code[:n]
+        if not decoding and used.max() + stop - first > words.shape[1]:
+            words = np.pad(words, ((0, 0), (0, words.shape[1] // 2 + stop - first)))
+        base, at_hash, at_level, at_slot = m.base[:n], m.lane[:n] << _HASH, m.lane[:n] * _LEVELS, m.lane[:n] << _TOTAL
+        low, rng, own_code, counted = m.low[:n], m.range[:n], code[:n], used[:n]
         last, last2 = last[:n], last2[:n]
         for t in range(first, stop):
-            at1 = at_k + last
+            at1 = base + last
             at2 = last2 * 1657
             at2 += last
-            at2 &= (1 << _HASH) - 1
+            at2 &= mask
             at2 += at_hash
             e1, e2 = m.guess1.take(at1), m.guess2.take(at2)
             c1, c2 = e1 >> 3, e2 >> 3
-            n1, n2 = e1 & 7, e2 & 7
+            n1, n2 = (e1 & 7).astype(np.int64), (e2 & 7).astype(np.int64)
             r1, r2 = at_level + n1, at_level + n2
             p1, p2 = m.right1.take(r1), m.right2.take(r2)
             # the mixture: [0, p2) for the guess of order 2, [p2, top) for that of order 1, the rest for order 0
-            q1 = (1 << _UNIT) - p2
+            q1 = one - p2
             q1 *= p1
             q1 >>= _UNIT
             top = p2 + q1
-            q0 = (1 << _UNIT) - top
-            same = c1 == c2
-            edge2 = p2 + q1 * same
+            q0 = one - top
+            edge2 = np.where(c1 == c2, top, p2)
             step = rng >> _SHIFT
             if decoding:
-                v = np.minimum((own_code - low) // step, _U((1 << _UNIT + _TOTAL) - 1)).astype(np.int32)
+                v = own_code - low
+                v //= step
+                v = np.minimum(v, _LAST).astype(np.int32)
                 w = v >> _TOTAL
                 hit2, guessed = w < edge2, w < top
                 v -= top << _TOTAL
@@ -155,8 +169,8 @@ def _code(m: _Lanes, symbols: np.ndarray, words: np.ndarray, used: np.ndarray) -
                 spot &= (1 << _TOTAL) - 1
                 spot += at_slot
                 s = m.slot.take(spot)
-                np.copyto(s, c1, where=guessed)
-                np.copyto(s, c2, where=hit2)
+                np.putmask(s, guessed, c1)
+                np.putmask(s, hit2, c2)
                 symbols[t, :n] = s
                 right1, right2 = c1 == s, c2 == s
             else:
@@ -164,65 +178,85 @@ def _code(m: _Lanes, symbols: np.ndarray, words: np.ndarray, used: np.ndarray) -
                 right1, right2 = c1 == s, c2 == s
                 hit2, guessed = right2, right1 | right2
             wide = s.astype(np.int64)
-            share = m.share.take(at_k + wide)
-            start, width = share >> 14, share & 16383
+            share = m.share.take(base + wide)
+            start = share >> 14
             start *= q0
             start += top << _TOTAL
-            width *= q0
-            np.copyto(start, p2 << _TOTAL, where=guessed)
-            np.copyto(start, 0, where=hit2)
-            np.copyto(width, q1 << _TOTAL, where=guessed)
-            np.copyto(width, edge2 << _TOTAL, where=hit2)
+            share &= 16383
+            share *= q0
+            np.putmask(start, guessed, p2 << _TOTAL)
+            np.putmask(start, hit2, 0)
+            np.putmask(share, guessed, q1 << _TOTAL)
+            np.putmask(share, hit2, edge2 << _TOTAL)
             low += step * start.astype(_U)
-            np.multiply(step, width.astype(_U), out=rng)
+            np.multiply(step, share.astype(_U), out=rng)
             moved = np.flatnonzero(rng <= _LOW)
             if len(moved):
-                some_low, some = low[moved], rng[moved]
-                at = used[moved]
+                some_low, some = low.take(moved), rng.take(moved)
+                at = counted.take(moved)
                 if decoding:
-                    own_code[moved] = (own_code[moved] << _U(32)) | words[moved, at]
+                    own_code[moved] = (own_code.take(moved) << _U(32)) | words[moved, at]
                 else:
                     words[moved, at] = some_low >> _U(32)
-                used[moved] = at + 1
+                at += 1
+                counted[moved] = at
                 # an interval that spans two words is cut at their border
                 room = _LOW + _U(1) - (some_low & _LOW)
                 low[moved] = some_low << _U(32)
                 rng[moved] = np.minimum(some, room) << _U(32)
-            # learn
-            m.right2[r2] = p2 + (_GAIN.take(hit2) - p2 >> _RATE)
-            m.right1[r1] = p1 + (_GAIN.take(right1) - p1 >> _RATE) * ~hit2
+            # learn: a weight goes to 64 after a miss and to 4032 after a hit, and order 1 learns where order 2 missed
+            move = np.where(hit2, *_ENDS)
+            move -= p2
+            move >>= _RATE
+            move += p2
+            m.right2[r2] = move
+            move = np.where(right1, *_ENDS)
+            move -= p1
+            move >>= _RATE
+            np.putmask(move, hit2, 0)
+            move += p1
+            m.right1[r1] = move
             new = s << 3
             for table, spots, e, level, hit in ((m.guess1, at1, e1, n1, right1), (m.guess2, at2, e2, n2, right2)):
-                state = level + hit * np.int16(8)
-                e += _MOVE.take(state)
-                np.copyto(e, new, where=state < 2)
+                level += np.where(hit, *_STATES)
+                e += _MOVE.take(level)
+                np.putmask(e, level < 2, new)
                 table[spots] = e
             last, last2 = wide, last
+    return words
 
 
 def _encode_lanes(blocks: list[np.ndarray]) -> list[bytes]:
     """Code id sequences (longest first) side by side; each is alphabet and words."""
-    alphabets, own = zip(*map(_ranked, blocks), strict=True)
     lengths = np.array([len(b) for b in blocks], dtype=np.int64)
     n, steps = len(blocks), int(lengths[0])
-    m = _Lanes(lengths, list(alphabets), False)
-    symbols = np.zeros((steps, n), dtype=np.int16)
-    for j, i in enumerate(own):
-        symbols[: len(i), j] = i
-    words = np.zeros((n, steps + 4), dtype=np.uint32)
+    symbols, alphabets = np.zeros((n, steps), dtype=np.int16), []
+    for j, b in enumerate(blocks):
+        alphabet, symbols[j, : len(b)] = _ranked(b)
+        alphabets.append(alphabet)
+    symbols = _turned(symbols)
+    m = _Lanes(lengths, alphabets, False)
     used = np.zeros(n, dtype=np.int64)
     with np.errstate(over="ignore"):
-        _code(m, symbols, words, used)
+        words = _code(m, symbols, np.zeros((n, steps // 3 + 4), dtype=np.uint32), used)
     out = []
     for j in range(n):
         # any value inside the last interval ends the code
         end = int(m.low[j]) + int(m.range[j]) - 1
         coded = words[j, : used[j]].astype("<u4").tobytes() + struct.pack("<II", end >> 32, end & 0xFFFFFFFF)
-        table = zlib.compress(np.diff(alphabets[j], prepend=0).astype("<u4").tobytes(), 6)
+        table = zlib.compress(np.diff(alphabets[j], prepend=0).astype("<u4").tobytes(), 1)
         out.append(struct.pack("<III", int(lengths[j]), len(alphabets[j]), len(table)) + table + coded)
     return out
 
 
+def _turned(a: np.ndarray, rows: int = 64) -> np.ndarray:
+    """The transposed array, copied by blocks that fit the cache."""
+    out = np.empty(a.shape[::-1], dtype=a.dtype)
+    for k in range(0, len(a), rows):
+        out[:, k : k + rows] = a[k : k + rows].T
+    return out
+
+
 def _ranked(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The different ids of a block in order, and the place of each id among them."""
     top = int(ids.max())
@@ -252,7 +286,8 @@ def _decode_lanes(coded: list[bytes]) -> list[np.ndarray]:
     symbols = np.zeros((lengths[0], n), dtype=np.int16)
     with np.errstate(over="ignore"):
         _code(m, symbols, words, np.zeros(n, dtype=np.int64))
-    return [alphabets[j][symbols[: lengths[j], j]] for j in range(n)]
+    symbols = _turned(symbols)
+    return [alphabets[j].take(symbols[j, : lengths[j]]) for j in range(n)]
 
 
 def _by_length(items: list, size) -> tuple[list[int], list]:
@@ -393,7 +428,7 @@ class Words:
 
     def ids(self, texts: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
         """(first row, ids of some rows in a row, how many each of them has)."""
-        for s in B.slices(texts, 1 << 22):
+        for s in B.slices(texts, 1 << 21):
             if self.plain:
                 odd = self._odd(s)
                 if odd.any():
@@ -403,16 +438,29 @@ class Words:
             else:
                 yield s.first, *self._mixed(s, np.ones(s.rows, dtype=bool))
 
-    def _new(self, words: list[bytes]) -> list[np.ndarray]:
-        """Ids of words: many at once between line feeds, those with white space inside one by one."""
-        inner = [self.feed < 0 or len(w) > 1 << 12 or _WHITE[w[-1]] or len(w.split()) > 1 for w in words]
-        joined = [w for w, alone in zip(words, inner, strict=True) if not alone]
-        texts = [(b"\n".join(joined[i : i + 4096]) + b"\n").decode() for i in range(0, len(joined), 4096)]
-        single = iter(self.whole([w.decode() for w, alone in zip(words, inner, strict=True) if alone]))
-        ids = np.concatenate([np.empty(0, np.int32), *self.whole(texts)])
-        stops = np.flatnonzero(ids == self.feed).tolist()
-        many = iter([ids[a:b] for a, b in zip([0, *(x + 1 for x in stops)], stops, strict=False)])
-        return [next(single) if alone else next(many) for alone in inner]
+    def _new(self, words: list[bytes]) -> tuple[list[int], np.ndarray, np.ndarray]:
+        """An order of the words, all their ids in it, and how many each has.
+
+        Plain ones (letters behind at most one space) are one piece for the
+        model; others go between line feeds, or one by one where they hold white space.
+        """
+        plain, joined, alone = [], [], []
+        for i, w in enumerate(words):
+            if w.isalpha() or (w[0] == 32 and w[1:].isalpha()):
+                plain.append(i)
+            elif self.feed < 0 or len(w) > 1 << 12 or _WHITE[w[-1]] or len(w.split()) > 1:
+                alone.append(i)
+            else:
+                joined.append(i)
+        # a byte-level model's own sign for a space
+        found = list(map(self.library.model.tokenize, b"\n".join(words[i] for i in plain).decode().replace(" ", "\u0120").split("\n"))) if plain else []
+        direct = np.array([t.id for own in found for t in own], dtype=np.int32)
+        texts = [(b"\n".join(words[i] for i in joined[k : k + 4096]) + b"\n").decode() for k in range(0, len(joined), 4096)]
+        fed = np.concatenate([np.empty(0, np.int32), *self.whole(texts)])
+        stops = np.flatnonzero(fed == self.feed)
+        rest = self.whole([words[i].decode() for i in alone])
+        sizes = [[len(x) for x in found], np.diff(stops, prepend=-1) - 1, [len(x) for x in rest]]
+        return plain + joined + alone, np.concatenate([direct, np.delete(fed, stops), *rest]), np.concatenate([np.array(x, dtype=np.int64) for x in sizes])
 
     def _odd(self, s: B.Slice) -> np.ndarray:
         """Rows that the library must see whole."""
@@ -449,7 +497,7 @@ class Words:
         starts = np.flatnonzero(start)
         offsets = np.append(starts, n).astype(np.int32)
         words = pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(buf)]).dictionary_encode()
-        spots = self._places(words.dictionary.to_pylist())[words.indices.to_numpy()]
+        spots = self._places(words.dictionary.to_numpy(zero_copy_only=False).tolist())[words.indices.to_numpy()]
         ends = self.at.data.take(spots + 1)
         sizes = ends - self.at.data.take(spots)
         upto = np.cumsum(sizes)
@@ -461,14 +509,15 @@ class Words:
         """Where the ids of each word are stored."""
         if self.at.n > self.most or self.store.n > 16 * self.most:
             self._forget()
-        spots = np.array([self.known.get(w, -1) for w in words], dtype=np.int64)
+        spots = np.fromiter(map(self.known.get, words, itertools.repeat(-1)), dtype=np.int64, count=len(words))
         new = np.flatnonzero(spots < 0)
         if len(new):
-            own = self._new([words[i] for i in new.tolist()])
+            order, ids, sizes = self._new([words[i] for i in new.tolist()])
+            new = new[order]
             spots[new] = self.at.n - 1 + np.arange(len(new))
             self.known |= {words[i]: k for i, k in zip(new.tolist(), spots[new].tolist(), strict=True) if len(words[i]) <= self.longest}
-            self.at.add(self.store.n + np.cumsum([len(x) for x in own]))
-            self.store.add(np.concatenate(own))
+            self.at.add(self.store.n + np.cumsum(sizes))
+            self.store.add(ids)
         return spots
 
 
@@ -490,9 +539,10 @@ def write(docs: DataFrame, out: str, path: str, end_id: int = 0, doc_id: str = "
     The documents move once, to parts of near equal bytes found by counting.
     """
     spark = docs.sparkSession
-    n = parts or min(4096, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    rows = histogram_shards.measured(docs.select(F.col(doc_id).cast("long").alias("__id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("__text")), "__id", "__text")
+    own = docs.select(F.col(doc_id).cast("long").alias("__id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("__text"))
+    rows = histogram_shards.measured(own, "__id", "__text").select("key", "row_no", "size", "row.*")
     slim = histogram_shards.stored(rows.select("key", "row_no", "size"), "sizes")
+    n = parts or max(1, min(MOST_PARTS, -(-(slim.agg(F.sum("size")).first()[0] or 0) // PART_BYTES)))
     placed = histogram_shards.ranged(rows, histogram_shards.splitters(slim, n, tolerance=0.2), "part")
     moved = placed.select("part", "__id", "row_no", "key", "__text").repartitionById(n, F.col("part")).sortWithinPartitions("part", "key", "row_no")
 
@@ -526,7 +576,7 @@ def write(docs: DataFrame, out: str, path: str, end_id: int = 0, doc_id: str = "
             part, doc = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for first, flat, sizes in own.ids(batch.column(4)):
                 stops = np.cumsum(sizes + 1)
-                ids = np.full(len(flat) + len(sizes), end_id, dtype=np.int64)
+                ids = np.full(len(flat) + len(sizes), end_id, dtype=np.int32)
                 taken = np.ones(len(ids), dtype=bool)
                 taken[stops - 1] = False
                 ids[taken] = flat
@@ -577,7 +627,9 @@ def read(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
                         behind.append(4 * after)
                         at += n
                 crc = pa.array(moved_crc(np.array(crcs, dtype=np.uint32), np.array(behind, dtype=np.int64)), pa.int64())
-                columns = [pa.array([r[i] for r in rows], kinds[i]) for i in range(6)] + [crc] + [pa.array([r[6] for r in rows], kinds[7])] * with_ids
+                columns = [pa.array([r[i] for r in rows], kinds[i]) for i in range(6)] + [crc]
+                if with_ids:
+                    columns.append(pa.array([r[6] for r in rows], kinds[7]))
                 yield pa.RecordBatch.from_arrays(columns, names=names[: len(columns)])
 
     found = stored(blocks.select("part", "before", "payload").mapInArrow(run, shape), "pieces")
