@@ -35,7 +35,7 @@ def op1_range_coder(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_histogram_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The texts' checksums are those of the written shards."""
-    placed = histogram_shards.write_shards(_table(spark, sf_dir, "documents"), scratch(spark, "shards"), shards=8, tolerance=0.01)
+    placed = histogram_shards.write_shards(_table(spark, sf_dir, "documents"), scratch(spark, "shards"), shards=8, tolerance=0)
     crc = F.crc32(F.encode(F.coalesce("text", F.lit("")), "UTF-8")).alias("text_crc32")
     return placed.select("doc_id", "size", crc, F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
@@ -102,7 +102,24 @@ QUERIES = {
 _LOWER = f"'{string.ascii_uppercase}', '{string.ascii_lowercase}'"
 _WORDS = r"'[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'"
 
+#: CRC-32 (fixed polynomial) of the UTF-8 bytes of ``t``, by a table of its 256 one-byte values.
+_CRC = """
+    bit AS (SELECT b, c FROM (SELECT b, list_reduce(list_prepend(b, range(8)), lambda a, i: CASE WHEN a & 1 = 1 THEN xor(a >> 1, 3988292384) ELSE a >> 1 END) AS c FROM (SELECT unnest(range(256)) AS b))),
+    tab AS (SELECT list(c ORDER BY b) AS tab FROM bit),"""
+_CRC_OF = """xor(list_reduce(list_prepend(4294967295::BIGINT, list_transform(range(octet_length(encode(t))::BIGINT), lambda i: ('0x' || hex(encode(t))[2 * i + 1:2 * i + 2])::BIGINT)),
+    lambda a, x: xor(a >> 8, tab[(xor(a, x) & 255) + 1])), 4294967295::BIGINT)"""
+
 ORACLE_SQL = {
+    "op2_histogram_shards": f"""
+        WITH {_CRC}
+        n AS (SELECT doc_id, coalesce(text, '') AS t, octet_length(encode(coalesce(text, ''))) + 1 AS size FROM documents),
+        b AS (SELECT doc_id, size, t, sum(size) OVER (ORDER BY doc_id) - size AS before, sum(size) OVER () AS total FROM n),
+        g AS (SELECT i, total * i // 8 AS goal FROM (SELECT any_value(total) AS total FROM b), unnest(range(1, 8)) AS u(i)),
+        cut AS (SELECT i, CASE WHEN 2 * (goal - before) <= size THEN before ELSE before + size END AS edge FROM g JOIN b ON before <= goal AND goal < before + size),
+        s AS (SELECT doc_id, size, t, before, (SELECT count(*) FROM cut WHERE edge <= before) AS shard FROM b)
+        SELECT doc_id, size::BIGINT AS size, {_CRC_OF} AS text_crc32, 'bytes' AS law, shard::INTEGER AS shard,
+               row_number() OVER (PARTITION BY shard ORDER BY doc_id) - 1 AS slot, NULL::INTEGER AS grown_shard
+        FROM s, tab""",
     "op9_suffix_automaton": f"""
         WITH d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), {_LOWER}), {_WORDS}) AS w FROM documents),
         b AS (SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), {_LOWER}), {_WORDS}) AS w FROM benchmark),
