@@ -56,3 +56,12 @@ def test_frames(spark):
     back = {str(r.doc_id): r.text for r in S.decode(out, PATH, ["doc_id"]).collect()}
     assert back == {str(r.doc_id): (r.text or "").replace(S.SPACE, " ") for r in docs.collect()}
     assert S.encode(docs.limit(0), PATH, ["doc_id"]).count() == 0
+
+
+def test_states_settle_by_a_tree(spark):
+    rng = random.Random(12)
+    words = ["der", "Straße", "tokenizer", "an", "…", "x" * 40, "naïveté"]
+    texts = [" ".join(rng.choice(words) for _ in range(n)) for n in (60, 200, 700)] + ["y" * 900, None]
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: list(r.ids) for r in S.encode(frame, PATH, ["doc_id"], giant=50, size=37, fan=3).collect()}
+    assert got == {i: S.pieces(PATH).library.encode(t or "") for i, t in enumerate(texts)}

@@ -98,3 +98,35 @@ def test_components_of_a_long_path(spark):
 
 def test_empty(spark):
     assert simhash.near_duplicates(spark.createDataFrame([], DOCS).select("doc_id", "text")).count() == 0
+
+
+def test_keys_of_two_segments_find_the_same_links(spark):
+    rng = np.random.default_rng(9)
+    base = rng.integers(0, 1 << 63, 40, dtype=np.int64)
+    prints = [int(b) for b in base]
+    for b in base:
+        for _ in range(6):
+            flips = rng.choice(64, rng.integers(1, 8), replace=False)
+            v = int(b) & ((1 << 64) - 1)
+            for f in flips:
+                v ^= 1 << int(f)
+            prints.append(v - (1 << 64) if v >> 63 else v)
+    prints = sorted(set(prints))
+    frame = spark.createDataFrame([(p,) for p in prints], "fp long")
+    want = {(a, b) for i, a in enumerate(prints) for b in prints[i + 1 :] if bin((a ^ b) & ((1 << 64) - 1)).count("1") <= 4}
+    for used in (1, 2):
+        masks = simhash.segments(4, used)
+        assert all(any(bin((a ^ b) & m & ((1 << 64) - 1)).count("1") <= 1 for m in masks) for a, b in want)
+        links = simhash.links(frame, 4, used).distinct()
+        named = components.smallest_reachable(frame.selectExpr("fp as node", "fp as name"), links)
+        root = {p: p for p in prints}
+
+        def find(x):
+            while root[x] != x:
+                x = root[x]
+            return x
+
+        for a, b in want:
+            x, y = find(a), find(b)
+            root[max(x, y)] = min(x, y)
+        assert {r.node: r.name for r in named.collect()} == {p: find(p) for p in prints}

@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 
 from . import bytewords as B
 from .cluster import stored
+from .rows import MARK, mapped, numbered, unpacked
 
 MEASURES = [
     "log_words", "word_bytes", "upper", "digits", "marks", "mark_ends", "repeats", "distinct", "top_word",
@@ -217,17 +218,16 @@ def fit(x: np.ndarray, y: np.ndarray, bins: int = 24, rounds: int = 150, pair_ro
     return model
 
 
-def measured(docs: DataFrame, carry: list[str], text: str = "text") -> DataFrame:
-    """``carry`` and the array ``measures`` for every row."""
+def measured(docs: DataFrame, carry: list[str], doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """``__carry`` (the columns ``carry``), the id as ``__id`` and the array ``__measures`` for every row."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            x = measure(batch.column(len(carry)))
-            values = pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1) * x.shape[1], pa.int32()), pa.array(x.ravel()))
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], values], names=[*carry, "measures"])
+    def run(texts: pa.Array) -> Iterator[list[pa.Array]]:
+        x = measure(texts)
+        yield [pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1) * x.shape[1], pa.int32()), pa.array(x.ravel()))]
 
-    kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
-    return docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).cast("string").alias("__text")).mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in carry), "measures array<double>"]))
+    own = docs.withColumn("__id", F.col(f"`{doc_id}`"))
+    rows = mapped(own, [*carry, "__id"], F.col(f"`{text}`").cast("string"), run, "__measures array<double>")
+    return rows.select("__carry", F.col("__carry.__id").alias("__id"), "__measures")
 
 
 def held_out(doc_id: Column) -> Column:
@@ -236,40 +236,37 @@ def held_out(doc_id: Column) -> Column:
 
 
 def learn(rows: DataFrame, labels: DataFrame, label: str = "quality", doc_id: str = "doc_id", most_rows: int = 40_000, **how) -> Model | None:
-    """A model from ``rows(doc_id, measures)`` whose ids have labels and aren't held out; None without labels."""
-    usable = labels.where(F.col(label).isNotNull() & F.col(doc_id).isNotNull() & ~held_out(F.col(doc_id))).groupBy(doc_id).agg(F.avg(label).alias("__y"))
-    known = rows.join(usable, doc_id).select(doc_id, "measures", "__y", F.xxhash64(doc_id).alias("__h"), F.xxhash64("measures").alias("__m"))
-    sample = known.orderBy("__h", doc_id, "__m").limit(most_rows).select("measures", "__y").toPandas()
+    """A model from ``rows(__id, __measures)`` whose ids have labels and aren't held out; None without labels."""
+    usable = labels.where(F.col(label).isNotNull() & F.col(doc_id).isNotNull() & ~held_out(F.col(doc_id))).groupBy(F.col(doc_id).alias("__id")).agg(F.avg(label).alias("__y"))
+    known = rows.select("__id", "__measures").join(usable, "__id").select("__id", "__measures", "__y", F.xxhash64("__id").alias("__h"), F.xxhash64("__measures").alias("__m"))
+    sample = known.orderBy("__h", "__id", "__m").limit(most_rows).select("__measures", "__y").toPandas()
     if not len(sample):
         return None
-    return fit(np.stack(sample["measures"].to_numpy()), sample["__y"].to_numpy(dtype=np.float64), **how)
+    return fit(np.stack(sample["__measures"].to_numpy()), sample["__y"].to_numpy(dtype=np.float64), **how)
 
 
 def scored(rows: DataFrame, model: Model | None) -> DataFrame:
-    """``rows`` with ``score`` in place of ``measures`` (their last column)."""
+    """``__carry, score`` of measured rows."""
     sent = rows.sparkSession.sparkContext.broadcast(model)
-    names = [c for c in rows.columns if c != "measures"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            column = batch.column(len(names))
-            x = column.flatten().to_numpy().reshape(len(batch), -1) if len(batch) else np.zeros((0, len(MEASURES)))
+            x = batch.column(1).flatten().to_numpy().reshape(len(batch), -1) if len(batch) else np.zeros((0, len(MEASURES)))
             score = np.full(len(batch), 0.5) if sent.value is None else sent.value.score(x)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(names)], pa.array(score)], names=[*names, "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score)], names=["__carry", "score"])
 
-    kinds = {f.name: f.dataType.simpleString() for f in rows.schema}
-    return rows.select(*[F.col(f"`{c}`") for c in names], "measures").mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in names), "score double"]))
+    return rows.select("__carry", "__measures").mapInArrow(run, f"__carry {rows.schema['__carry'].dataType.simpleString()}, score double")
 
 
 def classify(docs: DataFrame, labels: DataFrame, carry: list[str], doc_id: str = "doc_id", text: str = "text", threshold: float = 0.7, **how) -> DataFrame:
-    """``carry, score, predicted`` for every row; ``carry`` must hold the id."""
-    rows = stored(measured(docs, carry, text), "measures")
-    return scored(rows, learn(rows, labels, doc_id=doc_id, **how)).withColumn("predicted", (F.col("score") >= threshold).cast("int"))
+    """``carry, score, predicted`` for every row."""
+    rows = stored(measured(docs, carry, doc_id, text), "measures")
+    found = scored(rows, learn(rows, labels, doc_id=doc_id, **how)).withColumn("predicted", (F.col("score") >= threshold).cast("int"))
+    return unpacked(found, carry, ["score", "predicted"])
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = 0.7, **how) -> DataFrame:
     """The rows of ``docs`` that the model doesn't reject, with all their columns."""
-    mark = "__row_no"
-    numbered = docs.withColumn(mark, F.monotonically_increasing_id())
-    good = classify(numbered, labels, [doc_id, mark], doc_id, text, threshold, **how).where("predicted = 1")
-    return numbered.join(good.select(mark), mark, "left_semi").drop(mark)
+    rows = numbered(docs)
+    good = classify(rows, labels, [MARK], doc_id, text, threshold, **how).where("predicted = 1")
+    return rows.join(good.select(MARK), MARK, "left_semi").drop(MARK)

@@ -2,8 +2,8 @@
 
 Links are rewired by alternating star contractions (each node's larger, then
 its smaller neighbours move to its least neighbour) until nothing changes;
-then every node links to the least node it can reach. Least neighbours are
-written before they are joined, so that the join can split a hub's part. The number of rounds
+then every node links to the least node it can reach. Least neighbours and
+least names are written before they are joined, so that the join can split a hub's part. The number of rounds
 grows with the logarithm of the longest path.
 """
 
@@ -47,6 +47,6 @@ def smallest_reachable(nodes: DataFrame, links: DataFrame) -> DataFrame:
     """``nodes(node, name)`` with the smallest name in each node's component (nulls aside) in place of its own."""
     ordered = links.where("a != b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     root = stars(ordered)
-    rooted = nodes.join(root.select(F.col("b").alias("node"), F.col("a").alias("root")), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    least = rooted.groupBy("root").agg(F.min("name").alias("least"))
+    rooted = cut(nodes.join(root.select(F.col("b").alias("node"), F.col("a").alias("root")), "node", "left").withColumn("root", F.coalesce("root", "node")))
+    least = cut(rooted.groupBy("root").agg(F.min("name").alias("least"))).hint("merge")
     return rooted.join(least, "root").select("node", F.col("least").alias("name"))

@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .cluster import stored
+from .rows import MARK, numbered
 
 
 def normalised(text: Column) -> Column:
@@ -68,10 +69,11 @@ def decide(docs: DataFrame, index: DigestIndex | None = None, batch: str = "0",
     ``group_size`` counts the rows of the batch with an equal text; ``keep_id``
     is the id that stays (from an older batch where the index has the digest).
     """
-    rows = stored(
-        docs.select(F.col(doc_id).alias("doc_id"), F.monotonically_increasing_id().alias("row_no"), digest(F.col(text)).alias("digest")),
-        "digests",
-    )
+    return _decide(docs, F.monotonically_increasing_id(), index, batch, doc_id, text)
+
+
+def _decide(docs: DataFrame, number: Column, index: DigestIndex | None, batch: str, doc_id: str, text: str) -> DataFrame:
+    rows = stored(docs.select(F.col(doc_id).alias("doc_id"), number.alias("row_no"), digest(F.col(text)).alias("digest")), "digests")
     groups = rows.groupBy("digest").agg(F.max(F.struct("doc_id", "row_no")).alias("top"), F.count("*").alias("group_size"))
     groups = groups.select("digest", F.col("top.doc_id").alias("keep_id"), F.col("top.row_no").alias("keep_row"), "group_size")
     if index is not None:
@@ -90,6 +92,6 @@ def decide(docs: DataFrame, index: DigestIndex | None = None, batch: str = "0",
 
 def keep_one(docs: DataFrame, index: DigestIndex | None = None, batch: str = "0", doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns."""
-    mark = "__row_no"
-    kept = decide(docs, index, batch, doc_id, text).where("kept").select(F.col("row_no").alias(mark))
-    return docs.withColumn(mark, F.monotonically_increasing_id()).join(kept, mark, "left_semi").drop(mark)
+    rows = numbered(docs)
+    kept = _decide(rows, F.col(MARK), index, batch, doc_id, text).where("kept").select(F.col("row_no").alias(MARK))
+    return rows.join(kept, MARK, "left_semi").drop(MARK)

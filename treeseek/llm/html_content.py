@@ -35,6 +35,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .rows import mapped, unpacked
+
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Their content is no markup and no text of the page.
 RAW = frozenset("script style iframe textarea".split())
@@ -349,11 +351,12 @@ def extract(pages: DataFrame, carry: list[str], page: str = "html", model: Model
     own = model or builtin_model()
     sent = pages.sparkSession.sparkContext.broadcast((own.weights, own.bias, own.edge))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = Model(*sent.value)
-        for batch in batches:
-            texts = [main_text(x, model) for x in batch.column(len(carry)).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], pa.array(texts, pa.string()), pa.array([len(x) for x in texts], pa.int64())], names=[*carry, "text", "n_chars"])
+    held: list[Model] = []
+
+    def run(given: pa.Array) -> Iterator[list[pa.Array]]:
+        if not held:
+            held.append(Model(*sent.value))
+        texts = [main_text(x, held[0]) for x in given.to_pylist()]
+        yield [pa.array(texts, pa.string()), pa.array([len(x) for x in texts], pa.int64())]
 
-    kinds = {f.name: f.dataType.simpleString() for f in pages.schema}
-    return pages.select(*[F.col(f"`{c}`") for c in carry], F.col(page).cast("string").alias("__html")).mapInArrow(run, ", ".join([*(f"`{c}` {kinds[c]}" for c in carry), "text string, n_chars long"]))
+    return unpacked(mapped(pages, carry, F.col(f"`{page}`").cast("string"), run, "text string, n_chars long"), carry, ["text", "n_chars"])

@@ -6,15 +6,17 @@ so encoding is a best path over pieces whose steps weigh 0 (allowed) or minus
 infinity: a max-plus product. A text longer than ``giant`` characters is cut
 into chunks at any character. A boundary state says how far the piece across
 the cut reaches to either side; each chunk, on any executor, yields the matrix
-from its entry to its exit states. The matrices of a text are multiplied from
-both ends, which leaves one state at each cut, and each chunk then traces its
-own pieces back. Inside a chunk, words that touch no cut are encoded by the
+from its entry to its exit states. The matrices of a text are combined by a tree
+over the executors; its way down leaves one state at each cut, and each chunk then
+traces its own pieces back. Inside a chunk, words that touch no cut are encoded by the
 library; as no piece holds a word start after other characters, this changes nothing.
 
 Shorter texts go to the library whole. Defined results: null text is empty and
 has no ids; decoding gives the text back, except that U+2581, the model's own
 sign for a space, comes back as a space. Ids are those of the library for the
-whole text, whatever the chunk size.
+whole text, whatever the chunk size. Repeated rows are encoded each, ties in the
+id change nothing, an empty table gives no rows; a carried column that is named
+like a result comes back as ``<name>_in``.
 """
 
 from __future__ import annotations
@@ -31,6 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .cluster import stored
+from .rows import MARK, mapped, unpacked
 
 SPACE = "▁"
 GIANT = 1 << 16
@@ -181,17 +184,57 @@ def combine(a: Matrix, b: Matrix) -> Matrix:
     return {i: k for i, k in out.items() if k}
 
 
-def states(matrices: list[Matrix]) -> list[State]:
+def states(matrices: list[Matrix], entry: State = START, leave: State = END) -> list[State]:
     """The states before each chunk and after the last one, from prefix and suffix products."""
-    ahead = [frozenset([START]), *(m.get(START, frozenset()) for m in itertools.accumulate(matrices, combine))]
+    ahead = [frozenset([entry]), *(m.get(entry, frozenset()) for m in itertools.accumulate(matrices, combine))]
     ends = list(itertools.accumulate(reversed(matrices), lambda done, m: combine(m, done)))[::-1]
-    back = [frozenset(i for i, k in m.items() if END in k) for m in ends] + [frozenset([END])]
+    back = [frozenset(i for i, k in m.items() if leave in k) for m in ends] + [frozenset([leave])]
     found = [a & b for a, b in zip(ahead, back, strict=True)]
     if any(len(f) != 1 for f in found):
         raise ValueError("the chunks have no single common path")
     return [next(iter(f)) for f in found]
 
 
+def _listed(m: Matrix) -> list[list[int]]:
+    return [[*e, *x] for e, xs in sorted(m.items()) for x in sorted(xs)]
+
+
+def _matrix(paths) -> Matrix:
+    m: dict[State, set[State]] = {}
+    for a, b, c, d in paths:
+        m.setdefault((int(a), int(b)), set()).add((int(c), int(d)))
+    return {i: frozenset(x) for i, x in m.items()}
+
+
+def settled(weighed: DataFrame, fan: int = 64) -> DataFrame:
+    """``row, k, entry, leave`` for ``row, k, paths``: the states around each chunk.
+
+    The matrices of a text are combined by a tree: ``fan`` neighbours make one
+    of the next level, on any executor, until one level is left; then the
+    states at the ends of each product settle those between its parts.
+    """
+    last = weighed.agg(F.max("k")).first()[0]
+    shape = f"{MARK} long, k int, entry array<int>, leave array<int>"
+
+    def inner(table: pd.DataFrame) -> pd.DataFrame:
+        table = table.sort_values("k")
+        ends = [tuple(int(x) for x in table[c].iloc[0]) for c in ("from", "to")] if "from" in table else [START, END]
+        at = states([_matrix(p) for p in table["paths"]], *ends)
+        return pd.DataFrame({MARK: table[MARK].to_numpy(), "k": table["k"].to_numpy(), "entry": [list(x) for x in at[:-1]], "leave": [list(x) for x in at[1:]]})
+
+    if last is None or last < fan:
+        return weighed.groupBy(MARK).applyInPandas(inner, shape)
+
+    def product(key: tuple, table: pd.DataFrame) -> pd.DataFrame:
+        whole = functools.reduce(combine, [_matrix(p) for p in table.sort_values("k")["paths"]])
+        return pd.DataFrame({MARK: [key[0]], "k": [key[1]], "paths": [_listed(whole)]})
+
+    above = F.floor(F.col("k") / fan).cast("int")
+    upper = stored(weighed.groupBy(MARK, above.alias("up")).applyInPandas(product, f"{MARK} long, k int, paths array<array<int>>"), "products")
+    around = settled(upper, fan).select(MARK, F.col("k").alias("up"), F.col("entry").alias("from"), F.col("leave").alias("to"))
+    return weighed.withColumn("up", above).join(around, [MARK, "up"]).groupBy(MARK, "up").applyInPandas(inner, shape)
+
+
 def chunks(text: str, size: int, margin: int) -> Iterator[tuple[str, int, int, bool, bool]]:
     """Chunks of the model's form of a text, with ``margin`` characters on either side."""
     s = SPACE + text.replace(" ", SPACE)
@@ -228,86 +271,66 @@ def _results(p: Pieces, all_ids: list[list[int]], texts: list[str], want_ids: bo
     return [*out, pa.ListArray.from_arrays(pa.array(bounds), pa.array(np.concatenate([np.empty(0, np.int32), *arrays])))] if want_ids else out
 
 
-def encode(docs: DataFrame, path: str, carry: list[str], text: str = "text", want_ids: bool = True, giant: int = GIANT, size: int = CHUNK) -> DataFrame:
+def encode(docs: DataFrame, path: str, carry: list[str], text: str = "text", want_ids: bool = True, giant: int = GIANT, size: int = CHUNK, fan: int = 64) -> DataFrame:
     """``carry, n_tokens, ids_crc32, same`` (decoding gives the text back) and, if wanted, ``ids`` for every row."""
-    kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
-    carried = "".join(f"`{c}` {kinds[c]}, " for c in carry)
-    schema = f"{carried}n_tokens long, ids_crc32 long, same boolean" + ", ids array<int>" * want_ids
-    names = [*carry, "n_tokens", "ids_crc32", "same", *["ids"] * want_ids]
-    mark = "__row_no"
-    rows = docs.select(*[F.col(f"`{c}`") for c in carry], F.coalesce(F.col(text).cast("string"), F.lit("")).alias("__text"), F.monotonically_increasing_id().alias(mark))
-
-    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p = pieces(path)
-        for batch in batches:
-            k = 0
-            while k < len(batch):  # a few MB at a time
-                stop, held = k, 0
-                while stop < len(batch) and (stop == k or held < 4 << 20):
-                    held += len(batch.column(len(carry))[stop].as_py())
-                    stop += 1
-                part = batch.slice(k, stop - k)
-                texts = part.column(len(carry)).to_pylist()
-                yield pa.RecordBatch.from_arrays([*part.columns[: len(carry)], *_results(p, p.library.encode(texts, num_threads=1), texts, want_ids)], names=names)
-                k = stop
+    results = ["n_tokens", "ids_crc32", "same", *["ids"] * want_ids]
+    shape = "n_tokens long, ids_crc32 long, same boolean" + ", ids array<int>" * want_ids
+    body = F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
+
+    def whole(column: pa.Array) -> Iterator[list[pa.Array]]:
+        p, k = pieces(path), 0
+        while k < len(column) or not k:  # a few MB at a time
+            stop, held = k, 0
+            while stop < len(column) and (stop == k or held < 4 << 20):
+                held += len(column[stop].as_py())
+                stop += 1
+            texts = column.slice(k, stop - k).to_pylist()
+            yield _results(p, p.library.encode(texts, num_threads=1) if texts else [], texts, want_ids)
+            k = stop
+            if not len(column):
+                return
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         margin = pieces(path).longest
         for batch in batches:
-            for row, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                for k, c in enumerate(chunks(body, size, margin)):
-                    yield pa.RecordBatch.from_pydict({mark: pa.array([row], pa.int64()), "k": pa.array([k], pa.int32()), "s": [c[0]], "a": pa.array([c[1]], pa.int32()), "b": pa.array([c[2]], pa.int32()), "first": [c[3]], "last": [c[4]]})
+            for row, own in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                for k, c in enumerate(chunks(own, size, margin)):
+                    yield pa.RecordBatch.from_pydict({MARK: pa.array([row], pa.int64()), "k": pa.array([k], pa.int32()), "s": [c[0]], "a": pa.array([c[1]], pa.int32()), "b": pa.array([c[2]], pa.int32()), "first": [c[3]], "last": [c[4]]})
 
     def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         p = pieces(path)
         for batch in batches:
-            found = [Chunk(p, *(x[c] for c in ("s", "a", "b", "first", "last"))).matrix() for x in batch.to_pylist()]
-            flat = [[[*e, *x] for e, xs in sorted(m.items()) for x in sorted(xs)] for m in found]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(flat, pa.list_(pa.list_(pa.int32())))], names=[mark, "k", "paths"])
-
-    def scan(table: pd.DataFrame) -> pd.DataFrame:
-        table = table.sort_values("k")
-        matrices: list[Matrix] = []
-        for paths in table["paths"]:
-            m: dict[State, set[State]] = {}
-            for a, b, c, d in paths:
-                m.setdefault((int(a), int(b)), set()).add((int(c), int(d)))
-            matrices.append({i: frozenset(x) for i, x in m.items()})
-        at = states(matrices)
-        return pd.DataFrame({mark: table[mark].to_numpy(), "k": table["k"].to_numpy(), "entry": [list(x) for x in at[:-1]], "leave": [list(x) for x in at[1:]]})
+            found = [_listed(Chunk(p, *(x[c] for c in ("s", "a", "b", "first", "last"))).matrix()) for x in batch.to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.list_(pa.int32())))], names=[MARK, "k", "paths"])
 
     def trace(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         p = pieces(path)
         for batch in batches:
             ids = [Chunk(p, *(x[c] for c in ("s", "a", "b", "first", "last"))).ids(tuple(x["entry"]), tuple(x["leave"])) for x in batch.to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ids, pa.list_(pa.int32()))], names=[mark, "k", "ids"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ids, pa.list_(pa.int32()))], names=[MARK, "k", "ids"])
 
-    def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p = pieces(path)
-        for batch in batches:
-            n = len(carry)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:n], *_results(p, batch.column(n + 1).to_pylist(), batch.column(n).to_pylist(), want_ids)], names=names)
+    def finish(column: pa.Array) -> Iterator[list[pa.Array]]:
+        ids, texts = column.field(1).to_pylist(), column.field(0).to_pylist()
+        yield _results(pieces(path), ids, texts, want_ids)
 
-    long_ = F.length("__text") > giant
-    direct = rows.where(~long_).drop(mark).mapInArrow(whole, schema)
-    large = rows.where(long_)
-    shape = f"{mark} long, k int, s string, a int, b int, first boolean, last boolean"
-    parts = stored(large.select(mark, "__text").mapInArrow(cut, shape).repartition(mark, "k"), "chunks")
-    joined = parts.mapInArrow(weigh, f"{mark} long, k int, paths array<array<int>>").groupBy(mark).applyInPandas(scan, f"{mark} long, k int, entry array<int>, leave array<int>")
-    traced = parts.join(joined, [mark, "k"]).mapInArrow(trace, f"{mark} long, k int, ids array<int>")
-    whole_ids = traced.groupBy(mark).agg(F.array_sort(F.collect_list(F.struct("k", "ids"))).alias("__all")).select(mark, F.flatten("__all.ids").alias("__ids"))
-    scanned = large.join(whole_ids, mark).select(*[F.col(f"`{c}`") for c in carry], "__text", "__ids").mapInArrow(finish, schema)
-    return direct.unionByName(scanned)
+    direct = mapped(docs.where(F.length(body) <= giant), carry, body, whole, shape)
+    # written once with their numbers: they are cut, and joined with their ids at the end
+    giants = docs.where(F.length(body) > giant).select(F.struct(*[F.col(f"`{c}`") for c in carry], F.lit(0).alias("__none")).alias("__carry"), body.alias("__text"), F.monotonically_increasing_id().alias(MARK))
+    large = stored(giants, "giants")
+    parts = stored(large.select(MARK, "__text").mapInArrow(cut, f"{MARK} long, k int, s string, a int, b int, first boolean, last boolean").repartition(MARK, "k"), "chunks")
+    weighed = stored(parts.mapInArrow(weigh, f"{MARK} long, k int, paths array<array<int>>"), "matrices")
+    traced = parts.join(settled(weighed, fan), [MARK, "k"]).mapInArrow(trace, f"{MARK} long, k int, ids array<int>")
+    ids = traced.groupBy(MARK).agg(F.array_sort(F.collect_list(F.struct("k", "ids"))).alias("__all")).select(MARK, F.flatten("__all.ids").alias("__ids"))
+    both = large.join(ids, MARK)
+    scanned = mapped(both, ["__carry"], F.struct("__text", "__ids"), finish, shape).select(F.col("__carry.__carry").alias("__carry"), *results)
+    return unpacked(direct.unionByName(scanned), carry, results)
 
 
 def decode(encoded: DataFrame, path: str, carry: list[str], ids: str = "ids") -> DataFrame:
     """``carry, text`` for every row of ids."""
-    kinds = {f.name: f.dataType.simpleString() for f in encoded.schema}
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p = pieces(path)
-        for batch in batches:
-            lists = [x or [] for x in batch.column(len(carry)).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], pa.array(p.library.decode(lists) if lists else [], pa.string())], names=[*carry, "text"])
+    def run(column: pa.Array) -> Iterator[list[pa.Array]]:
+        lists = [x or [] for x in column.to_pylist()]
+        yield [pa.array(pieces(path).library.decode(lists) if lists else [], pa.string())]
 
-    return encoded.select(*[F.col(f"`{c}`") for c in carry], F.col(ids)).mapInArrow(run, "".join(f"`{c}` {kinds[c]}, " for c in carry) + "text string")
+    return unpacked(mapped(encoded, carry, F.col(f"`{ids}`"), run, "text string"), carry, ["text"])

@@ -4,8 +4,9 @@ A document's fingerprint has bit b set when over half of the XXH64 hashes of
 its word shingles have it set. Fingerprints link at ``distance`` or fewer
 differing bits. To find all links without comparing all pairs, the 64 bits are
 cut into ``distance // 2 + 1`` segments: of two linked fingerprints at least one segment
-differs in at most one bit. Each fingerprint is indexed under each segment with
-each single bit of it wiped out; linked ones meet under an equal key and are
+differs in at most one bit (beyond ``DENSE`` fingerprints: of ``distance + 1``
+segments two together do, which makes buckets smaller). Each fingerprint is indexed
+under each segment with each single bit of it wiped out; linked ones meet under an equal key and are
 verified there by their true distance.
 
 Only distinct fingerprints take part, and a bucket of any size gives at most
@@ -19,6 +20,7 @@ null ids belong to components, but never name them unless all are null.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,6 +31,7 @@ from pyspark.sql import functions as F
 from . import bytewords as B
 from .cluster import cut, stored
 from .components import smallest_reachable
+from .rows import MARK, mapped, numbered, unpacked
 from .xxh import xxh64
 
 _U = np.uint64
@@ -92,34 +95,38 @@ def fingerprint_column(texts: pa.Array, shingle: int = 4) -> np.ndarray:
 def fingerprints(docs: DataFrame, carry: list[str], text: str = "text", shingle: int = 4) -> DataFrame:
     """The columns ``carry`` and ``fp``, the fingerprint as a signed long."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            fp = fingerprint_column(batch.column(len(carry)), shingle).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], pa.array(fp)], names=[*carry, "fp"])
+    def run(texts: pa.Array) -> Iterator[list[pa.Array]]:
+        yield [pa.array(fingerprint_column(texts, shingle).view(np.int64))]
+
+    return unpacked(mapped(docs, carry, F.col(f"`{text}`").cast("string"), run, "fp long"), carry, ["fp"])
 
-    kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
-    return docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).cast("string").alias("__text")).mapInArrow(run, ", ".join(f"`{c}` {kinds[c]}" for c in carry) + ", fp long")
 
+def segments(distance: int, used: int = 1) -> list[int]:
+    """Bit masks of which one must differ in at most one bit: each joins ``used`` of the fewest segments that ensure it.
 
-def segments(distance: int) -> list[tuple[int, int]]:
-    """(low bit, width) of the fewest segments of which one must differ in at most one bit."""
-    n = distance // 2 + 1
+    With half the distance and one segments, one of them differs in at most one
+    bit; with the distance and one, two of them together do.
+    """
+    n = distance // 2 + 1 if used == 1 else distance + 1
     edges = [64 * i // n for i in range(n + 1)]
-    return [(a, b - a) for a, b in zip(edges, edges[1:], strict=False)]
+    parts = [(1 << b) - (1 << a) for a, b in itertools.pairwise(edges)]
+    return [sum(c) for c in itertools.combinations(parts, min(used, n))]
 
 
-def variants(prints: DataFrame, distance: int) -> DataFrame:
-    """``fp`` under ``key``: for each bit position, its segment with that bit wiped out.
+def variants(prints: DataFrame, distance: int, used: int = 1) -> DataFrame:
+    """``fp`` under ``key``: each mask's bits with each single one of them wiped out.
 
-    A key holds the position in its upper bits and the wiped segment below, so
-    variants of different positions never meet.
+    The number of the mask and bit is part of a key, so variants of different
+    positions meet by chance only, and what meets is verified.
     """
-    keys = []
-    for low, width in segments(distance):
-        segment = F.shiftrightunsigned(F.col("fp"), low).bitwiseAND(F.lit((1 << width) - 1).cast("long"))
-        for bit in range(width):
-            wiped = segment.bitwiseAND(F.lit(((1 << width) - 1) & ~(1 << bit)).cast("long"))
-            keys.append(wiped.bitwiseOR(F.lit((low + bit) << 56 if low + bit < 128 else 0).cast("long")) if width <= 56 else wiped)
+    keys, number = [], 0
+    for mask in segments(distance, used):
+        for bit in range(64):
+            if mask >> bit & 1:
+                kept = mask & ~(1 << bit)
+                wiped = F.col("fp").bitwiseAND(F.lit(kept - (1 << 64) if kept >> 63 else kept).cast("long"))
+                keys.append(F.xxhash64(F.lit(number), wiped))
+                number += 1
     return prints.select("fp", F.explode(F.array(*keys)).alias("key"))
 
 
@@ -183,13 +190,17 @@ def _links(key: np.ndarray, fp: np.ndarray, distance: int, small: int = 16) -> t
     return (np.concatenate(froms), np.concatenate(tos)) if froms else (np.empty(0, int), np.empty(0, int))
 
 
-def links(prints: DataFrame, distance: int = 4, chunk: int = 1 << 20) -> DataFrame:
+#: With more fingerprints than this, keys hold two segments, so that buckets stay small; the links are the same.
+DENSE = 1 << 26
+
+
+def links(prints: DataFrame, distance: int = 4, used: int = 1, chunk: int = 1 << 20) -> DataFrame:
     """Verified links ``a, b`` between distinct fingerprints whose components are those of all links.
 
     Rows arrive sorted by key; a chunk ends at the end of a key. Inside a chunk
     links shrink to stars around the smallest fingerprint of each local component.
     """
-    index = variants(prints, distance).repartition("key").sortWithinPartitions("key")
+    index = variants(prints, distance, used).repartition("key").sortWithinPartitions("key")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, fps, held = [], [], 0
@@ -222,15 +233,15 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     base = docs.withColumn("__id", F.col(doc_id).cast("long"))
     marked = stored(fingerprints(base, ["__id", *(also or [])], text, shingle), "fingerprints")
     nodes = stored(marked.groupBy("fp").agg(F.min("__id").alias("least")), "distinct-fingerprints")
-    pairs = stored(links(nodes.select("fp"), distance).distinct(), "links")
+    used = 1 if nodes.count() <= DENSE else 2
+    pairs = stored(links(nodes.select("fp"), distance, used).distinct(), "links")
     named = smallest_reachable(nodes.select(F.col("fp").alias("node"), F.col("least").alias("name")), pairs)
     return marked.join(named.select(F.col("node").alias("fp"), F.col("name").alias("component_id")), "fp").withColumnRenamed("__id", doc_id)
 
 
 def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", shingle: int = 4, distance: int = 4) -> DataFrame:
     """One row of each component, with all columns: the one with the smallest id (of ties, the first row)."""
-    mark = "__row_no"
-    numbered = docs.withColumn(mark, F.monotonically_increasing_id())
-    found = near_duplicates(numbered, doc_id, text, shingle, distance, also=[mark])
-    first = found.groupBy("component_id").agg(F.min(F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.col(mark).alias("row"))).alias("first"))
-    return numbered.join(cut(first.select(F.col("first.row").alias(mark))), mark, "left_semi").drop(mark)
+    rows = numbered(docs)
+    found = near_duplicates(rows, doc_id, text, shingle, distance, also=[MARK])
+    first = found.groupBy("component_id").agg(F.min(F.struct(F.col(doc_id).isNull().alias("none"), F.col(doc_id).alias("id"), F.col(MARK).alias("row"))).alias("first"))
+    return rows.join(cut(first.select(F.col("first.row").alias(MARK))), MARK, "left_semi").drop(MARK)

@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 
 from . import bytewords as B
 from .cluster import stored
+from .rows import MARK, numbered
 
 _U = np.uint64
 
@@ -92,7 +93,7 @@ def _documents(docs: DataFrame, doc_id: str, text: str, least_words: int, anchor
                     names=["row_no", "doc_id", "n_words", "d1", "d2", "anchors", "again"],
                 )
 
-    rows = docs.select(F.monotonically_increasing_id().alias("row_no"), F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("__text"))
+    rows = docs.select(F.col(MARK).alias("row_no"), F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("__text"))
     return rows.mapInArrow(run, "row_no long, doc_id long, n_words long, d1 long, d2 long, anchors array<long>, again array<long>")
 
 
@@ -149,7 +150,7 @@ def neighbours(suffixes: DataFrame) -> DataFrame:
 def _windows(docs: DataFrame, wanted: DataFrame, text: str, least_words: int, anchor: int) -> DataFrame:
     """``f, row_no, start, copied``: hashes of all runs of ``least_words`` words that hold a wanted anchor of their row."""
     reach = least_words - anchor + 1
-    rows = docs.select(F.monotonically_increasing_id().alias("row_no"), F.col(text).cast("string").alias("__text"))
+    rows = docs.select(F.col(MARK).alias("row_no"), F.col(text).cast("string").alias("__text"))
     both = wanted.groupBy("row_no").agg(F.collect_list("h").alias("hs"), F.max("copied").alias("copied")).join(rows, "row_no").select("row_no", "hs", "__text", "copied")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -182,6 +183,7 @@ def repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_w
     is the first to hold each of its runs of ``least_words`` words) and ``original`` (whether this row is that one;
     with ``inside``: and the span is their first place in it). ``inside``: count repeats inside one document, too.
     """
+    docs = numbered(docs)
     rows = stored(_documents(docs, doc_id, text, least_words, anchor), "anchors")
     groups = stored(rows.groupBy("d1", "d2").agg(F.min(F.struct("row_no", "doc_id")).alias("first"), F.count("*").alias("copies")), "word-groups")
     leaders = rows.join(groups.select(F.col("first.row_no").alias("row_no"), (F.col("copies") > 1).alias("copied")), "row_no")

@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 
 from . import bytewords as B
 from .cluster import stored
+from .rows import MARK, mapped, numbered, unpacked
 
 WINDOW = 10
 PART_BYTES = 8 << 20
@@ -221,24 +222,20 @@ def _parts(benchmark: DataFrame, item_id: str, text: str) -> Iterator[list[tuple
 
 
 def _search(docs: DataFrame, items: list[tuple[str, bytes]], carry: list[str], text: str, window: int) -> DataFrame:
-    """``carry`` and what one automaton finds in each row."""
+    """``__carry`` and what one automaton finds in each row."""
     sent = docs.sparkSession.sparkContext.broadcast(items)
     name = hashlib.sha256(repr((items, window)).encode()).hexdigest()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(texts: pa.Array) -> Iterator[list[pa.Array]]:
         if name not in _built:
             _built.clear()
             _built[name] = Automaton(sent.value, window)
-        machine = _built[name]
         span = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
-        for batch in batches:
-            rows = list(machine.scan(batch.column(len(carry))))
-            pairs = [pa.array([[{"start": a, "stop": b} for a, b in r[k]] for r in rows], type=span) for k in (2, 5)]
-            columns = [pa.array([r[1] for r in rows], pa.int64()), *pairs, pa.array([sorted(r[3]) for r in rows], pa.list_(pa.string())), pa.array([r[4] for r in rows], pa.int32())]
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], *columns], names=[*carry, "n_words", "spans", "bytes", "items", "longest"])
+        rows = list(_built[name].scan(texts))
+        pairs = [pa.array([[{"start": a, "stop": b} for a, b in r[k]] for r in rows], type=span) for k in (2, 5)]
+        yield [pa.array([r[1] for r in rows], pa.int64()), *pairs, pa.array([sorted(r[3]) for r in rows], pa.list_(pa.string())), pa.array([r[4] for r in rows], pa.int32())]
 
-    kinds = {f.name: f.dataType.simpleString() for f in docs.schema}
-    return docs.select(*[F.col(f"`{c}`") for c in carry], F.col(text).cast("string").alias("__text")).mapInArrow(run, ", ".join(f"`{c}` {kinds[c]}" for c in carry) + ", " + _FOUND)
+    return mapped(docs, carry, F.col(f"`{text}`").cast("string"), run, _FOUND)
 
 
 def _merged(spans: str) -> str:
@@ -251,23 +248,26 @@ def _merged(spans: str) -> str:
 
 def contamination(docs: DataFrame, benchmark: DataFrame, carry: list[str], text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW) -> DataFrame:
     """For every row ``carry`` and ``n_words, spans`` (hit words), ``bytes`` (the same in UTF-8), ``items, longest``."""
+    return unpacked(_contamination(docs, benchmark, carry, text, item_id, item_text, window), carry, ["n_words", "spans", "bytes", "items", "longest"])
+
+
+def _contamination(docs: DataFrame, benchmark: DataFrame, carry: list[str], text: str, item_id: str = "item_id", item_text: str = "text", window: int = WINDOW) -> DataFrame:
     parts = _parts(benchmark, item_id, item_text)
     first, part = next(parts, []), next(parts, None)
     if part is None:
         return _search(docs, first, carry, text, window)
-    mark = "__row_no"
-    numbered = docs.withColumn(mark, F.monotonically_increasing_id())
-    base = stored(_search(numbered, first, [mark, *carry], text, window), "contamination")
-    found = base.select(mark, "spans", "bytes", "items", "longest").where("size(items) > 0")
+    rows, number = numbered(docs), F.col("__carry").getField(MARK).alias(MARK)
+    base = stored(_search(rows, first, [MARK, *carry], text, window).select(number, "*"), "contamination")
+    found = base.select(MARK, "spans", "bytes", "items", "longest").where("size(items) > 0")
     while part is not None:
-        more = _search(numbered, part, [mark], text, window).where("size(items) > 0")
-        found = found.unionByName(stored(more.select(mark, "spans", "bytes", "items", "longest"), "contamination"))
+        more = _search(rows, part, [MARK], text, window).where("size(items) > 0")
+        found = found.unionByName(stored(more.select(number, "spans", "bytes", "items", "longest"), "contamination"))
         part = next(parts, None)
-    both = found.groupBy(mark).agg(*[F.flatten(F.collect_list(c)).alias(c) for c in ("spans", "bytes")], F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), F.max("longest").alias("longest"))
-    both = both.selectExpr(mark, f"{_merged('spans')} as spans", f"{_merged('bytes')} as bytes", "items", "longest")
+    both = found.groupBy(MARK).agg(*[F.flatten(F.collect_list(c)).alias(c) for c in ("spans", "bytes")], F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"), F.max("longest").alias("longest"))
+    both = both.selectExpr(MARK, f"{_merged('spans')} as spans", f"{_merged('bytes')} as bytes", "items", "longest")
     empty = {"spans": f"cast(array() as {_SPANS})", "bytes": f"cast(array() as {_SPANS})", "items": "cast(array() as array<string>)", "longest": "0"}
-    joined = base.drop(*empty).join(both, mark, "left")
-    return joined.withColumns({c: F.coalesce(F.col(c), F.expr(e)) for c, e in empty.items()}).drop(mark)
+    joined = base.drop(*empty).join(both, MARK, "left")
+    return joined.withColumns({c: F.coalesce(F.col(c), F.expr(e)) for c, e in empty.items()}).drop(MARK)
 
 
 def hit_words(spans: str = "spans") -> Column:
@@ -282,12 +282,13 @@ def remove(docs: DataFrame, benchmark: DataFrame, coverage: float = 0.0, least_w
     others the hit spans of at least ``least_words`` words are cut out.
     """
     columns = docs.columns
-    found = contamination(docs, benchmark, columns, text, **names)
-    clean = found.where(hit_words() <= coverage * F.col("n_words"))
+    found = _contamination(docs, benchmark, columns, text, **names)
+    clean = found.where(hit_words() <= coverage * F.col("n_words")).withColumn("__octets", F.col("__carry").getField(text).cast("binary"))
     cut_out = F.expr(
         f"""aggregate(zip_with(spans, bytes, (w, b) -> named_struct('n', w.stop - w.start, 'start', b.start, 'stop', b.stop)),
             named_struct('at', 0, 'out', cast('' as binary)),
-            (s, b) -> if(b.n < {least_words}, s, named_struct('at', b.stop, 'out', concat(s.out, substring(cast(`{text}` as binary), s.at + 1, b.start - s.at)))),
-            s -> decode(concat(s.out, substring(cast(`{text}` as binary), s.at + 1)), 'UTF-8'))"""
+            (s, b) -> if(b.n < {least_words}, s, named_struct('at', b.stop, 'out', concat(s.out, substring(__octets, s.at + 1, b.start - s.at)))),
+            s -> decode(concat(s.out, substring(__octets, s.at + 1)), 'UTF-8'))"""
     )
-    return clean.withColumn(text, F.when(F.size("spans") > 0, cut_out).otherwise(F.col(f"`{text}`"))).select(*[F.col(f"`{c}`") for c in columns])
+    own = lambda c: F.col("__carry").getField(c)
+    return clean.select(*[(F.when(F.size("spans") > 0, cut_out).otherwise(own(c)) if c == text else own(c)).alias(c) for c in columns])
