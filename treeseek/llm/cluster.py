@@ -12,8 +12,8 @@ def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share.
 
     A cluster names it in ``spark.checkpoint.dir``; only where neither that
-    setting nor a checkpoint directory exists (tests, one machine) a temporary
-    folder is set.
+    setting nor a checkpoint directory exists a temporary folder is set, on one
+    machine only: a cluster without a shared folder is an error.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
@@ -21,6 +21,8 @@ def shared_dir(spark: SparkSession) -> str:
     current = spark.sparkContext._jsc.sc().getCheckpointDir()
     if current.isDefined():
         return current.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     made = tempfile.mkdtemp(prefix="treeseek-")
     spark.sparkContext.setCheckpointDir(made)
     return f"file://{made}"
