@@ -486,12 +486,12 @@ for _delta in (0.25, 0.75):
     f"""WITH w AS (SELECT doc_id, unnest(list_distinct(regexp_extract_all(lower(coalesce(text, '')), {O.WORDS}))) AS w FROM documents), df AS (SELECT w, count(*) AS df FROM w GROUP BY w),
     b AS (SELECT item_id, unnest(list_distinct(regexp_extract_all(lower(text), {O.WORDS}))) AS w FROM benchmark),
     r AS (SELECT item_id, b.w, row_number() OVER (PARTITION BY item_id ORDER BY df, b.w) AS k FROM b JOIN df ON b.w = df.w QUALIFY k <= 3),
-    f AS (SELECT item_id, doc_id FROM r JOIN w ON r.w = w.w GROUP BY item_id, doc_id HAVING count(*) = (SELECT count(*) FROM r z WHERE z.item_id = r.item_id)),
-    g AS (SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text[1:80]))
-    SELECT f.item_id, count(*) AS found, count(g.doc_id) AS relevant FROM f LEFT JOIN g ON f.item_id = g.item_id AND f.doc_id = g.doc_id GROUP BY f.item_id""",
+    f AS (SELECT item_id, doc_id FROM r JOIN w ON r.w = w.w GROUP BY item_id, doc_id HAVING count(*) = (SELECT count(*) FROM r z WHERE z.item_id = r.item_id))
+    SELECT f.item_id, count(*) AS found, count(*) FILTER (WHERE contains(lower(d.text), lower(b.text))) AS relevant
+    FROM f JOIN documents d ON f.doc_id = d.doc_id JOIN benchmark b ON f.item_id = b.item_id GROUP BY f.item_id""",
 )
 def known_item(t):
-    """Each benchmark item's three rarest words as an exact query; found documents that hold its first 80 characters are relevant."""
+    """Each benchmark item's three rarest words as an exact query; found documents that hold the whole item, in any case, are relevant."""
     from pyspark.sql import Window
 
     words = t.documents.select("doc_id", F.explode(F.array_distinct(tokens(F.col("text")))).alias("w"))
@@ -499,10 +499,10 @@ def known_item(t):
     own = t.benchmark.select("item_id", F.explode(F.array_distinct(tokens(F.col("text")))).alias("w")).join(df, "w")
     rare = own.withColumn("k", F.row_number().over(Window.partitionBy("item_id").orderBy("df", "w"))).where("k <= 3")
     need = rare.groupBy("item_id").agg(F.count("*").alias("need"))
-    found = words.join(F.broadcast(rare.select("item_id", "w")), "w").groupBy("item_id", "doc_id").agg(F.count("*").alias("n")).join(F.broadcast(need), "item_id").where("n = need")
-    heads = t.benchmark.select("item_id", F.substring("text", 1, 80).alias("head"))
-    checked = found.join(t.documents.select("doc_id", "text"), "doc_id").join(F.broadcast(heads), "item_id")
-    return checked.groupBy("item_id").agg(F.count("*").alias("found"), F.sum(F.expr("cast(contains(text, head) as long)")).alias("relevant"))
+    found = words.join(rare.select("item_id", "w"), "w").groupBy("item_id", "doc_id").agg(F.count("*").alias("n")).join(need, "item_id").where("n = need")
+    items = t.benchmark.select("item_id", F.lower("text").alias("item"))
+    checked = found.join(t.documents.select("doc_id", F.lower("text").alias("text")), "doc_id").join(items, "item_id")
+    return checked.groupBy("item_id").agg(F.count("*").alias("found"), F.count_if(F.contains("text", "item")).alias("relevant"))
 
 
 @query(
