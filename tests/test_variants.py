@@ -85,3 +85,14 @@ def test_normalisation_modes(spark):
     for mode in ("max_keyword", "max_global", "bound"):
         found = ir.scores(units, ["id"], {"a": ["a"], "b": ["b"]}, P.but(norm=mode)).agg(F.max("irs").alias("top"), F.min("irs").alias("low")).first()
         assert 0 < found.low <= found.top and (found.top == 1.0) == (mode != "bound")
+
+
+def test_a_cluster_must_name_its_shared_folder():
+    from types import SimpleNamespace as Fake
+
+    from treeseek.cluster import shared_dir
+
+    no_folder = Fake(getCheckpointDir=lambda: Fake(isDefined=lambda: False))
+    session = Fake(conf=Fake(get=lambda name, default: default), sparkContext=Fake(master="spark://host:7077", _jsc=Fake(sc=lambda: no_folder)))
+    with pytest.raises(ValueError, match="checkpoint"):
+        shared_dir(session)
