@@ -50,3 +50,30 @@ def test_counted_lists_of_nothing(spark):
     assert index.list_lengths(nodes, graph, P).count() == 0
     some = spark.createDataFrame([(1, [1], "t", None, "a b", ("s", 4)), (2, [2], "t", None, "a", None)], trees.NODES)
     assert {(r.keyword, r.n) for r in index.list_lengths(some, graph, P).collect()} == {("a", 2), ("b", 1)}
+
+
+def test_made_lists_are_written_as_combined_ones(spark, tmp_path):
+    """Rows that share a node, and words that its text and its concept both give, keep their largest score; nodes move once."""
+    rng = random.Random(9)
+    words = "ant bee cow".split()
+    concepts = [("s", i, rng.choice(words), "k") for i in range(20)]
+    graph = ConceptGraph(spark.createDataFrame(concepts, CONCEPTS), spark.createDataFrame([("s", rng.randrange(20), "is_a", rng.randrange(20)) for _ in range(20)], EDGES))
+    nodes = spark.createDataFrame([(i % 7, [i % 7, i % 50], "t", None, " ".join(rng.choices(words, k=2)), rng.choice([None, ("s", rng.randrange(20))])) for i in range(120)], trees.NODES)
+    keywords, p = {w: [w] for w in words}, P.but(method="roles")
+    shown = lambda rows: sorted((r.doc_id, tuple(r.dewey), r.keyword, round(r.ns, 9)) for r in rows.collect())
+    for method in ("text", "roles"):
+        reached = None if method == "text" else A.concept_map(graph, keywords, p)
+        irs, path = index.text_scores(nodes, keywords, p), str(tmp_path / method)
+        index.write_made(nodes, irs, reached, keywords, path, p, buckets=4)
+        assert shown(index.scan(spark, path, words, 4)) == shown(index.combined(index.node_scores(nodes, irs, reached, p)))
+
+
+def test_creation_times_score_the_nodes_once(spark, monkeypatch):
+    from treeseek.plans.queries import QUERIES
+
+    seen = []
+    monkeypatch.setattr(index, "text_scores", lambda nodes, keywords, p, f=index.text_scores: seen.append(p.method) or f(nodes, keywords, p))
+    rows = {r.method: r for r in QUERIES["creation_times"](spark, "/root/testdata/sf0.001").collect()}
+    assert len(seen) == 1 and all(r.list_ms > 0 for r in rows.values())
+    cost = {r.method: r.postings for r in QUERIES["index_cost"](spark, "/root/testdata/sf0.001").collect()}
+    assert {m: r.postings for m, r in rows.items()} == cost
