@@ -90,3 +90,33 @@ def test_clashing_names_and_repeats(spark, tmp_path):
     frame = spark.createDataFrame([(1, "a b", 7, "x")] * 3 + [(None, None, None, None)], "doc_id long, text string, part int, key string")
     R.write(frame, str(tmp_path / "c"), PATH, parts=2)
     assert sorted((r.start, r.n_tokens) for r in R.read(spark, str(tmp_path / "c")).collect()) == [(0, 1), (1, 3), (4, 3), (7, 3)]
+
+
+def test_order_2_and_full_alphabets():
+    rng = np.random.default_rng(6)
+    turns = np.tile([5, 9, 5, 50_000], 1000)  # what follows 5 is known by the id before it only
+    full = rng.permutation(4096) * 12
+    twice = np.concatenate([full, rng.permutation(full)])  # as many different ids as there are slots
+    steps = [b.astype(np.int64) for b in (turns, full, twice, np.arange(64), np.arange(65) % 3, np.full(1025, 300_000))]
+    own = [([(i, 0, 1, i, len(b))], b) for i, b in enumerate(steps)]
+    coded = R.encode_blocks(own)
+    assert all(p == q and np.array_equal(a, b) for (p, a), (q, b) in zip(own, R.decode_blocks(coded), strict=True))
+    assert len(coded[0]) < 300
+
+
+def test_alphabets_take_little_room():
+    ids = np.random.default_rng(7).permutation(50_257)[:1000].astype(np.int64)
+    assert len(R.encode_blocks([([(0, 0, 1, 0, 1000)], ids)])[0]) < 2600  # 10 bits an id, and some more for which ids there are
+
+
+def test_words_looked_up_most_stay():
+    words, given = R.Words(PATH, most=100), []
+    new = words._new
+    words._new = lambda w: given.extend(w) or new(w)
+    own = Tokenizer.from_file(PATH)
+    rare = ["".join(chr(97 + (i * 7 + j * j) % 26) for j in range(3 + i % 5)) + chr(97 + i // 26) for i in range(150)]
+    for texts in (["alpha beta"], ["alpha gamma"], [" ".join(rare)], ["alpha delta"]):
+        (_, ids, _), = words.ids(pa.array(texts))
+        assert ids.tolist() == own.encode(texts[0], add_special_tokens=False).ids
+    assert given.count(b"alpha") == 1 and given[-1] == b" delta"
+    assert words.at.n < 100
