@@ -48,3 +48,9 @@ def test_index_cost_counts_made_lists_of_all_words(spark, monkeypatch):
     monkeypatch.setattr(index, "list_lengths", lambda *_, **__: pytest.fail("lists were not made"))
     found = {r.method: (r.keywords, r.postings) for r in QUERIES["index_cost"](spark, SMALL).collect()}
     assert found == cost_by_sql() and found["roles"][0] > 400
+
+
+def test_creation_times_store_the_lists_of_all_words(spark):
+    found = {r.method: r for r in QUERIES["creation_times"](spark, SMALL).collect()}
+    assert {m: r.postings for m, r in found.items()} == {m: n for m, (_, n) in cost_by_sql().items()}
+    assert {r.keywords for r in found.values()} == {QUERIES["vocab_full"](spark, SMALL).count()}
