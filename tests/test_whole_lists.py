@@ -54,3 +54,25 @@ def test_creation_times_store_the_lists_of_all_words(spark):
     found = {r.method: r for r in QUERIES["creation_times"](spark, SMALL).collect()}
     assert {m: r.postings for m, r in found.items()} == {m: n for m, (_, n) in cost_by_sql().items()}
     assert {r.keywords for r in found.values()} == {QUERIES["vocab_full"](spark, SMALL).count()}
+
+
+def test_query_times_score_the_nodes_once_and_rank_in_batches(spark, monkeypatch):
+    """Before, each method scored the nodes' texts again and each query sorted all its results."""
+    from treeseek.operators import levels
+
+    seen, firsts = [], []
+    monkeypatch.setattr(index, "text_scores", lambda nodes, keywords, p, f=index.text_scores: seen.append(p.method) or f(nodes, keywords, p))
+    monkeypatch.setattr(levels, "evaluate", lambda *a, f=levels.evaluate, **kw: firsts.append(kw.get("k")) or f(*a, **kw))
+    rows = QUERIES["query_times"](spark, SMALL).collect()
+    assert len(seen) == 1 and set(firsts) == {10}
+    assert [(r.method, r.keywords) for r in rows] == [(m, n) for m in ("text", "graph", "taxo", "roles") for n in range(1, 6)]
+
+
+def test_first_results_of_stored_lists_are_those_of_all_results(spark):
+    from treeseek.operators import search as S
+
+    rng = random.Random(3)
+    lists = spark.createDataFrame([(d, [d, i], w, rng.choice([0.25, 0.5, 1.0])) for d in range(60) for i in range(3) for w in "abc" if rng.random() < 0.6], "doc_id long, dewey array<long>, keyword string, ns double")
+    for own in ({"q": ["a"]}, {"q": ["a", "b"]}, {"q": ["a", "b", "c"]}):
+        shown = [sorted((r["rank"], r.doc_id, tuple(r.node), r.score) for r in S.ranked(S.evaluate(lists, own, P, k=k), 5).collect()) for k in (None, 5)]
+        assert shown[0] == shown[1] and len(shown[0]) == 5
